@@ -9,18 +9,27 @@ from pyspark.sql import DataFrame, SparkSession
 from switchscan.llm.mixing import mix_sources
 from switchscan.llm.sharding import shard_rows
 from switchscan.llm.storage import table
+from switchscan.llm.tokens import tokenize_corpus
+
+TOKENIZER = "word_bpe_49k.json"
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents"))
 
 
+def op5_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from switchscan import _tokenizer_assets
+
+    return tokenize_corpus(table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
+
+
 def op8_histogram_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_rows(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op8_histogram_sharding)}
+    return {f.__name__: f for f in (op1_mix_sources, op5_token_planes, op8_histogram_sharding)}
 
 
 def oracle_sql() -> dict[str, str]:
