@@ -6,7 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from switchscan.llm.language import identify_languages
 from switchscan.llm.mixing import mix_sources
+from switchscan.llm.quality import classify_quality
 from switchscan.llm.sharding import shard_rows
 from switchscan.llm.storage import table
 from switchscan.llm.tokens import tokenize_corpus
@@ -24,12 +26,20 @@ def op5_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenize_corpus(table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
 
 
+def op7_language_families(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify_languages(table(spark, sf_dir, "documents"))
+
+
 def op8_histogram_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_rows(table(spark, sf_dir, "documents"))
 
 
+def op9_quality_nbsvm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return classify_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op5_token_planes, op8_histogram_sharding)}
+    return {f.__name__: f for f in (op1_mix_sources, op5_token_planes, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm)}
 
 
 def oracle_sql() -> dict[str, str]:
