@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from switchscan.llm import decontaminate
 from switchscan.llm.language import identify_languages
 from switchscan.llm.mixing import mix_sources
 from switchscan.llm.quality import classify_quality
@@ -20,6 +21,11 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents"))
 
 
+def op2_prefix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontaminate.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return found.drop("text_hash")
+
+
 def op5_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     from switchscan import _tokenizer_assets
 
@@ -39,8 +45,8 @@ def op9_quality_nbsvm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op5_token_planes, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op5_token_planes, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_prefix_decontamination": decontaminate.ORACLE}
