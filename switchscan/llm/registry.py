@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from switchscan.llm import decontaminate
 from switchscan.llm.language import identify_languages
 from switchscan.llm.mixing import mix_sources
+from switchscan.llm.pii import find_personal_data
 from switchscan.llm.quality import classify_quality
 from switchscan.llm.sharding import shard_rows
 from switchscan.llm.storage import table
@@ -44,8 +45,12 @@ def op9_quality_nbsvm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op10_disclosing_terms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return find_personal_data(table(spark, sf_dir, "documents")).drop("found", "text_hash")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op5_token_planes, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op5_token_planes, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
 
 
 def oracle_sql() -> dict[str, str]:
