@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from switchscan.llm import decontaminate
+from switchscan.llm.jaccard import jaccard_groups
 from switchscan.llm.language import identify_languages
 from switchscan.llm.mixing import mix_sources
 from switchscan.llm.pii import find_personal_data
@@ -33,6 +34,10 @@ def op5_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenize_corpus(table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
 
 
+def op6_trie_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_groups(table(spark, sf_dir, "documents"))
+
+
 def op7_language_families(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify_languages(table(spark, sf_dir, "documents"))
 
@@ -50,7 +55,7 @@ def op10_disclosing_terms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op5_token_planes, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op5_token_planes, op6_trie_jaccard, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
 
 
 def oracle_sql() -> dict[str, str]:
