@@ -31,6 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from switchscan.llm.blocks import meetings, shared_keys, streamed_groups
 from switchscan.llm.components import components
 from switchscan.llm.storage import materialize
 
@@ -272,22 +273,6 @@ def word_classes(texts: DataFrame) -> np.ndarray:
     return np.clip(np.round(2 * np.log2((total.ravel() + 1) / mean)) + 8, 0, 31).astype(np.uint8)
 
 
-def _streamed_groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[tuple[object, dict[str, list]]]:
-    """Groups of sorted rows, one in memory at a time."""
-    now, held = None, {}
-    for batch in batches:
-        columns = {name: batch.column(name).to_pylist() for name in batch.schema.names}
-        for i, k in enumerate(columns[key]):
-            if k != now:
-                if now is not None:
-                    yield now, held
-                now, held = k, {name: [] for name in columns}
-            for name, values in columns.items():
-                held[name].append(values[i])
-    if now is not None:
-        yield now, held
-
-
 def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row."""
     spark = docs.sparkSession
@@ -322,66 +307,17 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
                 cls = np.repeat(np.asarray(batch.column(0).slice(i, 2000)), sizes)
                 yield pa.RecordBatch.from_pydict({"token": np.frombuffer(b"".join(part), np.int64), "cls": cls})
 
-    def chains(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Rows sorted by (token, class) to (token, class, first class of the token), for tokens of several classes."""
-        token = head = None
-        last = alone = None
-        for batch in batches:
-            t, c = np.asarray(batch.column(0)), np.asarray(batch.column(1))
-            if len(t) == 0:
-                continue
-            new = np.ones(len(t), bool)
-            new[1:] = (t[1:] != t[:-1]) | (c[1:] != c[:-1])
-            new[0] = token is None or t[0] != token or c[0] != last
-            t, c = t[new], c[new]
-            if len(t) == 0:
-                continue
-            first = np.ones(len(t), bool)
-            first[1:] = t[1:] != t[:-1]
-            first[0] = token is None or t[0] != token
-            start = np.maximum.accumulate(np.where(first, np.arange(len(t)), -1))
-            heads = np.where(start < 0, head if head is not None else 0, c[np.maximum(start, 0)])
-            size_next = np.append(~first[1:], False)  # the next row has the same token
-            keep = ~first | size_next
-            pre_t, pre_c, pre_h = ([token], [head], [head]) if not first[0] and alone else ([], [], [])
-            token, last, head = int(t[-1]), int(c[-1]), int(heads[-1])
-            alone = bool(first[-1])
-            yield pa.RecordBatch.from_pydict({"token": np.concatenate((np.asarray(pre_t, np.int64), t[keep])), "cls": np.concatenate((np.asarray(pre_c, np.int64), c[keep])), "head": np.concatenate((np.asarray(pre_h, np.int64), heads[keep]))})
-
     tokens = signed.where("prefix is not null").select("cls", "prefix").mapInArrow(spread, "token long, cls long")
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    shared = materialize(tokens.repartition(parts, "token").sortWithinPartitions("token", "cls").mapInArrow(chains, "token long, cls long, head long"), "jaccard-shared")
-    candidates = materialize(components(shared.where("cls <> head").select(F.col("cls").alias("u"), F.col("head").alias("v"))), "jaccard-candidates")
-
+    shared = shared_keys(tokens, "jaccard")
     classes = materialize(signed.where("n > 0").groupBy("cls", "cls2", "n").agg(F.min("doc_id").alias("rep")), "jaccard-classes")
-    members = candidates.select(F.col("node").alias("cls"), F.col("component").alias("comp")).join(classes.select("cls", "n", "rep"), "cls")
-    # a component that fits is one block; a larger one is cut by size class, then by hash
     step = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.25))).cast("int")
-    sized = materialize(members.withColumn("step", step), "jaccard-members")
-    totals = sized.groupBy("comp", "step").agg(F.count("*").alias("docs"), F.sum("n").alias("tokens"))
-    whole = totals.groupBy("comp").agg(F.sum("docs").alias("all_docs"), F.sum("tokens").alias("all_tokens"))
-    totals = totals.join(whole, "comp")
-    fits = (F.col("all_docs") <= BLOCK_DOCS) & (F.col("all_tokens") <= BLOCK_TOKENS)
-    cuts = totals.select("comp", "step", fits.alias("fits"), F.greatest(F.ceil(F.col("docs") / BLOCK_DOCS), F.ceil(F.col("tokens") / BLOCK_TOKENS)).alias("cuts"))
-    placed = sized.join(cuts, ["comp", "step"]).withColumn("piece", F.when(F.col("fits"), F.lit(0)).otherwise(F.pmod(F.xxhash64("cls"), F.col("cuts"))))
-    placed = materialize(placed.select("cls", "rep", "comp", "fits", F.when(F.col("fits"), F.lit(-1)).otherwise(F.col("step")).alias("step"), "piece"), "jaccard-blocks")
-    alone = placed.where("fits").select(F.concat_ws("/", "comp").alias("unit"), F.lit(0).alias("side"), "cls", "rep")
-    cut = placed.where("not fits").withColumn("block", F.concat_ws("/", "comp", "step", "piece"))
-    lists = shared.join(cut.select("cls", "block", "step"), "cls").select("token", "block", "step").distinct()
-    right = lists.select("token", F.col("block").alias("other"), F.col("step").alias("other_step"))
-    meets = lists.join(right, "token").where((F.col("block") <= F.col("other")) & (F.abs(F.col("step") - F.col("other_step")) <= 1)).select("block", "other").distinct()
-    meets = materialize(meets, "jaccard-meetings")
-    unit = F.concat_ws("|", "block", "other").alias("unit")
-    left_rows = meets.join(cut, "block").select(unit, F.lit(0).alias("side"), "cls", "rep")
-    right_rows = meets.where("block <> other").join(cut.select(F.col("block").alias("other"), "cls", "rep"), "other").select(unit, F.lit(1).alias("side"), "cls", "rep")
-    rows = alone.unionByName(left_rows).unionByName(right_rows)
-
+    rows, placed = meetings(shared, classes.select("cls", "n", "rep"), "jaccard", most_docs=BLOCK_DOCS, most_weight=BLOCK_TOKENS, step=step)
     needed = placed.select(F.col("rep").alias("doc_id")).distinct()
     needed = F.broadcast(needed) if placed.count() <= BROADCAST_ROWS else needed
     wanted = texts.where("text is not null").join(needed, "doc_id", "left_semi").withColumnRenamed("doc_id", "rep")
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, group in _streamed_groups(batches, "unit"):
+        for group in streamed_groups(batches, "unit"):
             sides, sets, reps, seen = [], [], [], set()
             for side, cls, rep, text in zip(group["side"], group["cls"], group["rep"], group["text"]):
                 if (side, cls) in seen:
@@ -396,6 +332,7 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
             if links:
                 yield pa.RecordBatch.from_pydict({"u": pa.array([reps[i] for i, _ in links], pa.int64()), "v": pa.array([reps[j] for _, j in links], pa.int64())})
 
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     gathered = rows.join(wanted, "rep").select("unit", "side", "cls", "rep", "text").repartition(parts, "unit").sortWithinPartitions("unit")
     links = materialize(gathered.mapInArrow(meet, "u long, v long"), "jaccard-links")
     groups = components(links)
