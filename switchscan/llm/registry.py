@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from switchscan.llm import decontaminate
+from switchscan.llm.embeddings import near_duplicates
 from switchscan.llm.jaccard import jaccard_groups
 from switchscan.llm.language import identify_languages
 from switchscan.llm.mixing import mix_sources
@@ -28,6 +29,10 @@ def op2_prefix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.drop("text_hash")
 
 
+def op4_pstable_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op5_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     from switchscan import _tokenizer_assets
 
@@ -55,7 +60,7 @@ def op10_disclosing_terms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op5_token_planes, op6_trie_jaccard, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op4_pstable_vectors, op5_token_planes, op6_trie_jaccard, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
 
 
 def oracle_sql() -> dict[str, str]:
