@@ -10,6 +10,7 @@ from switchscan.llm import decontaminate
 from switchscan.llm.embeddings import near_duplicates
 from switchscan.llm.jaccard import jaccard_groups
 from switchscan.llm.language import identify_languages
+from switchscan.llm.lines import dedup_lines
 from switchscan.llm.mixing import mix_sources
 from switchscan.llm.pii import find_personal_data
 from switchscan.llm.quality import classify_quality
@@ -29,6 +30,10 @@ def op2_prefix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.drop("text_hash")
 
 
+def op3_segment_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dedup_lines(table(spark, sf_dir, "documents"))
+
+
 def op4_pstable_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "embeddings"))
 
@@ -60,7 +65,7 @@ def op10_disclosing_terms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op4_pstable_vectors, op5_token_planes, op6_trie_jaccard, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
+    return {f.__name__: f for f in (op1_mix_sources, op2_prefix_decontamination, op3_segment_lines, op4_pstable_vectors, op5_token_planes, op6_trie_jaccard, op7_language_families, op8_histogram_sharding, op9_quality_nbsvm, op10_disclosing_terms)}
 
 
 def oracle_sql() -> dict[str, str]:
