@@ -1 +1 @@
-"""Part of switchscan."""
+"""Queries over the given tables."""
