@@ -41,6 +41,22 @@ def _due(seen: DataFrame, size: int) -> DataFrame:
     return span.select("meter_id", "last_pos", F.explode(F.sequence("lo", "hi")).alias("w"))
 
 
+def _with_waits(seen: DataFrame, policy: WaitQuantile, size: int) -> DataFrame:
+    """``seen`` with the windows to wait: the quantile of lateness over the arrivals of the steps before, one step being ``size`` arrivals.
+
+    Lateness is counted in windows, at most k, so a step is one row of k + 1
+    counts and the horizon a few steps; nothing slides over samples.
+    """
+    stepped = seen.withColumn("_step", F.expr(f"pos div {size}"))
+    late = F.least(F.expr(f"(frontier - i + {size - 1}) div {size}"), F.lit(policy.k))
+    counts = stepped.groupBy("meter_id", "_step").agg(*[F.count_if(late == b).alias(f"c{b}") for b in range(policy.k + 1)])
+    before = W.partitionBy("meter_id").orderBy("_step").rowsBetween(-max(policy.horizon // size, 1), -1)
+    summed = counts.select("meter_id", "_step", F.array(*[F.coalesce(F.sum(f"c{b}").over(before), F.lit(0)) for b in range(policy.k + 1)]).alias("h"))
+    upto = F.transform(F.sequence(F.lit(1), F.lit(policy.k + 1)), lambda n: F.aggregate(F.slice("h", F.lit(1), n), F.lit(0).cast("long"), lambda a, x: a + x))
+    enough = F.size(F.filter(upto, lambda x: x < policy.q * F.element_at(upto, -1)))
+    return stepped.join(summed.select("meter_id", "_step", enough.alias("wait")), ["meter_id", "_step"]).drop("_step")
+
+
 def emit_positions(arrivals: DataFrame, policy=WaitK(), size: int = 1000) -> DataFrame:
     """(meter_id, w, emit_pos, frontier): where each window is answered, in window order and once.
 
@@ -52,9 +68,7 @@ def emit_positions(arrivals: DataFrame, policy=WaitK(), size: int = 1000) -> Dat
     seen = frontier(arrivals)
     due = _due(seen, size)
     if isinstance(policy, WaitQuantile):
-        lateness = F.expr(f"(frontier - i) div {size}")
-        recent = W.partitionBy("meter_id").orderBy("pos").rowsBetween(-policy.horizon, W.currentRow)
-        seen = seen.withColumn("wait", F.least(F.lit(policy.k), F.percentile_approx(lateness, policy.q, 1000).over(recent) + 1))
+        seen = _with_waits(seen, policy, size)
         bucket = F.expr(f"frontier div {size}") - F.col("wait")
     else:
         bucket = F.expr(f"frontier div {size}") - F.lit(policy.k)

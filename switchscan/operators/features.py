@@ -75,7 +75,7 @@ def with_powers(sums: DataFrame, divisor: Column | None = None) -> DataFrame:
 def impute_phase(samples: DataFrame, size: int) -> DataFrame:
     """Samples with absent ones taken from the same phase of the last window that has it (itself filled)."""
     span = samples.groupBy("meter_id").agg(F.min(F.expr(f"i div {size}")).alias("lo"), F.max(F.expr(f"i div {size}")).alias("hi"))
-    spine = span.select("meter_id", F.explode(F.sequence("lo", "hi")).alias("w")).select("meter_id", "w", F.explode(F.sequence(F.lit(0), F.lit(size - 1))).cast("long").alias("phase"))
+    spine = span.select("meter_id", F.explode(F.sequence("lo", "hi")).alias("w")).select("meter_id", "w", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(size - 1).cast("long"))).alias("phase"))
     at = samples.select("meter_id", F.expr(f"i div {size}").alias("w"), F.expr(f"i % {size}").alias("phase"), "v", "c")
     order = W.partitionBy("meter_id", "phase").orderBy("w").rowsBetween(W.unboundedPreceding, W.currentRow)
     full = spine.join(at, ["meter_id", "w", "phase"], "left")
