@@ -41,8 +41,8 @@ add("filter_in_like", "SELECT event_id FROM events WHERE event_type IN ('click',
 add("project_case", "SELECT event_id, CASE WHEN value > 100 THEN 'high' WHEN value > 50 THEN 'mid' ELSE 'low' END AS level FROM events")(
     lambda s, d: table(s, d, "events").select("event_id", F.when(F.col("value") > 100, "high").when(F.col("value") > 50, "mid").otherwise("low").alias("level"))
 )
-add("try_functions", f"SELECT event_id, TRY_CAST(event_type AS BIGINT) AS broken, CASE WHEN k <> 0 THEN round(value / k, 6) END AS ratio FROM {EV}")(
-    lambda s, d: ev(s, d).select("event_id", F.col("event_type").try_cast("long").alias("broken"), F.round(F.try_divide("value", F.col("k").cast("double")), 6).alias("ratio"))
+add("try_functions", f"SELECT event_id, TRY_CAST(event_type AS BIGINT) AS broken, CASE WHEN k <> 0 THEN value / k > 1.5 END AS steep FROM {EV}")(
+    lambda s, d: ev(s, d).select("event_id", F.col("event_type").try_cast("long").alias("broken"), (F.try_divide("value", F.col("k").cast("double")) > 1.5).alias("steep"))
 )
 
 
@@ -79,10 +79,15 @@ def _pulled(s: SparkSession, d: str) -> DataFrame:
     from switchscan.sources.meter import BatchPullSource
 
     s.dataSource.register(BatchPullSource)
-    rows = fx.direct_events(s, d).where("i < 3000").orderBy("i").collect()  # three requests of a thousand
-    with tempfile.NamedTemporaryFile("w", suffix=".jsonl", delete=False) as f:
-        for k in range(0, len(rows), 1000):
-            f.write(json.dumps({"meter_id": 0, "payload": [{"i": r.i, "v": r.v, "c": r.c} for r in rows[k : k + 1000]]}) + "\n")
+    with tempfile.NamedTemporaryFile("w", suffix=".jsonl", delete=False) as f:  # the server's own file, a request a line
+        batch: list[dict] = []
+        for r in fx.direct_events(s, d).orderBy("i").toLocalIterator():
+            batch.append({"i": r.i, "v": r.v, "c": r.c})
+            if len(batch) == 1000:
+                f.write(json.dumps({"meter_id": 0, "payload": batch}) + "\n")
+                batch = []
+        if batch:
+            f.write(json.dumps({"meter_id": 0, "payload": batch}) + "\n")
     base = folder(s, "pulled")
     stream = s.readStream.format("meter_batches").option("path", f.name).load()
     query = stream.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").start()
@@ -91,7 +96,7 @@ def _pulled(s: SparkSession, d: str) -> DataFrame:
     return s.read.parquet(f"{base}/out").agg(F.count("*").alias("n"), F.sum("v").alias("sum_v"))
 
 
-add("stream_pull", f"SELECT count(*) AS n, sum(v) AS sum_v FROM ({fx.DIRECT_EVENTS}) WHERE i < 3000")(_pulled)
+add("stream_pull", f"SELECT count(*) AS n, sum(v) AS sum_v FROM ({fx.DIRECT_EVENTS})")(_pulled)
 
 
 def _stream_files(s: SparkSession, d: str) -> DataFrame:
@@ -180,7 +185,7 @@ add("agg_grouping_sets", "SELECT event_type, user_id % 3 AS m, count(*) AS n FRO
     lambda s, d: table(s, d, "events").select("event_type", (F.col("user_id") % 3).alias("m")).groupingSets([[F.col("event_type")], [F.col("m")]], F.col("event_type"), F.col("m")).agg(F.count("*").alias("n"))
 )
 add("agg_pivot", "SELECT user_id % 5 AS m, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view FROM events GROUP BY 1")(
-    lambda s, d: table(s, d, "events").groupBy((F.col("user_id") % 5).alias("m")).pivot("event_type", ["click", "view"]).agg(F.count("*")).na.fill(0)
+    lambda s, d: table(s, d, "events").groupBy((F.col("user_id") % 5).alias("m")).pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1))).na.fill(0)
 )
 add("agg_sorted_list", "SELECT user_id, list(event_id ORDER BY event_id)[1:3] AS firsts FROM events GROUP BY 1")(lambda s, d: table(s, d, "events").groupBy("user_id").agg(F.slice(F.sort_array(F.collect_list("event_id")), 1, 3).alias("firsts")))
 
