@@ -116,16 +116,20 @@ def disclosing_terms(docs: DataFrame, spans: DataFrame, n_docs: int, text_col: s
     beside = materialize(beside, "pii-terms")
     pairs = beside.groupBy("kind", "value", "term", "rid", "text_hash").agg(F.lit(1).alias("_1")).groupBy("kind", "value", "term", "text_hash").agg(F.count("*").alias("docs"))
     pairs = pairs.groupBy("kind", "value", "term").agg(F.sum("docs").alias("both"), F.count("*").alias("texts")).where(F.col("texts") >= SUPPORT)
+    entities = spans.select("kind", "value", "rid").distinct().groupBy("kind", "value").agg(F.count("*").alias("entity_docs"))
+    ic = F.log2(n_docs / F.col("entity_docs"))
+    # a term is in at least the documents in which it stands beside any entity, which bounds its PMI without counting it elsewhere
+    beside_docs = beside.select("term", "rid").distinct().groupBy("term").agg(F.count("*").alias("beside_docs"))
+    most = F.log2(n_docs * F.col("both") / (F.col("beside_docs") * F.col("entity_docs")))
+    pairs = pairs.join(entities, ["kind", "value"]).join(beside_docs, "term").where((ic > 0) & (most >= DISCLOSURE * ic))
     pairs = materialize(pairs, "pii-pairs")
     wanted = pairs.select("term").distinct()
     text = F.lower(F.coalesce(F.col(text_col), F.lit("")))
     vocabulary = docs.select(F.explode(F.array_distinct(F.regexp_extract_all(text, F.lit(TERM), F.lit(0)))).alias("term"))
     counts = vocabulary.join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("term_docs"))
-    entities = spans.select("kind", "value", "rid").distinct().groupBy("kind", "value").agg(F.count("*").alias("entity_docs"))
-    rated = pairs.join(counts, "term").join(entities, ["kind", "value"])
+    rated = pairs.join(counts, "term")
     pmi = F.log2(n_docs * F.col("both") / (F.col("term_docs") * F.col("entity_docs")))
-    ic = F.log2(n_docs / F.col("entity_docs"))
-    telling = materialize(rated.where((ic > 0) & (pmi >= DISCLOSURE * ic)).select("kind", "value", "term"), "pii-telling")
+    telling = materialize(rated.where(pmi >= DISCLOSURE * ic).select("kind", "value", "term"), "pii-telling")
     shown = beside.join(telling, ["kind", "value", "term"], "left_semi").select("rid", "start", "end").distinct()
     inside = spans.select("rid", F.col("start").alias("_a"), F.col("end").alias("_b"))
     return shown.join(inside, (shown.rid == inside.rid) & (shown.start < inside._b) & (shown.end > inside._a), "left_anti")
