@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from switchscan.config import DetectorConfig, FeatureConfig
 from switchscan.operators.batch import detect
@@ -13,17 +14,17 @@ from switchscan.operators.dbscan import labels
 from switchscan.operators.features import extract_features
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def phase_angle_udf(p: pd.Series, q: pd.Series) -> pd.Series:
     return np.arctan2(q, p)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def rms_udaf(x: pd.Series) -> float:
     return float(np.sqrt((x * x).mean()))
 
 
-@F.udtf(returnType="ord int, label int")
+@F.udtf(returnType=T.StructType([T.StructField("ord", T.IntegerType()), T.StructField("label", T.IntegerType())]))
 class DbscanUdtf:
     """Labels of an array of points."""
 

@@ -187,3 +187,13 @@ def test_some_queries_against_duckdb(spark):
         cols = [c[0] for c in cur.description]
         assert sorted(got.columns) == sorted(cols)
         assert sorted(map(repr, map(tuple, got.select(*cols).collect()))) == sorted(map(repr, cur.fetchall())), name
+
+
+def test_queries_can_be_listed_without_a_session():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert set(o) <= set(q); print(len(q))"
+    done = subprocess.run([sys.executable, "-c", code], cwd=Path(__file__).parents[1], capture_output=True, text=True)
+    assert done.returncode == 0 and int(done.stdout.split()[-1]) > 100, done.stderr[-500:]
