@@ -190,20 +190,26 @@ add("agg_pivot", "SELECT user_id % 5 AS m, count(*) FILTER (event_type = 'click'
 add("agg_sorted_list", "SELECT user_id, list(event_id ORDER BY event_id)[1:3] AS firsts FROM events GROUP BY 1")(lambda s, d: table(s, d, "events").groupBy("user_id").agg(F.slice(F.sort_array(F.collect_list("event_id")), 1, 3).alias("firsts")))
 
 # -- windows
-_BY = W.partitionBy("user_id").orderBy("event_id")
+def _by():
+    return W.partitionBy("user_id").orderBy("event_id")
+
+
+def _val():
+    return W.partitionBy("event_type").orderBy(F.round("value"))
+
+
 _SQLBY = "(PARTITION BY user_id ORDER BY event_id"
-add("win_row_number", f"SELECT event_id, row_number() OVER {_SQLBY}) AS r FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.row_number().over(_BY).cast("long").alias("r")))
-_VAL = W.partitionBy("event_type").orderBy(F.round("value"))
+add("win_row_number", f"SELECT event_id, row_number() OVER {_SQLBY}) AS r FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.row_number().over(_by()).cast("long").alias("r")))
 add("win_rank", "SELECT event_id, rank() OVER o AS r, dense_rank() OVER o AS dr, round(percent_rank() OVER o, 6) AS pr FROM events WINDOW o AS (PARTITION BY event_type ORDER BY round(value))")(
-    lambda s, d: table(s, d, "events").select("event_id", F.rank().over(_VAL).cast("long").alias("r"), F.dense_rank().over(_VAL).cast("long").alias("dr"), F.round(F.percent_rank().over(_VAL), 6).alias("pr"))
+    lambda s, d: table(s, d, "events").select("event_id", F.rank().over(_val()).cast("long").alias("r"), F.dense_rank().over(_val()).cast("long").alias("dr"), F.round(F.percent_rank().over(_val()), 6).alias("pr"))
 )
-add("win_lag_delta", f"SELECT event_id, round(value - lag(value) OVER {_SQLBY}), 4) AS moved FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.round(F.col("value") - F.lag("value").over(_BY), 4).alias("moved")))
-add("win_running_max", f"SELECT event_id, max(value) OVER {_SQLBY}) AS top FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.max("value").over(_BY).alias("top")))
-add("win_rows_frame", f"SELECT event_id, round(avg(value) OVER {_SQLBY} ROWS BETWEEN 9 PRECEDING AND CURRENT ROW), 6) AS mean FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.round(F.avg("value").over(_BY.rowsBetween(-9, 0)), 6).alias("mean")))
-add("win_range_frame", f"SELECT event_id, count(*) OVER {_SQLBY} RANGE BETWEEN 200 PRECEDING AND 200 FOLLOWING) AS near FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(_BY.rangeBetween(-200, 200)).alias("near")))
-add("win_ntile", f"SELECT event_id, ntile(4) OVER {_SQLBY}) AS quarter FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.ntile(4).over(_BY).cast("long").alias("quarter")))
+add("win_lag_delta", f"SELECT event_id, round(value - lag(value) OVER {_SQLBY}), 4) AS moved FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.round(F.col("value") - F.lag("value").over(_by()), 4).alias("moved")))
+add("win_running_max", f"SELECT event_id, max(value) OVER {_SQLBY}) AS top FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.max("value").over(_by()).alias("top")))
+add("win_rows_frame", f"SELECT event_id, round(avg(value) OVER {_SQLBY} ROWS BETWEEN 9 PRECEDING AND CURRENT ROW), 6) AS mean FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.round(F.avg("value").over(_by().rowsBetween(-9, 0)), 6).alias("mean")))
+add("win_range_frame", f"SELECT event_id, count(*) OVER {_SQLBY} RANGE BETWEEN 200 PRECEDING AND 200 FOLLOWING) AS near FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(_by().rangeBetween(-200, 200)).alias("near")))
+add("win_ntile", f"SELECT event_id, ntile(4) OVER {_SQLBY}) AS quarter FROM events")(lambda s, d: table(s, d, "events").select("event_id", F.ntile(4).over(_by()).cast("long").alias("quarter")))
 add("win_islands", f"SELECT user_id, event_type, count(*) AS n FROM (SELECT *, row_number() OVER {_SQLBY}) - row_number() OVER (PARTITION BY user_id, event_type ORDER BY event_id) AS isle FROM events) GROUP BY user_id, event_type, isle")(
-    lambda s, d: table(s, d, "events").withColumn("isle", F.row_number().over(_BY) - F.row_number().over(W.partitionBy("user_id", "event_type").orderBy("event_id"))).groupBy("user_id", "event_type", "isle").agg(F.count("*").alias("n")).drop("isle")
+    lambda s, d: table(s, d, "events").withColumn("isle", F.row_number().over(_by()) - F.row_number().over(W.partitionBy("user_id", "event_type").orderBy("event_id"))).groupBy("user_id", "event_type", "isle").agg(F.count("*").alias("n")).drop("isle")
 )
 
 # -- sort, limit, sets
