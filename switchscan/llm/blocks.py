@@ -8,7 +8,7 @@ meets exactly once.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -18,41 +18,84 @@ from pyspark.sql import functions as F
 from switchscan.llm.components import components
 from switchscan.llm.storage import materialize
 
+#: Tokens of at most so many classes are taken pair by pair.
+FEW = 16
 
-def _chains(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by (token, class) to (token, class, first class of the token), for tokens of several classes."""
+
+def _chains(batches: Iterator[pa.RecordBatch], widest: float) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by (token, n, class) to (token, class, head) of chains of several classes.
+
+    A chain is a run of one token in which no n is more than ``widest`` times the
+    one before: classes further apart in size are not linked through a token.
+    The head is a chain's first class, its token is remade from the head's n.
+    """
     token = head = last = None
+    last_n = head_n = 0
     alone = False
     for batch in batches:
-        t, c = np.asarray(batch.column(0)), np.asarray(batch.column(1))
+        t, c, n = (np.asarray(batch.column(i)) for i in range(3))
         if len(t) == 0:
             continue
         new = np.ones(len(t), bool)
         new[1:] = (t[1:] != t[:-1]) | (c[1:] != c[:-1])
         new[0] = token is None or t[0] != token or c[0] != last
-        t, c = t[new], c[new]
+        t, c, n = t[new], c[new], n[new]
         if len(t) == 0:
             continue
         first = np.ones(len(t), bool)
-        first[1:] = t[1:] != t[:-1]
-        first[0] = token is None or t[0] != token
+        first[1:] = (t[1:] != t[:-1]) | (n[1:] > widest * n[:-1])
+        first[0] = token is None or t[0] != token or n[0] > widest * last_n
         start = np.maximum.accumulate(np.where(first, np.arange(len(t)), -1))
-        heads = np.where(start < 0, head if head is not None else 0, c[np.maximum(start, 0)])
-        keep = ~first | np.append(~first[1:], False)  # the next row has the same token
-        pre_t, pre_c = ([token], [head]) if not first[0] and alone else ([], [])
-        token, last, head, alone = int(t[-1]), int(c[-1]), int(heads[-1]), bool(first[-1])
-        pre_t, pre_c = np.asarray(pre_t, np.int64), np.asarray(pre_c, np.int64)
-        yield pa.RecordBatch.from_pydict({"token": np.concatenate((pre_t, t[keep])), "cls": np.concatenate((pre_c, c[keep])), "head": np.concatenate((pre_c, heads[keep]))})
+        from_before = start < 0
+        heads = np.where(from_before, head if head is not None else 0, c[np.maximum(start, 0)])
+        head_ns = np.where(from_before, head_n, n[np.maximum(start, 0)])
+        keep = ~first | np.append(~first[1:], False)  # the next row is of the same chain
+        pre = [[x] if alone and not first[0] else [] for x in (token, head, head_n)]
+        token, last, last_n, head, head_n, alone = int(t[-1]), int(c[-1]), int(n[-1]), int(heads[-1]), int(head_ns[-1]), bool(first[-1])
+        pre_t, pre_c, pre_n = (np.asarray(x, np.int64) for x in pre)
+        tokens, sizes = np.concatenate((pre_t, t[keep])), np.concatenate((pre_n, head_ns[keep]))
+        remade = tokens.view(np.uint64) ^ (sizes.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        yield pa.RecordBatch.from_pydict({"token": remade.view(np.int64), "cls": np.concatenate((pre_c, c[keep])), "head": np.concatenate((pre_c, heads[keep]))})
+
 
+def shared_keys(keys: DataFrame, name: str, widest: float = 1.0) -> DataFrame:
+    """(token, cls, n) to (token, cls, head) of the tokens that several classes have; repeated rows count once.
 
-def shared_keys(keys: DataFrame, name: str) -> DataFrame:
-    """(token, cls) to (token, cls, head) of the tokens that several classes have; repeated rows count once."""
+    Classes whose n differ by more than the factor ``widest`` never link.
+    """
     parts = int(keys.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = keys.select("token", "cls").repartition(parts, "token").sortWithinPartitions("token", "cls")
-    return materialize(ordered.mapInArrow(_chains, "token long, cls long, head long"), f"{name}-shared")
+    ordered = keys.select("token", "cls", "n").repartition(parts, "token").sortWithinPartitions("token", "n", "cls")
+    return materialize(ordered.mapInArrow(lambda batches: _chains(batches, widest), "token long, cls long, head long"), f"{name}-shared")
+
+
+def stars(shared: DataFrame) -> DataFrame:
+    """Edges from every class of a token to the first."""
+    return shared.where("cls <> head").select(F.col("cls").alias("u"), F.col("head").alias("v"))
+
+
+def tested_edges(shared: DataFrame, sketches: DataFrame, may_link: Callable[[bytes, bytes], bool], name: str, few: int = FEW) -> DataFrame:
+    """Edges as of ``stars``, but tokens of at most ``few`` classes give those pairs alone whose sketches allow a link.
+
+    ``sketches`` has cls and sketch; ``may_link`` must never reject a true link.
+    At most few ** 2 / 2 pairs come from a token; chance neighbours end here.
+    """
+    sizes = shared.groupBy("token").agg(F.count("*").alias("size"))
+    sized = shared.join(sizes, "token")
+    small = sized.where(F.col("size") <= few)
+    pairs = small.select("token", F.col("cls").alias("u")).join(small.select("token", F.col("cls").alias("v")), "token").where("u < v").select("u", "v").distinct()
+    left = sketches.select(F.col("cls").alias("u"), F.col("sketch").alias("a"))
+    right = sketches.select(F.col("cls").alias("v"), F.col("sketch").alias("b"))
+
+    def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            good = [may_link(a, b) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())]
+            yield batch.select(["u", "v"]).filter(pa.array(good, pa.bool_()))
+
+    tested = pairs.join(left, "u").join(right, "v").select("u", "v", "a", "b").mapInArrow(test, "u long, v long")
+    return materialize(tested.unionByName(stars(sized.where(F.col("size") > few))), f"{name}-edges")
 
 
-def meetings(shared: DataFrame, classes: DataFrame, name: str, *, most_docs: int, most_weight: int, step: Column | None = None) -> tuple[DataFrame, DataFrame]:
+def meetings(shared: DataFrame, classes: DataFrame, name: str, *, most_docs: int, most_weight: int, step: Column | None = None, edges: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """Rows (unit, side, + the columns of ``classes``) of all meetings, and the classes that take part.
 
     ``classes`` has cls and n (its weight). A component that fits is one unit of
@@ -60,7 +103,7 @@ def meetings(shared: DataFrame, classes: DataFrame, name: str, *, most_docs: int
     apart never link), then by hash.
     """
     columns = classes.columns
-    candidates = components(shared.where("cls <> head").select(F.col("cls").alias("u"), F.col("head").alias("v")))
+    candidates = components(stars(shared) if edges is None else edges)
     members = candidates.select(F.col("node").alias("cls"), F.col("component").alias("comp")).join(classes, "cls").withColumn("step", F.lit(0) if step is None else step)
     sized = materialize(members, f"{name}-members")
     totals = sized.groupBy("comp", "step").agg(F.count("*").alias("docs"), F.sum("n").alias("weight"))
@@ -71,9 +114,9 @@ def meetings(shared: DataFrame, classes: DataFrame, name: str, *, most_docs: int
     placed = materialize(sized.join(cuts, ["comp", "step"]).withColumn("piece", piece).drop("cuts"), f"{name}-blocks")
     alone = placed.where("fits").select(F.concat_ws("/", "comp").alias("unit"), F.lit(0).alias("side"), *columns)
     cut = placed.where("not fits").withColumn("block", F.concat_ws("/", "comp", "step", "piece"))
-    lists = shared.join(cut.select("cls", "block", "step"), "cls").select("token", "block", "step").distinct()
-    right = lists.select("token", F.col("block").alias("other"), F.col("step").alias("other_step"))
-    meets = lists.join(right, "token").where((F.col("block") <= F.col("other")) & (F.abs(F.col("step") - F.col("other_step")) <= 1)).select("block", "other").distinct()
+    lists = shared.join(cut.select("cls", "comp", "block", "step"), "cls").select("token", "comp", "block", "step").distinct()
+    right = lists.select("token", "comp", F.col("block").alias("other"), F.col("step").alias("other_step"))
+    meets = lists.join(right, ["token", "comp"]).where((F.col("block") <= F.col("other")) & (F.abs(F.col("step") - F.col("other_step")) <= 1)).select("block", "other").distinct()
     meets = materialize(meets, f"{name}-meetings")
     unit = F.concat_ws("|", "block", "other").alias("unit")
     left_rows = meets.join(cut, "block").select(unit, F.lit(0).alias("side"), *columns)

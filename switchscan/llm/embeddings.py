@@ -115,7 +115,7 @@ def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: s
                     cell = np.floor((x @ a + b) / WIDTH).astype(np.int64).view(np.uint64).reshape(len(part), t, k)
                     own = np.array([hash_text(labels[j]) for j in part], np.uint64)[:, None] + np.arange(t, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(d)
                     token = _mix((_mix(cell * weights + weights).sum(axis=2, dtype=np.uint64)) ^ _mix(own))
-                    yield pa.RecordBatch.from_pydict({"token": _signed(token.ravel()), "cls": np.repeat(ids[part], t)})
+                    yield pa.RecordBatch.from_pydict({"token": _signed(token.ravel()), "cls": np.repeat(ids[part], t), "n": np.ones(len(part) * t, np.int32)})
 
     def hash_text(label: str) -> int:
         h = 1469598103934665603
@@ -123,7 +123,7 @@ def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: s
             h = (h ^ c) * 1099511628211 % (1 << 64)
         return h
 
-    keys = signed.where("unit_vector is not null").select("cls", "label", "unit_vector").mapInArrow(hashes, "token long, cls long")
+    keys = signed.where("unit_vector is not null").select("cls", "label", "unit_vector").mapInArrow(hashes, "token long, cls long, n int")
     shared = shared_keys(keys, "vectors")
     rows, placed = meetings(shared, classes.select("cls", F.lit(1).alias("n"), "rep", "copies"), "vectors", most_docs=BLOCK, most_weight=1 << 40)
 

@@ -7,8 +7,10 @@ two sets that overlap enough share one of their first tokens (the prefix).
 1. A sketch of word frequencies over all texts fixes the order. It has a fixed
    number of slots; collisions change the order, never the result.
 2. Each text becomes its token set. Equal sets are one class. A class gives its
-   prefix tokens; streams of equal tokens connect their classes to the first
-   one. Components of this candidate graph hold every possible link.
+   prefix tokens; a stream of equal tokens in order of size connects its classes
+   to the first one, and breaks where sizes are too far apart for a link.
+   Tokens of few classes give only the pairs that a sketch of counts cannot rule
+   out. Components of this candidate graph hold every possible link.
 3. Components are cut into blocks of bounded size; two blocks meet only if a
    token of both prefixes is shared and their sizes allow a link. In a meeting,
    sets are stored in a trie; each probing set walks it, nodes share the overlap
@@ -31,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from switchscan.llm.blocks import meetings, shared_keys, streamed_groups
+from switchscan.llm.blocks import meetings, shared_keys, streamed_groups, tested_edges
 from switchscan.llm.components import components
 from switchscan.llm.storage import materialize
 
@@ -117,6 +119,24 @@ def required(a: int, b: int) -> int:
     return -(-4 * (a + b) // 9)
 
 
+def sketch_of(tokens: np.ndarray) -> bytes:
+    """Counts of the tokens by their low bits, about two a count; None if one does not fit a byte."""
+    size = max(32, 1 << (len(tokens) // 2 | 1).bit_length() - 1)
+    counts = np.bincount((tokens & np.uint64(size - 1)).astype(np.int64), minlength=size)
+    return counts.astype(np.uint8).tobytes() if counts.max(initial=0) < 256 else None
+
+
+def may_link(a: bytes | None, b: bytes | None) -> bool:
+    """False only if the sketches leave too small an intersection: it is at most the sum of the lesser counts."""
+    if a is None or b is None:
+        return True
+    x, y = np.frombuffer(a, np.uint8).astype(np.int64), np.frombuffer(b, np.uint8).astype(np.int64)
+    if len(x) > len(y):
+        x, y = y, x
+    y = y.reshape(-1, len(x)).sum(axis=0)
+    return 9 * int(np.minimum(x, y).sum()) >= 4 * int(x.sum() + y.sum())
+
+
 class Trie:
     """Ordered sets as a path-compressed trie: arrays of nodes, parents before children."""
 
@@ -282,7 +302,7 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         told: set[int] = set()
         for batch in batches:
-            n, c1, c2, prefix = [], [], [], []
+            n, c1, c2, prefix, sketch = [], [], [], [], []
             for text in batch.column(1).to_pylist():
                 tokens = token_set(word_hashes(text), rarity.value)
                 a, b = class_of(tokens) if len(tokens) else (0, 0)
@@ -292,11 +312,12 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
                 # a task gives the prefix of a class once
                 new = len(tokens) and a not in told
                 prefix.append(tokens[: prefix_length(len(tokens))].tobytes() if new else None)
+                sketch.append(sketch_of(tokens) if new else None)
                 if new and len(told) < 1_000_000:
                     told.add(a)
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n": pa.array(n, pa.int64()), "cls": pa.array(c1, pa.int64()), "cls2": pa.array(c2, pa.int64()), "prefix": pa.array(prefix, pa.binary())})
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n": pa.array(n, pa.int64()), "cls": pa.array(c1, pa.int64()), "cls2": pa.array(c2, pa.int64()), "prefix": pa.array(prefix, pa.binary()), "sketch": pa.array(sketch, pa.binary())})
 
-    signed = materialize(texts.mapInArrow(signatures, "doc_id long, n long, cls long, cls2 long, prefix binary"), "jaccard-sets")
+    signed = materialize(texts.mapInArrow(signatures, "doc_id long, n long, cls long, cls2 long, prefix binary, sketch binary"), "jaccard-sets")
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -305,13 +326,16 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
                 part = raw[i : i + 2000]
                 sizes = [len(p) // 8 for p in part]
                 cls = np.repeat(np.asarray(batch.column(0).slice(i, 2000)), sizes)
-                yield pa.RecordBatch.from_pydict({"token": np.frombuffer(b"".join(part), np.int64), "cls": cls})
+                n = np.repeat(np.asarray(batch.column(2).slice(i, 2000)), sizes)
+                yield pa.RecordBatch.from_pydict({"token": np.frombuffer(b"".join(part), np.int64), "cls": cls, "n": n})
 
-    tokens = signed.where("prefix is not null").select("cls", "prefix").mapInArrow(spread, "token long, cls long")
-    shared = shared_keys(tokens, "jaccard")
+    tokens = signed.where("prefix is not null").select("cls", "prefix", F.col("n").cast("int").alias("n")).mapInArrow(spread, "token long, cls long, n int")
+    shared = shared_keys(tokens, "jaccard", widest=1.25)
     classes = materialize(signed.where("n > 0").groupBy("cls", "cls2", "n").agg(F.min("doc_id").alias("rep")), "jaccard-classes")
     step = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.25))).cast("int")
-    rows, placed = meetings(shared, classes.select("cls", "n", "rep"), "jaccard", most_docs=BLOCK_DOCS, most_weight=BLOCK_TOKENS, step=step)
+    sketches = signed.where("prefix is not null").select("cls", "sketch").dropDuplicates(["cls"])
+    edges = tested_edges(shared, sketches, may_link, "jaccard")
+    rows, placed = meetings(shared, classes.select("cls", "n", "rep"), "jaccard", most_docs=BLOCK_DOCS, most_weight=BLOCK_TOKENS, step=step, edges=edges)
     needed = placed.select(F.col("rep").alias("doc_id")).distinct()
     needed = F.broadcast(needed) if placed.count() <= BROADCAST_ROWS else needed
     wanted = texts.where("text is not null").join(needed, "doc_id", "left_semi").withColumnRenamed("doc_id", "rep")
