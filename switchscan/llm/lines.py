@@ -86,16 +86,16 @@ def probe_keys(line: Column, n: Column, edits: int) -> Column:
 
 
 def near_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
-    """(a, b) of the linked texts of distinct ``lines`` (h1, n, line), a's row being the one that is probed."""
+    """(a, b) of the linked texts of distinct ``lines`` (id, line, n, ...), a's row being the one that is probed."""
     long_enough = lines.where(F.col("n") >= 10)
-    index = long_enough.select(F.explode(index_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("h1").alias("a"))
-    probe = long_enough.select(F.explode(probe_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("h1").alias("b"))
+    index = long_enough.select(F.explode(index_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("a"))
+    probe = long_enough.select(F.explode(probe_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("b"))
     pairs = materialize(index.join(probe, "key").where("a <> b").select("a", "b").distinct(), "line-pairs")
-    needed = pairs.select(F.col("a").alias("h1")).union(pairs.select("b")).distinct()
+    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
     needed = F.broadcast(needed) if pairs.count() <= BROADCAST_ROWS else needed
-    texts = materialize(lines.join(needed, "h1", "left_semi"), "line-texts")
-    left = texts.select(F.col("h1").alias("a"), *[F.col(c).alias(f"{c}_a") for c in ("line", "n", "first_doc", "h2")])
-    right = texts.select(F.col("h1").alias("b"), *[F.col(c).alias(f"{c}_b") for c in ("line", "n", "first_doc", "h2")])
+    texts = materialize(lines.join(needed, "id", "left_semi"), "line-texts")
+    left = texts.select(F.col("id").alias("a"), *[F.col(c).alias(f"{c}_a") for c in ("line", "n", "first_doc", "h1", "h2")])
+    right = texts.select(F.col("id").alias("b"), *[F.col(c).alias(f"{c}_b") for c in ("line", "n", "first_doc", "h1", "h2")])
     allowed = F.least(F.lit(edits), F.floor(F.greatest("n_a", "n_b") / 10).cast("int"))
     distance = F.levenshtein(F.col("line_a"), F.col("line_b"), edits)
     return pairs.join(left, "a").join(right, "b").where((distance >= 0) & (distance <= allowed))
@@ -115,11 +115,11 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     h1, h2 = _hashes(F.col("line"))
     each = docs.select(F.col(id_col).alias("doc_id"), F.explode(_lines(F.col(text_col))).alias("line")).where(~_blank(F.col("line")))
     distinct = each.groupBy("line").agg(F.min("doc_id").alias("first_doc"), F.count("*").alias("times"))
-    lines = materialize(distinct.select("line", "first_doc", "times", F.char_length("line").alias("n"), h1.alias("h1"), h2.alias("h2")), "lines")
+    lines = materialize(distinct.select(F.monotonically_increasing_id().alias("id"), "line", "first_doc", "times", F.char_length("line").alias("n"), h1.alias("h1"), h2.alias("h2")), "lines")
     linked = near_lines(lines, edits)
     rank = lambda s: F.struct(F.col(f"first_doc_{s}").isNull(), F.col(f"first_doc_{s}"), F.col(f"line_{s}"))
     a_goes = rank("a") > rank("b")
-    near = linked.select(F.when(a_goes, F.col("a")).otherwise(F.col("b")).alias("h1"), F.when(a_goes, F.col("h2_a")).otherwise(F.col("h2_b")).alias("h2")).distinct()
+    near = linked.select(F.when(a_goes, F.col("h1_a")).otherwise(F.col("h1_b")).alias("h1"), F.when(a_goes, F.col("h2_a")).otherwise(F.col("h2_b")).alias("h2")).distinct()
     decisions = lines.select("h1", "h2", "first_doc", "times").join(near.withColumn("near", F.lit(True)), ["h1", "h2"], "left").where("times > 1 or near")
     decisions = materialize(decisions.select("h1", "h2", "first_doc", F.coalesce("near", F.lit(False)).alias("near")), "line-decisions")
     decisions = F.broadcast(decisions) if decisions.count() <= BROADCAST_ROWS else decisions
