@@ -27,7 +27,7 @@ from switchscan.llm import planefile
 from switchscan.llm.storage import materialize, new_folder
 
 #: White space beyond the plain kinds: texts with it are encoded in one piece.
-RARE_SPACE = re.compile("[\x0b\x1c-\x1f\x85\xa0 ᠎ -​    　]")
+RARE_SPACE = re.compile("[" + "".join(map(chr, (0x0B, *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, 0x180E, *range(0x2000, 0x200C), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000))) + "]")
 #: Full stop or comma beside other punctuation, with which it would be one run.
 BESIDE = re.compile(r"[^\w\s][.,]|[.,][^\w\s]|_[.,]|[.,]_")
 PLAIN_BYTES = b"abcdefghijklmnopqrstuvwxyz0123456789., \n\t\r"
