@@ -120,8 +120,8 @@ def required(a: int, b: int) -> int:
 
 
 def sketch_of(tokens: np.ndarray) -> bytes:
-    """Counts of the tokens by their low bits, about two a count; None if one does not fit a byte."""
-    size = max(32, 1 << (len(tokens) // 2 | 1).bit_length() - 1)
+    """Counts of the tokens by their low bits, 8 to 16 a count for all but small sets; None if one does not fit a byte."""
+    size = max(32, 1 << (len(tokens) // 8 | 1).bit_length() - 1)
     counts = np.bincount((tokens & np.uint64(size - 1)).astype(np.int64), minlength=size)
     return counts.astype(np.uint8).tobytes() if counts.max(initial=0) < 256 else None
 
