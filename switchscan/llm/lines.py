@@ -30,6 +30,8 @@ from switchscan.llm.storage import materialize
 
 EDITS = 2
 BROADCAST_ROWS = 1_000_000
+#: Segments of more lines than this are met in blocks of about BLOCK lines.
+FEW, BLOCK = 16, 64
 
 
 def _lines(text: Column) -> Column:
@@ -85,20 +87,60 @@ def probe_keys(line: Column, n: Column, edits: int) -> Column:
     return F.array_compact(F.array_distinct(F.array(*out)))
 
 
-def near_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
-    """(a, b) of the linked texts of distinct ``lines`` (id, line, n, ...), a's row being the one that is probed."""
+def _loser(a: Column, b: Column, edits: int) -> tuple[Column, Column]:
+    """Whether lines ``a`` and ``b`` (structs) are linked, and the hashes of the one that goes."""
+    allowed = F.least(F.lit(edits), F.floor(F.greatest(a["n"], b["n"]) / 10).cast("int"))
+    distance = F.levenshtein(a["line"], b["line"], edits)
+    rank = lambda x: F.struct(x["first_doc"].isNull(), x["first_doc"], x["line"])
+    goes = F.when(rank(a) > rank(b), F.struct(a["h1"].alias("h1"), a["h2"].alias("h2"))).otherwise(F.struct(b["h1"].alias("h1"), b["h2"].alias("h2")))
+    return (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= edits) & (distance >= 0) & (distance <= allowed), goes
+
+
+def _small(df: DataFrame) -> DataFrame:
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
+    """(h1, h2) of the distinct ``lines`` (id, line, n, first_doc, h1, h2) that go for a linked one.
+
+    A segment of at most ``FEW`` lines meets its probes line by line. One of more
+    is cut by hash into blocks of about ``BLOCK`` lines; probes meet the blocks, and
+    a block takes its probes in blocks too, so a frequent segment makes rows for
+    blocks, not for pairs. All pairs of two such blocks are verified inside one
+    row, and only the lines that go come out.
+    """
     long_enough = lines.where(F.col("n") >= 10)
     index = long_enough.select(F.explode(index_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("a"))
     probe = long_enough.select(F.explode(probe_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("b"))
-    pairs = materialize(index.join(probe, "key").where("a <> b").select("a", "b").distinct(), "line-pairs")
-    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    needed = F.broadcast(needed) if pairs.count() <= BROADCAST_ROWS else needed
-    texts = materialize(lines.join(needed, "id", "left_semi"), "line-texts")
-    left = texts.select(F.col("id").alias("a"), *[F.col(c).alias(f"{c}_a") for c in ("line", "n", "first_doc", "h1", "h2")])
-    right = texts.select(F.col("id").alias("b"), *[F.col(c).alias(f"{c}_b") for c in ("line", "n", "first_doc", "h1", "h2")])
-    allowed = F.least(F.lit(edits), F.floor(F.greatest("n_a", "n_b") / 10).cast("int"))
-    distance = F.levenshtein(F.col("line_a"), F.col("line_b"), edits)
-    return pairs.join(left, "a").join(right, "b").where((distance >= 0) & (distance <= allowed))
+    sizes = index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW)
+    heavy = materialize(sizes.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("cuts")), "line-heavy")
+    heavy = _small(heavy)
+    block = lambda cut: -1 - F.shiftrightunsigned(F.xxhash64("key", cut), 1)  # noqa: E731  below 0, so no line's id
+    members = materialize(index.join(heavy, "key").select(block(F.pmod(F.xxhash64("a"), F.col("cuts")).cast("int")).alias("block"), F.col("a").alias("id")), "line-blocks")
+    blocks = heavy.select("key", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut")).select("key", block(F.col("cut")).alias("a"))
+    light = index.join(heavy, "key", "left_anti")
+    pairs = materialize(light.unionByName(blocks).join(probe, "key").where("a <> b").select("a", "b").distinct(), "line-pairs")
+
+    needed = pairs.where("a >= 0").select(F.col("a").alias("id")).union(pairs.select("b")).union(members.select("id")).distinct()
+    needed = F.broadcast(needed) if pairs.count() + members.count() <= BROADCAST_ROWS else needed
+    row = F.struct("id", "line", "n", "first_doc", "h1", "h2")
+    texts = materialize(lines.join(needed, "id", "left_semi").select("id", row.alias("row")), "line-texts")
+    left = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a"))
+    right = texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
+
+    linked, goes = _loser(F.col("row_a"), F.col("row_b"), edits)
+    single = pairs.where("a >= 0").join(left, "a").join(right, "b").where(linked).select(goes.alias("goes"))
+
+    stored = members.join(texts, "id").groupBy("block").agg(F.collect_list("row").alias("stored"))
+    probing = pairs.where("a < 0").select(F.col("a").alias("block"), "b")
+    cuts = probing.groupBy("block").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("cuts"))
+    dealt = probing.join(cuts, "block").withColumn("cut", F.pmod(F.xxhash64("b"), F.col("cuts"))).join(right, "b")
+    probes = dealt.groupBy("block", "cut").agg(F.collect_list("row_b").alias("probing"))
+    met = F.transform("probing", lambda b: F.transform(F.filter("stored", lambda a: _loser(a, b, edits)[0]), lambda a: _loser(a, b, edits)[1]))
+    parts = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    gathered = probes.join(stored, "block").repartition(parts, "block", "cut")
+    many = gathered.select(F.explode(F.array_distinct(F.flatten(met))).alias("goes"))
+    return single.unionByName(many).select("goes.h1", "goes.h2").distinct()
 
 
 def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", edits: int = EDITS) -> DataFrame:
@@ -116,10 +158,7 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     each = docs.select(F.col(id_col).alias("doc_id"), F.explode(_lines(F.col(text_col))).alias("line")).where(~_blank(F.col("line")))
     distinct = each.groupBy("line").agg(F.min("doc_id").alias("first_doc"), F.count("*").alias("times"))
     lines = materialize(distinct.select(F.monotonically_increasing_id().alias("id"), "line", "first_doc", "times", F.char_length("line").alias("n"), h1.alias("h1"), h2.alias("h2")), "lines")
-    linked = near_lines(lines, edits)
-    rank = lambda s: F.struct(F.col(f"first_doc_{s}").isNull(), F.col(f"first_doc_{s}"), F.col(f"line_{s}"))
-    a_goes = rank("a") > rank("b")
-    near = linked.select(F.when(a_goes, F.col("h1_a")).otherwise(F.col("h1_b")).alias("h1"), F.when(a_goes, F.col("h2_a")).otherwise(F.col("h2_b")).alias("h2")).distinct()
+    near = losing_lines(lines, edits)
     decisions = lines.select("h1", "h2", "first_doc", "times").join(near.withColumn("near", F.lit(True)), ["h1", "h2"], "left").where("times > 1 or near")
     decisions = materialize(decisions.select("h1", "h2", "first_doc", F.coalesce("near", F.lit(False)).alias("near")), "line-decisions")
     decisions = F.broadcast(decisions) if decisions.count() <= BROADCAST_ROWS else decisions

@@ -275,7 +275,11 @@ def edit(a, b):
     return row[-1]
 
 
-def test_lines(spark, empty):
+@pytest.mark.parametrize("few, block", [(16, 64), (2, 3), (0, 1)])
+def test_lines(spark, empty, few, block, monkeypatch):
+    """Also with most segments met in blocks."""
+    monkeypatch.setattr(lines, "FEW", few)
+    monkeypatch.setattr(lines, "BLOCK", block)
     rng = np.random.default_rng(8)
 
     def near(t, k):
