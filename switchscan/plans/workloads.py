@@ -188,6 +188,38 @@ add("audit_outputs", f"SELECT meter_id, count(*) AS n, count(DISTINCT s) AS n_di
     lambda s, d: scoring.audit_outputs(disorder.detect_disordered(fx.disordered(s, d), WaitK(5), CFG))
 )
 
+# -- the whole events table, W2 up to the task's bound: too long for SQL, see tests/test_whole.py ----
+
+WHOLE = DetectorConfig()
+
+
+def _whole_features(s: SparkSession, d: str, meters: int = 1) -> DataFrame:
+    return materialize(extract_features(fx.waveform(s, d, None, meters)), "whole-features")
+
+
+def whole_q1(cfg: DetectorConfig = WHOLE, meters: int = 1):
+    return lambda s, d: batch.detect_chunked(_whole_features(s, d, meters), cfg, 2_000)
+
+
+def whole_q2(policy, **how):
+    return lambda s, d: disorder.detect_disordered(materialize(fx.disordered(s, d, None, **how), "whole-arrivals"), policy, WHOLE)
+
+
+add("feat_waveform_whole")(lambda s, d: shown(extract_features(fx.waveform(s, d, None))))
+add("q1_detect_whole")(whole_q1())
+add("q1_multi_meter_whole")(whole_q1(meters=4))
+for _name, _cfg in VARIANTS.items():
+    add(f"{_name}_whole")(whole_q1(replace(_cfg, max_w2=WHOLE.max_w2)))
+for _name, _cfg in {"q1_no_backward": replace(WHOLE, backward=False), "q1_sections": WHOLE}.items():
+    add(f"{_name}_whole")(lambda s, d, cfg=_cfg: batch.detect(_whole_features(s, d), cfg, detail=True).select("meter_id", "s", "d", "event_s", "section_s"))
+for _k in (0, 1, 5, 20):
+    add(f"q2_wait{_k}_whole")(whole_q2(WaitK(_k)))
+add("q2_fraction_whole")(whole_q2(WaitFraction(0.9, 20)))
+add("q2_missing_only_whole")(whole_q2(WaitK(20), late=False))
+add("q2_late_only_whole")(whole_q2(WaitK(20), missing=False))
+add("q2_quantile_whole")(whole_q2(WaitQuantile(0.99, 5000)))
+add("match_events_whole")(lambda s, d: scoring.match_events(whole_q1()(s, d), fx.schedule(s, d, None)).select(*[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1", "mean_offset")]))
+
 # -- scoring ----------------------------------------------------------------------------------
 
 

@@ -42,9 +42,10 @@ DIRECT_LINEITEM = """SELECT CAST(l_suppkey % 4 AS INTEGER) AS meter_id, row_numb
  ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, l_quantity, l_extendedprice) - 1 AS i, l_quantity AS v, round(l_discount * 100) AS c FROM lineitem"""
 
 
-def schedule(spark: SparkSession, sf_dir: str, toggles: int = 20, meters: int = 1) -> DataFrame:
-    """F3, and with several meters F7's: the true switching times."""
-    e = table(spark, sf_dir, "events").where(F.col("event_id") < toggles)
+def schedule(spark: SparkSession, sf_dir: str, toggles: int | None = 20, meters: int = 1) -> DataFrame:
+    """F3, and with several meters F7's: the true switching times. ``toggles`` None: of the whole events table."""
+    e = table(spark, sf_dir, "events")
+    e = e if toggles is None else e.where(F.col("event_id") < toggles)
     meter = (F.col("user_id") % meters).cast("int")
     toggle = F.col("event_id") if meters == 1 else (F.row_number().over(W.partitionBy(meter).orderBy("event_id")) - 1).cast("long")
     e = e.select(toggle.alias("toggle"), meter.alias("meter_id"), F.col("event_type").alias("appliance"), _k().alias("k"))
@@ -70,7 +71,7 @@ def _current(floor: str, levels: dict[str, str]) -> str:
     return " + ".join([base, *[f"{levels[a]} * {_wave(f'((s + {1000 - shift}) % 1000)', floor)}" for a, _, shift in APPLIANCES]])
 
 
-def waveform(spark: SparkSession, sf_dir: str, toggles: int = 20, meters: int = 1) -> DataFrame:
+def waveform(spark: SparkSession, sf_dir: str, toggles: int | None = 20, meters: int = 1) -> DataFrame:
     """F4 (one meter) or F7: complete, in order. Built window by window; the samples of a window never leave their task."""
     sched = schedule(spark, sf_dir, toggles, meters)
     span = sched.groupBy("meter_id").agg((F.count("*") * GAP + GAP).alias("n"))
@@ -80,6 +81,8 @@ def waveform(spark: SparkSession, sf_dir: str, toggles: int = 20, meters: int =
     flips = sched.select("meter_id", F.col("w0").alias("w"), *[F.when(F.col("appliance") == a, 1).otherwise(0).alias(a) for a, _, _ in APPLIANCES], F.lit(0).alias("is_window"))
     history = W.partitionBy("meter_id").orderBy("w").rangeBetween(W.unboundedPreceding, 0)
     level = marks.unionByName(flips).select("meter_id", "w", "is_window", *[(F.sum(a).over(history) % 2 * amp).alias(a) for a, amp, _ in APPLIANCES]).where("is_window = 1")
+    if toggles is None:  # a long meter's windows are dealt to all tasks before they become samples
+        level = level.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "meter_id", "w")
     rows = level.withColumn("s", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(999).cast("long"))))
     c = _current("div", {a: a for a, _, _ in APPLIANCES})
     return rows.select("meter_id", (F.col("w") * 1000 + F.col("s")).alias("i"), F.expr(_wave("s", "div")).cast("double").alias("v"), F.expr(c).cast("double").alias("c"))
@@ -111,7 +114,7 @@ _MISSING = "(((i {d} 1000) % 97 = 50) OR ((i {d} 1000) % 5 = 2 AND (7919 * i + 1
 _DELAY = "CASE WHEN (31 * (i {d} 100)) % {every} = 0 THEN (7919 * (i {d} 100)) % 20001 ELSE 0 END"
 
 
-def disordered(spark: SparkSession, sf_dir: str, toggles: int = 20, every: int = 37, missing: bool = True, late: bool = True) -> DataFrame:
+def disordered(spark: SparkSession, sf_dir: str, toggles: int | None = 20, every: int = 37, missing: bool = True, late: bool = True) -> DataFrame:
     """samples lost and late, with their arrival position ``pos``."""
     rows = waveform(spark, sf_dir, toggles)
     if missing:
