@@ -276,12 +276,12 @@ for _name, _args in {"score_timeliness": ("clamped", "tuple", 1000.0), "score_ti
     add(_name, " UNION ALL ".join(_time_sql(k, *_args) for k in KS))(_time(*_args))
 
 
-def _accuracy(kind: str, k: int):
+def _accuracy(kind: str, k: int, cfg: DetectorConfig = CFG):
     def run(s: SparkSession, d: str) -> DataFrame:
         arrivals = materialize(fx.disordered(s, d), "arrivals")
         emit = materialize(disorder.emit_positions(arrivals, WaitK(k)), "emit")
-        out = batch.detect(disorder.features_at(arrivals, emit), CFG)
-        scored = scoring.accuracy(out, q1()(s, d), emit, ScoreConfig(accuracy=kind))
+        out = batch.detect(disorder.features_at(arrivals, emit), cfg)
+        scored = scoring.accuracy(out, q1(cfg)(s, d), emit, ScoreConfig(accuracy=kind))
         return scored.agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.round(F.avg("score"), 6).alias("score"))
 
     return run
@@ -298,6 +298,14 @@ add(
     f"""WITH ref AS MATERIALIZED (SELECT * FROM ({Q1_SQL}) WHERE d), e AS MATERIALIZED (WITH {emit_sql(F5, 5)} SELECT * FROM em)
 SELECT 5 AS k, count(*) AS n, round(avg(greatest(0, 1 - greatest(frontier - ((w + 1) * 1000 - 1), 0) / 1000.0)), 6) AS score FROM ref JOIN e ON e.w = ref.s""",
 )(_accuracy("printed", 5))
+# with W2 up to the task's bound; the same without it are kept for their SQL
+add("q1_cap_w100")(lambda s, d: batch.detect(extract_features(fx.constant_load(s)), WHOLE, detail=True).select("meter_id", "s", "d", "w2_s"))
+add("q1_stream_w100")(lambda s, d: streamed(s, fx.waveform(s, d).withColumn("pos", F.col("i")), WaitK(0), WHOLE))
+add("q2_stream_w100")(lambda s, d: streamed(s, fx.disordered(s, d), WaitK(5), WHOLE))
+for _k in KS:
+    add(f"score_accuracy_k{_k}_w100")(_accuracy("event_offset", _k, WHOLE))
+add("score_accuracy_printed_w100")(_accuracy("printed", 5, WHOLE))
+add("score_valid_w100")(lambda s, d: scoring.is_valid(placed(q1(WHOLE)(s, d)), placed(batch.detect_chunked(extract_features(fx.waveform(s, d)), WHOLE, 60))))
 add("tradeoff_curve", " UNION ALL ".join(_time_sql(k, "clamped", "window", 20.0) for k in range(0, 21, 4)))(_time("clamped", "window", 20.0, range(0, 21, 4)))
 add(
     "match_events",

@@ -46,3 +46,11 @@ def test_whole_table_is_detected(spark, small):
     late = [(r.s, r.d, r.event_s) for r in WORKLOADS["q2_late_only_whole"][0](spark, base).orderBy("s").collect()]
     assert late == want
     assert WORKLOADS["match_events_whole"][0](spark, base).first().recall == 1
+
+
+def test_w2_is_emptied_beyond_the_bound(spark):
+    begins = [r.w2_s for r in WORKLOADS["q1_cap_w100"][0](spark, "").orderBy("s").collect()]
+    assert begins[:203] == [0] * 100 + [101] * 101 + [202] * 2
+    assert len(begins) == 250
+    score = WORKLOADS["score_accuracy_k20_w100"][0](spark, "/root/testdata/sf0.001").first()
+    assert (score.k, score.n) == (20, 20)
