@@ -1,21 +1,22 @@
 """Personal data: base patterns, and terms that disclose them.
 
 Base spans are e-mail addresses, IPv4 addresses, card numbers and phone
-numbers. Each distinct value is a protected entity. What its neighbourhood
-discloses is measured over the whole corpus: for a term t seen near entity e,
+numbers. Each distinct value is a protected entity. A term t occurs with entity e
+in each document that holds e and has t outside its base spans, at any distance:
 
-    PMI(t, e) = log2(N * docs(t near e) / (docs(t) * docs(e))),   IC(e) = log2(N / docs(e))
+    PMI(t, e) = log2(N * docs(t with e) / (docs(t) * docs(e))),   IC(e) = log2(N / docs(e))
 
 A term whose PMI reaches ``DISCLOSURE`` of IC(e) tells the reader almost as much
 as the entity itself; with support in ``SUPPORT`` different texts it becomes a
-span too, wherever it stands near that entity. Base spans always stay. The
-cleaned text replaces base spans by their kind, generalises terms with digits to
-their shape and removes the others.
+span too, wherever it stands in a document that holds e. Base spans always stay.
+The cleaned text replaces base spans by their kind, generalises terms with digits
+to their shape and removes the others.
 
 Only DataFrame functions are used. Patterns are possessive forms of the plain
 ones, with the same leftmost matches but no backtracking, so long runs stay
-linear. Neighbourhoods are ``NEAR`` characters on either side within the text
-between matches, so pairs grow with the number of spans, not with its square.
+linear. Copies of a text are read once, with their number. Pairs are made only of
+entities with enough support and of terms rare enough to reach the threshold,
+and are counted before they are shuffled.
 
 Defined results: null text is empty and has no spans; repeated rows each get a
 row (copies of one text count once as support); a null id is kept; an empty
@@ -31,7 +32,6 @@ from pyspark.sql import Window as W
 from switchscan.llm.storage import materialize
 
 KINDS = ("email", "ip", "card", "phone", "term")
-NEAR = 64
 SUPPORT = 3
 DISCLOSURE = 0.75
 #: At the end of the last match or where no earlier character could begin a match.
@@ -42,7 +42,9 @@ PATTERNS = {
     "card": "[0-9](?:[\\x20-]?+[0-9])++",
     "phone": "\\+[0-9][\\x20().0-9-]+(?<=[0-9])",
 }
-TERM = "[\\p{L}\\p{N}]{3,}"
+TERM = "[\\p{L}\\p{N}]++"
+#: Stands for each character of a base span where terms are read; a letter, so a term that reaches into a span is not taken for a shorter one.
+MASK = "\u3164"
 IP = "^0*(?:[0-9]|[1-9][0-9]|1[0-9][0-9]|2[0-4][0-9]|25[0-5])(?:\\.0*(?:[0-9]|[1-9][0-9]|1[0-9][0-9]|2[0-4][0-9]|25[0-5])){3}$"
 
 
@@ -62,87 +64,97 @@ def luhn(digits: Column) -> Column:
 
 
 def _matches(text: Column, pattern: str, kind: int) -> Column:
-    """Array of (kind, i, length of the text before it since the last match, match, text near it on the left, and on the right)."""
+    """Array of (kind, i, length of the text before it since the last match, match)."""
     gaps = F.split(text, pattern, -1)
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    near = lambda s, left: F.right(s, F.lit(NEAR)) if left else F.left(s, F.lit(NEAR))
-    return F.transform(
-        found,
-        lambda m, i: F.struct(
-            F.lit(kind).alias("kind"), i.alias("i"), F.char_length(F.get(gaps, i)).alias("gap"), m.alias("value"),
-            near(F.get(gaps, i), True).alias("left"), near(F.get(gaps, i + 1), False).alias("right"),
-        ),
-    )
+    return F.transform(found, lambda m, i: F.struct(F.lit(kind).alias("kind"), i.alias("i"), F.char_length(F.get(gaps, i)).alias("gap"), m.alias("value")))
 
 
 def base_spans(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
-    """Rows (rid, doc_id, text_hash), and base spans (rid, text_hash, kind, start, end, value, left, right)."""
+    """Rows (rid, doc_id, text_hash, text_hash2, t: the text if a pattern was found), and base spans (rid, kind, start, end, value)."""
     text = F.coalesce(F.col("t"), F.lit(""))
-    none = F.array().cast("array<struct<kind:int,i:int,gap:int,value:string,left:string,right:string>>")
+    none = F.array().cast("array<struct<kind:int,i:int,gap:int,value:string>>")
     # each test is implied by any match of its kind
     tests = {"email": F.contains(text, F.lit("@")), "ip": text.rlike("[0-9]\\.[0-9]"), "card": text.rlike("[0-9](?:[\\x20-]?[0-9]){13}"), "phone": F.contains(text, F.lit("+"))}
     arrays = [F.when(tests[k], _matches(text, PATTERNS[k], n)).otherwise(none) for n, k in enumerate(KINDS[:4])]
     read = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), F.col(text_col).alias("t"))
-    found = materialize(read.select("rid", "doc_id", F.xxhash64("t").alias("text_hash"), F.concat(*arrays).alias("found")), "pii-found")
-    rows = found.where(F.size("found") > 0).select("rid", "text_hash", F.inline("found"))
+    read = read.select("rid", "doc_id", F.xxhash64("t").alias("text_hash"), F.xxhash64(F.lit(7), "t").alias("text_hash2"), F.concat(*arrays).alias("found"), "t")
+    found = materialize(read.withColumn("t", F.when(F.size("found") > 0, F.col("t"))), "pii-found")
+    rows = found.where(F.size("found") > 0).select("rid", F.inline("found"))
     upto = F.sum(F.col("gap") + F.char_length("value")).over(W.partitionBy("rid", "kind").orderBy("i"))
     rows = rows.withColumn("end", upto.cast("long")).withColumn("start", F.col("end") - F.char_length("value"))
     digits = _digits(F.col("value"))
     n = F.length(digits)
     good = (F.col("kind") == 0) | ((F.col("kind") == 1) & F.col("value").rlike(IP)) | ((F.col("kind") == 2) & n.between(14, 19) & luhn(digits)) | ((F.col("kind") == 3) & n.between(10, 15))
     spans = rows.where(good).withColumn("value", F.when(F.col("kind") >= 2, digits).otherwise(F.lower("value")))
-    return found.select("rid", "doc_id", "text_hash"), materialize(spans.select("rid", "text_hash", "kind", "start", "end", "value", "left", "right"), "pii-spans")
-
-
-def _terms(side: str) -> Column:
-    """Terms of a neighbourhood as (i, gap, term), without one that may be cut."""
-    whole = F.regexp_replace(F.col(side), "^[\\p{L}\\p{N}]+" if side == "left" else "[\\p{L}\\p{N}]+$", "")
-    uncut = F.when(F.char_length(side) < NEAR, F.col(side)).otherwise(whole)
-    gaps, found = F.split(uncut, TERM, -1), F.regexp_extract_all(uncut, F.lit(TERM), F.lit(0))
-    cut = F.char_length(side) - F.char_length(uncut) if side == "left" else F.lit(0)
-    return F.transform(found, lambda m, i: F.struct(i.alias("i"), (F.char_length(F.get(gaps, i)) + F.when(i == 0, cut).otherwise(0)).alias("gap"), m.alias("term")))
-
-
-def disclosing_terms(docs: DataFrame, spans: DataFrame, n_docs: int, text_col: str) -> DataFrame:
-    """Spans (rid, start, end) of terms that disclose a protected entity beside them."""
-    beside = None
-    for side in ("left", "right"):
-        rows = spans.select("rid", "text_hash", "kind", "value", "start", "end", F.char_length(side).alias("_n"), F.inline(_terms(side)))
-        upto = F.sum(F.col("gap") + F.char_length("term")).over(W.partitionBy("rid", "kind", "start").orderBy("i"))
-        first = F.col("start") - F.col("_n") if side == "left" else F.col("end")
-        rows = rows.withColumn("stop", first + upto).select("rid", "text_hash", "kind", "value", F.lower("term").alias("term"), (F.col("stop") - F.char_length("term")).alias("start"), F.col("stop").alias("end"))
-        beside = rows if beside is None else beside.unionByName(rows)
-    # neighbourhoods reach over spans of other kinds: what lies inside one is no term
-    beside = materialize(beside, "pii-terms")
-    pairs = beside.groupBy("kind", "value", "term", "rid", "text_hash").agg(F.lit(1).alias("_1")).groupBy("kind", "value", "term", "text_hash").agg(F.count("*").alias("docs"))
-    pairs = pairs.groupBy("kind", "value", "term").agg(F.sum("docs").alias("both"), F.count("*").alias("texts")).where(F.col("texts") >= SUPPORT)
-    entities = spans.select("kind", "value", "rid").distinct().groupBy("kind", "value").agg(F.count("*").alias("entity_docs"))
-    ic = F.log2(n_docs / F.col("entity_docs"))
-    # a term is in at least the documents in which it stands beside any entity, which bounds its PMI without counting it elsewhere
-    beside_docs = beside.select("term", "rid").distinct().groupBy("term").agg(F.count("*").alias("beside_docs"))
-    most = F.log2(n_docs * F.col("both") / (F.col("beside_docs") * F.col("entity_docs")))
-    pairs = pairs.join(entities, ["kind", "value"]).join(beside_docs, "term").where((ic > 0) & (most >= DISCLOSURE * ic))
-    pairs = materialize(pairs, "pii-pairs")
-    wanted = pairs.select("term").distinct()
-    text = F.lower(F.coalesce(F.col(text_col), F.lit("")))
-    vocabulary = docs.select(F.explode(F.array_distinct(F.regexp_extract_all(text, F.lit(TERM), F.lit(0)))).alias("term"))
-    counts = vocabulary.join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("term_docs"))
-    rated = pairs.join(counts, "term")
+    return found.drop("found"), materialize(spans.select("rid", "kind", "start", "end", "value"), "pii-spans")
+
+
+def _masked(text: Column, spans: Column) -> Column:
+    """The text with each character of its sorted ``spans`` (structs of start, end) masked, at the same length."""
+    done = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out"))
+
+    def step(acc: Column, x: Column) -> Column:
+        between = F.when(x["start"] > acc["at"], F.substring(text, (acc["at"] + 1).cast("int"), (x["start"] - acc["at"]).cast("int"))).otherwise(F.lit(""))
+        mask = F.repeat(F.lit(MASK), F.greatest(x["end"] - F.greatest(x["start"], acc["at"]), F.lit(0)).cast("int"))
+        return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), F.concat(acc["out"], between, mask).alias("out"))
+
+    last = F.aggregate(spans, done, step)
+    return F.concat(last["out"], F.substring(text, (last["at"] + 1).cast("int"), F.char_length(text)))
+
+
+def _terms(text: Column) -> Column:
+    return F.regexp_extract_all(text, F.lit(TERM), F.lit(0))
+
+
+def _vocabulary(text: Column) -> Column:
+    """The distinct terms, in lower case."""
+    return F.array_distinct(F.transform(F.array_distinct(_terms(text)), lambda m: F.lower(m)))
+
+
+def disclosing_terms(docs: DataFrame, every: DataFrame, spans: DataFrame, n_docs: int, text_col: str) -> DataFrame:
+    """Spans (rid, start, end) of terms that disclose a protected entity of their document."""
+    within = F.sort_array(F.collect_list(F.struct("start", "end"))).alias("within")
+    holding = materialize(every.join(spans.groupBy("rid").agg(within), "rid").select("rid", "text_hash", "text_hash2", "t", "within"), "pii-holding")
+    texts = materialize(holding.groupBy("text_hash", "text_hash2").agg(F.min("rid").alias("tid"), F.count("*").alias("copies")), "pii-texts")
+    held = spans.select(F.col("rid").alias("tid"), "kind", "value").distinct().join(texts.select("tid", "copies"), "tid")
+    entities = held.groupBy("kind", "value").agg(F.sum("copies").alias("entity_docs"), F.count("*").alias("texts")).where((F.col("texts") >= SUPPORT) & (F.col("entity_docs") < n_docs))
+    entities = materialize(entities.select(F.monotonically_increasing_id().alias("entity"), "kind", "value", "entity_docs"), "pii-entities")
+    held = materialize(held.join(entities, ["kind", "value"]).select("tid", "copies", "entity", "entity_docs"), "pii-held")
+
+    # PMI is most where every document of the entity has the term, which bounds the documents that a telling term can be in
+    least = lambda both, entity: both * F.pow(F.lit(float(n_docs)) / entity, 1 - DISCLOSURE) * (1 + 1e-9)
+    largest = entities.agg(F.max("entity_docs")).first()[0] or 0
+    counts = docs.select(F.explode(_vocabulary(F.col(text_col))).alias("term")).groupBy("term").agg(F.count("*").alias("term_docs"))
+    counts = materialize(counts.where((F.col("term_docs") >= SUPPORT) & (F.col("term_docs") <= least(F.lit(largest), F.lit(float(max(largest, 1)))))), "pii-counts")
+
+    read = holding.join(held.select("tid").distinct(), F.col("rid") == F.col("tid"), "left_semi").select(F.col("rid").alias("tid"), _masked(F.col("t"), F.col("within")).alias("masked"))
+    read = materialize(read, "pii-masked")
+    own = read.select("tid", F.explode(_vocabulary(F.col("masked"))).alias("term")).where(~F.contains("term", F.lit(MASK)))
+    pairs = own.join(counts, "term").join(held, "tid").where(F.col("term_docs") <= least(F.col("entity_docs"), F.col("entity_docs")))
+    pairs = pairs.groupBy("entity", "term", "entity_docs", "term_docs").agg(F.sum("copies").alias("both"), F.count("*").alias("texts")).where(F.col("texts") >= SUPPORT)
     pmi = F.log2(n_docs * F.col("both") / (F.col("term_docs") * F.col("entity_docs")))
-    telling = materialize(rated.where(pmi >= DISCLOSURE * ic).select("kind", "value", "term"), "pii-telling")
-    shown = beside.join(telling, ["kind", "value", "term"], "left_semi").select("rid", "start", "end").distinct()
-    inside = spans.select("rid", F.col("start").alias("_a"), F.col("end").alias("_b"))
-    return shown.join(inside, (shown.rid == inside.rid) & (shown.start < inside._b) & (shown.end > inside._a), "left_anti")
+    telling = materialize(pairs.where(pmi >= DISCLOSURE * F.log2(n_docs / F.col("entity_docs"))).select("entity", "term"), "pii-telling")
+
+    told = held.join(telling, "entity").select("tid", "term").distinct()
+    told = materialize(told, "pii-told")
+    rows = read.join(told.select("tid").distinct(), "tid", "left_semi").select("tid", _terms(F.col("masked")).alias("found"), F.split("masked", TERM, -1).alias("gaps"))
+    rows = rows.select("tid", F.inline(F.transform("found", lambda m, i: F.struct(i.alias("i"), F.char_length(F.get("gaps", i)).alias("gap"), m.alias("term")))))
+    stop = F.sum(F.col("gap") + F.char_length("term")).over(W.partitionBy("tid").orderBy("i")).cast("long")
+    rows = rows.select("tid", stop.alias("end"), F.char_length("term").alias("n"), F.lower("term").alias("term"))
+    shown = rows.join(told, ["tid", "term"], "left_semi").select("tid", (F.col("end") - F.col("n")).alias("start"), "end")
+    copies = holding.select("rid", "text_hash", "text_hash2").join(texts.drop("copies"), ["text_hash", "text_hash2"]).select("rid", "tid")
+    return shown.join(copies, "tid").select("rid", "start", "end")
 
 
 def find_personal_data(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row a document: doc_id, n_email, n_ip, n_card, n_phone, n_term, base_sha256, spans, found (array of start, kind, end), text_hash."""
     every, spans = base_spans(docs, id_col, text_col)
     n_docs = every.count()
-    terms = disclosing_terms(docs, spans, n_docs, text_col)
+    terms = disclosing_terms(docs, every, spans, n_docs, text_col)
     union = spans.select("rid", "kind", "start", "end").unionByName(terms.select("rid", F.lit(4).alias("kind"), "start", "end"))
     grouped = union.groupBy("rid").agg(F.sort_array(F.collect_list(F.struct("start", "kind", "end"))).alias("found"))
-    out = every.join(grouped, "rid", "left").withColumn("found", F.coalesce("found", F.array().cast("array<struct<start:bigint,kind:int,end:bigint>>")))
+    out = every.drop("t").join(grouped, "rid", "left").withColumn("found", F.coalesce("found", F.array().cast("array<struct<start:bigint,kind:int,end:bigint>>")))
     names = F.array(*[F.lit(k) for k in KINDS])
     said = lambda a: F.array_join(F.transform(a, lambda x: F.concat_ws(":", F.get(names, x["kind"]), x["start"].cast("string"), x["end"].cast("string"))), ",")
     base = F.filter("found", lambda x: x["kind"] < 4)

@@ -345,6 +345,32 @@ def test_pii(spark, docs, empty):
     assert pii.find_personal_data(empty).count() == 0
 
 
+def test_pii_terms_anywhere_in_the_document(spark):
+    """Far from the entity, behind numbers, of two letters, and in every copy; by brute force over whole documents."""
+    far = lambda i: f"{text(1500 + i, 40)} Zq {text(1600 + i, 40)} 77 88 {text(1700 + i, 4)} hidden9word 12 34 +1 234 {i} mail İx@é who@example.org {text(1800 + i, 90)} hidden9word ZQ."
+    rows = [(i, far(i)) for i in range(5)] + [(5, far(0)), (None, far(1))] + [(100 + i, text(1900 + i, 60) + (" lone@example.org" if i < 2 else "")) for i in range(150)] + [(400, None), (401, "Zq")]
+    every = {}
+    for n, (_, t) in enumerate(rows):
+        spans = base_spans(t)
+        tokens = [(m.start(), m.end(), m.group().lower()) for m in re.finditer(r"[^\W_]+", t or "")]
+        every[n] = t, {t[a:b].lower() for a, _, b, _ in spans}, [x for x in tokens if all(x[1] <= a or x[0] >= b for a, _, b, _ in spans)], {x[2] for x in tokens}
+    docs = lambda f: [n for n in every if f(*every[n])]
+    want = {n: set() for n in every}
+    for e in set().union(*[v[1] for v in every.values()]):
+        holders = docs(lambda t, held, own, words, e=e: e in held)
+        for term in {x[2] for n in holders for x in every[n][2]}:
+            both = [n for n in holders if term in {x[2] for x in every[n][2]}]
+            pmi = np.log2(len(rows) * len(both) / (len(docs(lambda t, held, own, words, term=term: term in words)) * len(holders)))
+            if len({every[n][0] for n in both}) >= 3 and pmi >= 0.75 * np.log2(len(rows) / len(holders)):
+                for n in both:
+                    want[n] |= {(a, b) for a, b, x in every[n][2] if x == term}
+    got = pii.find_personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    said = lambda r: {(int(s.split(":")[1]), int(s.split(":")[2])) for s in r.spans.split(",") if s.startswith("term:")}
+    assert sorted((str(r.doc_id), sorted(said(r))) for r in got) == sorted((str(rows[n][0]), sorted(w)) for n, w in want.items())
+    clean = [r.text for r in pii.sanitise(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.text and "[EMAIL]" in r.text]
+    assert len(clean) == 9 and sum("hidden9word" in t or "Zq" in t or "ZQ" in t for t in clean) == 0
+
+
 TONGUES = {"en": "the of and to in that with", "de": "der die und das nicht für über", "fr": "le la les des être avec où", "es": "el los las una señor con más"}
 
 
