@@ -1,8 +1,9 @@
 """Queries 1 and 2 on live streams: one state a meter, answers independent of how the stream is cut.
 
 Samples come as (meter_id, i, v, c, pos). A meter's state holds the frontier,
-the sums of its open windows (at most the policy's bound and those beyond it)
-and the features of W2 (at most max_w2 + 1). Answers go out in window order,
+the sums of its open windows (at most the policy's bound and those beyond it),
+the features of W2 (at most max_w2 + 1) and, for WaitQuantile, k + 1 counts of
+lateness for each step of the horizon. Answers go out in window order,
 once each. A row with a null id ends a meter's stream: what is left is answered.
 """
 
@@ -17,7 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from switchscan.config import DetectorConfig, FeatureConfig, WaitFraction, WaitK
+from switchscan.config import DetectorConfig, FeatureConfig, WaitFraction, WaitK, WaitQuantile
 from switchscan.operators import detector
 
 SAMPLES = "meter_id int, i long, v double, c double, pos long"
@@ -34,9 +35,11 @@ class LiveMeter:
         self.sums: dict[int, list[float]] = {int(k): v for k, v in s.get("sums", {}).items()}
         self.feats: list[list] = s.get("feats", [])  # [window, sums] of W2, oldest first
         self.dropped = s.get("dropped", 0)
+        self.seen, self.passed = s.get("seen", 0), s.get("passed", -1)  # arrivals, and the last window that the bound has passed
+        self.steps: dict[int, list[int]] = {int(k): v for k, v in s.get("steps", {}).items()}  # WaitQuantile: lateness counts a step
 
     def state(self) -> str:
-        return json.dumps({"version": 1, "frontier": self.frontier, "next_w": self.next_w, "sums": self.sums, "feats": self.feats, "dropped": self.dropped})
+        return json.dumps({"version": 1, "frontier": self.frontier, "next_w": self.next_w, "sums": self.sums, "feats": self.feats, "dropped": self.dropped, "seen": self.seen, "passed": self.passed, "steps": self.steps})
 
     def _vector(self, sums: list[float]) -> list[float]:
         n, svc, svv, scc = sums
@@ -74,12 +77,33 @@ class LiveMeter:
         self.next_w = w + 1
         return w, event_s is not None, event_s, self.frontier
 
-    def push(self, i: np.ndarray, v: np.ndarray, c: np.ndarray) -> list[tuple]:
-        """Samples in arrival order; returns (s, d, event_s, frontier at the answer)."""
+    def _waits(self, i: np.ndarray, ahead: np.ndarray, pos: np.ndarray) -> np.ndarray:
+        """Windows to wait at each arrival: by the quantile of lateness over the steps before its own."""
+        k, step = self.policy.k, pos // self.size
+        late, out = np.minimum((ahead - i + self.size - 1) // self.size, k), np.empty(len(i), np.int64)
+        horizon = max(self.policy.horizon // self.size, 1)
+        edges = np.flatnonzero(np.diff(step, prepend=step[0] - 1))
+        for a, b in zip(edges, [*edges[1:], len(i)]):
+            now = int(step[a])
+            # the steps that a batch replay counts: the last ones with arrivals
+            recent = sorted(s for s in self.steps if s < now)[-horizon:]
+            self.steps = {s: n for s, n in self.steps.items() if s in recent or s >= now}
+            upto = np.cumsum(np.sum([self.steps[s] for s in recent], axis=0)) if recent else np.zeros(k + 1, np.int64)
+            out[a:b] = int((upto < self.policy.q * upto[-1]).sum())
+            counted = np.bincount(late[a:b], minlength=k + 1) + np.array(self.steps.get(now, [0] * (k + 1)))
+            self.steps[now] = [int(n) for n in counted]
+        return out
+
+    def push(self, i: np.ndarray, v: np.ndarray, c: np.ndarray, pos: np.ndarray | None = None) -> list[tuple]:
+        """Samples in arrival order, their positions counted on where they aren't given; returns (s, d, event_s, frontier at the answer)."""
         if len(i) == 0:
             return []
         w, out, at = i // self.size, [], 0
         ahead = np.maximum.accumulate(np.maximum(i, self.frontier))
+        wait = self._waits(i, ahead, np.arange(self.seen, self.seen + len(i)) if pos is None else pos) if isinstance(self.policy, WaitQuantile) else self.policy.k
+        # windows below it are due; it never goes back when a quantile grows
+        past = np.maximum.accumulate(np.maximum(ahead // self.size - wait - 1, self.passed))
+        self.seen = self.seen + len(i) if pos is None else int(pos[-1]) + 1
         if self.next_w is None:
             self.next_w = 0
         need = math.ceil(self.policy.theta * self.size) if isinstance(self.policy, WaitFraction) else self.size
@@ -92,17 +116,16 @@ class LiveMeter:
                 own = np.flatnonzero(w[at:] == self.next_w)
                 if len(own) + have >= need:
                     ready = at + int(own[int(need - have) - 1])
-            bound = (self.next_w + 1 + self.policy.k) * self.size
-            ready = min(ready, int(np.searchsorted(ahead, bound)) if self.frontier < bound else at - 1)
+            ready = min(ready, int(np.searchsorted(past, self.next_w)) if self.passed < self.next_w else at - 1)
             if ready >= len(i):
                 break
             if ready >= at:
                 self._add(w[at : ready + 1], v[at : ready + 1], c[at : ready + 1])
-                self.frontier, at = int(ahead[ready]), ready + 1
+                self.frontier, self.passed, at = int(ahead[ready]), int(past[ready]), ready + 1
             out.append(self._answer())
         if at < len(i):
             self._add(w[at:], v[at:], c[at:])
-            self.frontier = int(ahead[-1])
+            self.frontier, self.passed = int(ahead[-1]), int(past[-1])
         return out
 
     def finish(self) -> list[tuple]:
@@ -116,7 +139,7 @@ def detect_disordered_stream(samples: DataFrame, policy=WaitK(), cfg: DetectorCo
         meter = LiveMeter(policy, cfg, features, late, state.get[0] if state.exists else None)
         rows = pd.concat(list(frames)).sort_values("pos", na_position="last", kind="stable")
         own = rows[rows.i.notna()]
-        out = meter.push(own.i.to_numpy(np.int64), own.v.to_numpy(float), own.c.to_numpy(float))
+        out = meter.push(own.i.to_numpy(np.int64), own.v.to_numpy(float), own.c.to_numpy(float), own.pos.to_numpy(np.int64) if own.pos.notna().all() else None)
         if len(own) < len(rows):
             out += meter.finish()
             state.remove()

@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from switchscan.config import DetectorConfig, FeatureConfig, ScoreConfig, WaitFraction, WaitK
+from switchscan.config import DetectorConfig, FeatureConfig, ScoreConfig, WaitFraction, WaitK, WaitQuantile
 from switchscan.operators import batch, contest, disorder, ranking, scoring
 from switchscan.operators.features import extract_features, merge_partials, partial_sums, restrict, with_powers
 from switchscan.operators.joins import asof_join, band_join
@@ -106,6 +106,22 @@ def test_live_equals_batch_for_any_cut(spark, late):
         assert live(samples, policy, 13) == want
 
 
+def test_live_quantile_equals_batch(spark, late):
+    """For any cut, also inside a step; the answers differ from waiting for the bound."""
+    samples = [tuple(r) for r in late.orderBy("pos").select("i", "v", "c").collect()]
+    for q, horizon in ((0.99, 5000), (0.95, 20_000)):
+        policy = WaitQuantile(q, horizon)
+        want = rows(disorder.emit_positions(late, policy).select("w", "frontier"), "w")
+        assert want != rows(disorder.emit_positions(late, WaitK(20)).select("w", "frontier"), "w")
+        detected = [r[1:] for r in rows(disorder.detect_disordered(late, policy, CFG), "s")]
+        for cuts in (1, 13, 700):
+            assert live(samples, policy, cuts) == detected
+        meter = LiveMeter(policy, CFG, FeatureConfig(by="id"))
+        i, v, c = (np.array([r[k] for r in samples]) for k in range(3))
+        got = [(w, f) for part in np.array_split(np.arange(len(i)), 13) for w, _, _, f in meter.push(i[part], v[part], c[part])]
+        assert got == want[: len(got)] and len(got) > 450 and len(meter.steps) <= horizon // 1000 + 1
+
+
 def test_waiting_long_enough_loses_nothing(spark, wave):
     from switchscan.sources import fixtures as fx
 
