@@ -21,3 +21,11 @@ def test_pipeline(spark):
     assert docs.count() > 0
     shards = out.groupBy("shard").count().collect()
     assert {r.shard for r in shards} <= set(range(40))
+
+
+def test_near_copies_with_repeated_and_null_ids(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(60)) for x in "abc")
+    rows = [(1, a), (1, a), (5, a + " more"), (None, b), (None, b), (5, c), (7, None), (7, None), (9, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = [tuple(r) for r in corpus_pipeline.jaccard_join(spark, docs, "").collect()]
+    assert sorted(kept, key=str) == sorted([(1, a), (None, b), (5, c), (7, None), (7, None), (9, "")], key=str)
