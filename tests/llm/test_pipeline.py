@@ -29,3 +29,9 @@ def test_near_copies_with_repeated_and_null_ids(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     kept = [tuple(r) for r in corpus_pipeline.jaccard_join(spark, docs, "").collect()]
     assert sorted(kept, key=str) == sorted([(1, a), (None, b), (5, c), (7, None), (7, None), (9, "")], key=str)
+
+
+def test_no_label_keeps_the_corpus(spark):
+    rows = [(i, t, None) for i, t in enumerate(["some words", "été", "123 !!", "", None, "語"])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert {r.doc_id for r in corpus_pipeline.language_id(spark, docs, "").collect()} == {0, 1, 5}
