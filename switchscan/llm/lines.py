@@ -109,7 +109,8 @@ def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     blocks, not for pairs. All pairs of two such blocks are verified inside one
     row, and only the lines that go come out.
     """
-    long_enough = lines.where(F.col("n") >= 10)
+    # an edit needs a longer line of 10, which can meet one of 9; shorter lines are never linked
+    long_enough = lines.where(F.col("n") >= 9)
     index = long_enough.select(F.explode(index_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("a"))
     probe = long_enough.select(F.explode(probe_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("b"))
     sizes = index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW)

@@ -313,6 +313,28 @@ def test_lines(spark, empty, few, block, monkeypatch):
     assert lines.dedup_lines(empty).count() == 0
 
 
+def test_lines_of_nine_and_ten(spark):
+    """The stated rule alone, with no length cut: 9 against 10 characters is a tenth, 8 against 9 is not."""
+    texts = ["abcdefghi", "abcdefghij", "abcdefgxij", "abcdefgh", "klmnopqrst", "klmnopqrs", "lmnopqrst", "klmnoqrst", "uvwxyzuvw", "uvwxyzuvx", "uvwxyzuvwé"]
+    rows = list(enumerate(texts))
+    gone = {i for i, a in rows for j, b in rows if j < i and edit(a, b) <= min(2, max(len(a), len(b)) // 10)}
+    got = {r.doc_id for r in lines.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.n_near}
+    assert got == gone and gone >= {1, 5, 6, 7, 10} and 3 not in gone and 9 not in gone
+
+
+@pytest.mark.parametrize("few", [16, 0])
+def test_lines_by_the_rule_alone(spark, few, monkeypatch):
+    """Lines around the shortest that can link, against brute force without a length cut."""
+    monkeypatch.setattr(lines, "FEW", few)
+    rng = np.random.default_rng(11)
+    base = ["".join(rng.choice(list("abcde"), n)) for n in (8, 9, 10, 11, 19, 20, 21)]
+    texts = sorted({b[:p] + str(x) + b[p + k :] for b in base for p in range(0, len(b), 2) for k in (0, 1) for x in ("", "é")})
+    rows = [(int(i), t) for i, t in zip(rng.permutation(len(texts)), texts)]
+    gone = {i for i, a in rows for j, b in rows if j < i and abs(len(a) - len(b)) <= 2 and edit(a, b) <= min(2, max(len(a), len(b)) // 10)}
+    got = {r.doc_id for r in lines.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.n_near}
+    assert got == gone and any(len(t) == 9 for i, t in rows if i in gone)
+
+
 PLAIN = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
