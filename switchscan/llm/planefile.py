@@ -7,7 +7,8 @@ any range of ids is read without the rest. Layout:
 
     planes of block 0, planes of block 1, ..., documents, index, tail
 
-documents: zstandard of int64 ids then uint32 lengths; index: for each block
+documents: zstandard of int64 ids, uint32 lengths, and a bit for each document
+whose id is not null (first document in the highest bit); index: for each block
 uint64 offset, uint32 ids, then uint32 length of each plane; tail: ``TAIL``.
 """
 
@@ -21,20 +22,17 @@ import numpy as np
 import zstandard
 
 BLOCK = 1 << 16
-MAGIC = b"PLNSHUF1"
+MAGIC = b"PLNSHUF2"
 #: documents, blocks, ids, bytes an id, planes, 1 for bit planes, offset of documents, offset of index, magic
 TAIL = struct.Struct("<QQQIIIQQ8s")
 
 
 def split_planes(ids: np.ndarray, bits: bool) -> list[bytes]:
     raw = ids.view(np.uint8).reshape(len(ids), ids.itemsize)
+    columns = [np.ascontiguousarray(raw[:, k]) for k in range(ids.itemsize)]
     if not bits:
-        return [np.ascontiguousarray(raw[:, k]).tobytes() for k in range(ids.itemsize)]
-    out = []
-    for k in range(ids.itemsize):
-        column = np.ascontiguousarray(raw[:, k])
-        out += [np.packbits((column >> b) & 1).tobytes() for b in range(8)]
-    return out
+        return [c.tobytes() for c in columns]
+    return [np.packbits(c & np.uint8(1 << b)).tobytes() for c in columns for b in range(8)]
 
 
 def join_planes(planes: list[bytes], n: int, itemsize: int, bits: bool) -> np.ndarray:
@@ -51,7 +49,7 @@ def join_planes(planes: list[bytes], n: int, itemsize: int, bits: bool) -> np.nd
     return raw.reshape(-1).view(f"<u{itemsize}")
 
 
-def encode(doc_ids: list[int], lengths: list[int], ids: np.ndarray, bits: bool = True, level: int = 3) -> bytes:
+def encode(doc_ids: list[int | None], lengths: list[int], ids: np.ndarray, bits: bool = True, level: int = 3) -> bytes:
     """The bytes of a file; ``ids`` is uint16 where all fit, else uint32."""
     small = not len(ids) or int(ids.max()) < 1 << 16
     ids = np.ascontiguousarray(ids, dtype="<u2" if small else "<u4")
@@ -64,7 +62,8 @@ def encode(doc_ids: list[int], lengths: list[int], ids: np.ndarray, bits: bool =
         index.append(struct.pack(f"<QI{planes}I", at, len(block), *map(len, parts)))
         out += parts
         at += sum(map(len, parts))
-    docs = press.compress(np.asarray(doc_ids, "<i8").tobytes() + np.asarray(lengths, "<u4").tobytes())
+    known = np.array([d is not None for d in doc_ids], bool)
+    docs = press.compress(np.array([d or 0 for d in doc_ids], "<i8").tobytes() + np.asarray(lengths, "<u4").tobytes() + np.packbits(known).tobytes())
     tail = TAIL.pack(len(doc_ids), len(index), len(ids), ids.itemsize, planes, int(bits), at, at + len(docs), MAGIC)
     return b"".join([*out, docs, *index, tail])
 
@@ -78,9 +77,10 @@ class PlaneFile:
         if magic != MAGIC:
             raise ValueError("not a plane file")
         self.bits = bool(bits)
-        raw = zstandard.ZstdDecompressor().decompress(self.data[docs_at:index_at], max_output_size=12 * n_docs)
+        raw = zstandard.ZstdDecompressor().decompress(self.data[docs_at:index_at], max_output_size=12 * n_docs + (n_docs + 7) // 8)
         self.doc_ids = np.frombuffer(raw, "<i8", n_docs)
         self.lengths = np.frombuffer(raw, "<u4", n_docs, offset=8 * n_docs)
+        self.known = np.unpackbits(np.frombuffer(raw, np.uint8, offset=12 * n_docs), count=n_docs).astype(bool)
         row = struct.Struct(f"<QI{planes}I")
         self.index = [row.unpack_from(self.data, index_at + i * row.size) for i in range(n_blocks)]
 

@@ -8,7 +8,8 @@ from the manifest's counts.
 
 Defined results: null text is empty and gives the end id alone; rows that
 repeat an id are all kept, ordered by their text; a null id comes first and is
-given back as null; an empty table gives no rows.
+given back as null; very long texts are encoded whole, in memory of their size;
+other columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -30,11 +31,21 @@ from switchscan.llm.storage import materialize, new_folder
 RARE_SPACE = re.compile("[" + "".join(map(chr, (0x0B, *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, 0x180E, *range(0x2000, 0x200C), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000))) + "]")
 #: Full stop or comma beside other punctuation, with which it would be one run.
 BESIDE = re.compile(r"[^\w\s][.,]|[.,][^\w\s]|_[.,]|[.,]_")
-PLAIN_BYTES = b"abcdefghijklmnopqrstuvwxyz0123456789., \n\t\r"
-PAIRS = (b"..", b",,", b".,", b",.")
+#: Bytes of letters, digits, white space, stops and commas; of two-byte characters those that begin with C3.
+PLAIN_BYTES = b"abcdefghijklmnopqrstuvwxyz0123456789., \n\t\r\xc3" + bytes(range(0x80, 0xC0))
+#: Neighbours that might be one run of punctuation; C3 97 and C3 B7 are signs, not letters.
+PAIRS = (b"..", b",,", b".,", b",.", b"\xc3\x97", b"\xc3\xb7")
+#: Bytes that begin or are white space beyond the plain kinds, or one of the two capitals below.
+SUSPECT = bytes((0x0B, *range(0x1C, 0x20), 0xC2, 0xC4, 0xCE, 0xE1, 0xE2, 0xE3))
 FILE_IDS = 1 << 22
 KEPT = 600_000
-NULL_ID = -(1 << 63)
+#: Masks of the lowest 0 to 8 bytes.
+_LOW = np.array([(1 << 8 * n) - 1 for n in range(9)], np.uint64)
+#: Kinds of bytes: 0 white space, 1 of a word, 2 a word of its own.
+_SPACES = np.ones(256, np.uint8)
+_SPACES[[0x09, 0x0A, 0x0C, 0x0D, 0x20]] = 0
+_POINTS = _SPACES.copy()
+_POINTS[[0x2C, 0x2E]] = 2
 
 
 class WordEncoder:
@@ -42,8 +53,10 @@ class WordEncoder:
 
     Such a tokenizer never looks across white space, so a text's ids are those
     of its words in turn. Full stops and commas that stand beside no other
-    punctuation are words of their own too. At most about ``KEPT`` words are
-    remembered. Texts for which this might not hold are encoded whole.
+    punctuation are words of their own too. Words of at most 15 bytes are packed
+    into two whole numbers with their length, and looked up by them many at a
+    time. About ``KEPT`` words are remembered, and those of one call beyond
+    them. Texts for which this might not hold are encoded whole.
     """
 
     def __init__(self, path: str):
@@ -54,52 +67,179 @@ class WordEncoder:
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
         for token, i in vocabulary.items():
             self.ends[i] = token.endswith("</w>")
-        self.words: dict[str, bytes] = {}
+        self._forget()
+
+    def _forget(self) -> None:
+        self.size = 0  # words known
+        self.slots = np.full(1 << 16, -1, np.int32)
+        self.keys = np.zeros((2, 1 << 15), np.uint64)
+        self.begin = np.zeros(1 << 15, np.int64)
+        self.count = np.zeros(1 << 15, np.int64)
+        self.ids, self.used = np.zeros(1 << 17, "<u4"), 0
+        self.long: dict[bytes, int] = {}
 
     def plain(self, text: str) -> np.ndarray:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
 
-    def _learn(self, new: list[str]) -> None:
-        """Words of letters only are one run of word pieces each, the last marked as an end, and so are encoded many at a time."""
-        letters = [w for w in new if w.isalpha()]
-        self.words.update((w, self.plain(w).tobytes()) for w in new if not w.isalpha())
-        for i in range(0, len(letters), 2000):
-            part = letters[i : i + 2000]
-            ids = self.plain(" ".join(part))
-            cuts = np.flatnonzero(self.ends[ids]) + 1
-            if len(cuts) == len(part):
-                raw, at = ids.tobytes(), 0
-                for w, cut in zip(part, cuts.tolist()):
-                    self.words[w] = raw[4 * at : 4 * cut]
-                    at = cut
+    def _ids_of(self, words: list[str], letters: bool) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of the words one after the other, and how many each has; many are encoded at a time.
+
+        A word of letters only is one run of word pieces, the last marked as an
+        end. The ids of others are told apart by the place they stand for.
+        """
+        ids, counts = [], []
+        for i in range(0, len(words), 2000):
+            part = words[i : i + 2000]
+            got = self.tokenizer.encode(" ".join(part), add_special_tokens=False)
+            new = np.asarray(got.ids, "<u4")
+            if letters:
+                upto = np.flatnonzero(self.ends[new]) + 1
+                good = len(upto) == len(part)
+            else:
+                edges = np.cumsum([len(w) + 1 for w in part])
+                at = np.asarray(got.offsets, np.int64).reshape(-1, 2)
+                upto = np.searchsorted(at[:, 0], edges)
+                good = bool((np.diff(at[:, 0]) >= 0).all()) and len(new) == upto[-1]
+            if good:
+                ids.append(new)
+                counts.append(np.diff(upto, prepend=0))
             else:
-                self.words.update((w, self.plain(w).tobytes()) for w in part)
+                each = [self.plain(w) for w in part]
+                ids += each
+                counts.append(np.array([len(x) for x in each]))
+        return np.concatenate(ids), np.concatenate(counts)
+
+    def _add(self, words: list[bytes]) -> np.ndarray:
+        """Append the ids of new words; returns the words' numbers."""
+        texts = [w.decode() for w in words]
+        letters = np.array([w.isalpha() for w in texts], bool)
+        numbers = np.empty(len(words), np.int64)
+        for kind in (True, False):
+            some = np.flatnonzero(letters == kind)
+            if not len(some):
+                continue
+            ids, counts = self._ids_of([texts[k] for k in some.tolist()], kind)
+            first, self.size = self.size, self.size + len(some)
+            while self.size > len(self.count):
+                self.keys = np.concatenate((self.keys, np.zeros_like(self.keys)), axis=1)
+                self.begin, self.count = np.concatenate((self.begin, self.begin)), np.concatenate((self.count, self.count))
+            while self.used + len(ids) > len(self.ids):
+                self.ids = np.concatenate((self.ids, self.ids))
+            self.ids[self.used : self.used + len(ids)] = ids
+            self.begin[first : self.size] = self.used + np.cumsum(counts) - counts
+            self.count[first : self.size] = counts
+            self.used += len(ids)
+            numbers[some] = np.arange(first, self.size)
+        return numbers
+
+    @staticmethod
+    def _hash(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        h = (a ^ (b * np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xD6E8FEB86659FD93)
+        return (h ^ (h >> np.uint64(32))) * np.uint64(0xCA5A826395121157)
+
+    def _place(self, numbers: np.ndarray) -> None:
+        """Enter words into the slots by their keys, each in a free one at or after its own."""
+        shift, mask = 64 - (len(self.slots).bit_length() - 1), len(self.slots) - 1
+        slot = (self._hash(self.keys[0][numbers], self.keys[1][numbers]) >> np.uint64(shift)).astype(np.int64)
+        while len(numbers):
+            free = self.slots[slot] < 0
+            self.slots[slot[free]] = numbers[free]  # of several for one slot the last stays
+            left = self.slots[slot] != numbers
+            numbers, slot = numbers[left], (slot[left] + 1) & mask
+
+    def _look_up(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """Numbers of the words with these keys, -1 for unknown ones."""
+        out = np.full(len(a), -1, np.int64)
+        shift, mask = 64 - (len(self.slots).bit_length() - 1), len(self.slots) - 1
+        slot = (self._hash(a, b) >> np.uint64(shift)).astype(np.int64)
+        number = self.slots[slot].astype(np.int64)
+        same = (number >= 0) & (self.keys[0][number] == a) & (self.keys[1][number] == b)
+        out[same] = number[same]
+        open_ = np.flatnonzero(~same & (number >= 0))
+        while len(open_):
+            slot[open_] = (slot[open_] + 1) & mask
+            number = self.slots[slot[open_]].astype(np.int64)
+            same = (number >= 0) & (self.keys[0][number] == a[open_]) & (self.keys[1][number] == b[open_])
+            out[open_[same]] = number[same]
+            open_ = open_[~same & (number >= 0)]
+        return out
+
+    def _numbers(self, raw: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """Numbers of the words at ``start`` of the given sizes, learning new ones; ``raw`` has 16 bytes to spare."""
+        eight = np.ndarray((len(raw) - 8,), "<u8", raw.data, strides=(1,))
+        short = size <= 15
+        at, n = start[short], size[short].astype(np.uint64)
+        a = eight[at] & _LOW[np.minimum(n, np.uint64(8))]
+        b = (eight[at + 8] & _LOW[np.maximum(n, np.uint64(8)) - np.uint64(8)]) | (n << np.uint64(56))
+        found = self._look_up(a, b)
+        unknown = np.flatnonzero(found < 0)
+        if len(unknown):
+            order = unknown[np.lexsort((a[unknown], b[unknown]))]
+            pick = order[np.append(True, (np.diff(a[order]) != 0) | (np.diff(b[order]) != 0))]
+            numbers = self._add([raw[i : i + k].tobytes() for i, k in zip(at[pick].tolist(), n[pick].tolist())])
+            self.keys[0][numbers], self.keys[1][numbers] = a[pick], b[pick]
+            if 2 * self.size > len(self.slots):
+                self.slots = np.full(1 << (2 * self.size).bit_length(), -1, np.int32)
+                numbers = np.flatnonzero(self.keys[1][: self.size])  # long words have no key
+            self._place(numbers)
+            found[unknown] = self._look_up(a[unknown], b[unknown])
+        out = np.empty(len(start), np.int64)
+        out[short] = found
+        rest = np.flatnonzero(~short)
+        words = [raw[i : i + k].tobytes() for i, k in zip(start[rest].tolist(), size[rest].tolist())]
+        new = sorted(set(words).difference(self.long))
+        if new:
+            self.long.update(zip(new, self._add(new).tolist()))
+        out[rest] = [self.long[w] for w in words]
+        return out
 
     @staticmethod
-    def _split(text: str | None) -> list[str] | None:
-        """Words, or None if the text is to be encoded whole."""
-        if not text:
-            return []
-        if RARE_SPACE.search(text) or "Σ" in text or "İ" in text:
+    def _kind(text: str) -> tuple[bytes, bool] | None:
+        """Lower-cased bytes, and whether stops and commas are words of their own; None if the text is to be encoded whole."""
+        raw = text.encode()
+        if len(raw.translate(None, SUSPECT)) < len(raw) and (RARE_SPACE.search(text) or "Σ" in text or "İ" in text):
             return None
         low = text.lower()
-        raw = low.encode(errors="replace")
-        if (raw.translate(None, PLAIN_BYTES) or any(p in raw for p in PAIRS)) and BESIDE.search(low):
-            return low.split()
-        return low.replace(".", " . ").replace(",", " , ").split()
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        """Little-endian uint32 ids of each text."""
-        split = [self._split(t) for t in texts]
-        new: set[str] = set()
-        for s in split:
-            if s:
-                new.update(s)
-        if len(self.words) > KEPT:
-            self.words.clear()
-        self._learn(sorted(new.difference(self.words)))
-        find = self.words.__getitem__
-        return [self.plain(t).tobytes() if s is None else b"".join(map(find, s)) for t, s in zip(texts, split)]
+        raw = low.encode()
+        odd = raw.translate(None, PLAIN_BYTES) or any(p in raw for p in PAIRS)
+        return raw, not (odd and BESIDE.search(low))
+
+    def _many(self, texts: list[bytes], points: bool) -> list[np.ndarray]:
+        raw = np.frombuffer(b"\n".join([*texts, bytes(16)]), np.uint8)
+        kind = (_POINTS if points else _SPACES)[raw]
+        kind[-17:] = 0
+        word = np.zeros(len(raw) + 2, bool)
+        np.equal(kind, 1, out=word[1:-1])
+        alone = kind == 2
+        start = np.flatnonzero(alone | (word[1:-1] & ~word[:-2]))
+        last = np.flatnonzero(alone | (word[1:-1] & ~word[2:]))
+        number = self._numbers(raw, start, last - start + 1)
+        counts = self.count[number]
+        stop = np.cumsum(counts)
+        total = int(stop[-1]) if len(stop) else 0
+        ids = self.ids[np.repeat(self.begin[number] - stop + counts, counts) + np.arange(total)]
+        ends = np.cumsum([len(t) + 1 for t in texts])
+        upto = np.concatenate(([0], stop))[np.searchsorted(start, ends[:-1])]
+        return np.split(ids, upto)
+
+    def encode(self, texts: list[str | None]) -> list[np.ndarray]:
+        """The ids of each text."""
+        if self.size > KEPT:
+            self._forget()
+        out: list[np.ndarray] = [np.zeros(0, "<u4")] * len(texts)
+        groups: dict[bool, list[tuple[int, bytes]]] = {True: [], False: []}
+        for k, text in enumerate(texts):
+            if text:
+                kind = self._kind(text)
+                if kind is None:
+                    out[k] = self.plain(text)
+                else:
+                    groups[kind[1]].append((k, kind[0]))
+        for points, members in groups.items():
+            if members:
+                for (k, _), ids in zip(members, self._many([raw for _, raw in members], points)):
+                    out[k] = ids
+        return out
 
 
 _ENCODERS: dict[str, WordEncoder] = {}
@@ -119,13 +259,13 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, folder: str, *, id_col: s
         import uuid
 
         encoder, own, seq = _encoder(tokenizer_path), uuid.uuid4().hex, 0
-        end = np.asarray([end_id], "<u4").tobytes()
+        end = np.asarray([end_id], "<u4")
         doc_ids, lengths, parts, total = [], [], [], 0
 
         def flush() -> pa.RecordBatch:
             nonlocal doc_ids, lengths, parts, total, seq
             url = f"{folder}/{own}-{seq:05d}.planes"
-            planefile.put(url, planefile.encode(doc_ids, lengths, np.frombuffer(b"".join(parts), "<u4"), bits))
+            planefile.put(url, planefile.encode(doc_ids, lengths, np.concatenate(parts), bits))
             row = pa.RecordBatch.from_pydict({"path": [url], "task": pa.array([task], pa.int32()), "seq": pa.array([seq], pa.int32()), "n_docs": pa.array([len(doc_ids)], pa.int64()), "n_ids": pa.array([total], pa.int64())})
             doc_ids, lengths, parts, total, seq = [], [], [], 0, seq + 1
             return row
@@ -137,8 +277,8 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, folder: str, *, id_col: s
             for i in range(0, batch.num_rows, 256):
                 piece = batch.slice(i, 256)
                 for doc, ids in zip(piece.column(0).to_pylist(), encoder.encode(piece.column(1).to_pylist())):
-                    doc_ids.append(NULL_ID if doc is None else doc)
-                    lengths.append(len(ids) // 4 + 1)
+                    doc_ids.append(doc)
+                    lengths.append(len(ids) + 1)
                     parts += [ids, end]
                     total += lengths[-1]
                     if total >= FILE_IDS:
@@ -174,7 +314,7 @@ def read_tokens(manifest: DataFrame) -> DataFrame:
                             block += 1
                         have = np.concatenate(new)
                     crc[k] = zlib.crc32(have[a - at : b - at])
-                ids = pa.array(f.doc_ids, mask=f.doc_ids == NULL_ID)
+                ids = pa.array(f.doc_ids, mask=~f.known)
                 yield pa.RecordBatch.from_pydict({"doc_id": ids, "start": begin + first, "n_tokens": f.lengths.astype(np.int64), "ids_crc32": crc})
 
     spark = manifest.sparkSession

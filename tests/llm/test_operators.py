@@ -134,8 +134,28 @@ def test_plane_files(bits, n, top):
     from switchscan.llm import planefile
 
     ids = np.random.default_rng(n).integers(0, top, n, dtype=np.uint32)
-    f = planefile.PlaneFile(planefile.encode([3, -4], [n, 0], ids, bits))
-    assert f.ids(0, n).tolist() == ids.tolist() and f.doc_ids.tolist() == [3, -4] and f.ids(n // 3, n // 2).tolist() == ids[n // 3 : n // 2].tolist()
+    f = planefile.PlaneFile(planefile.encode([3, -4, None], [n, 0, 0], ids, bits))
+    assert f.ids(0, n).tolist() == ids.tolist() and f.doc_ids[f.known].tolist() == [3, -4] and f.known.tolist() == [True, True, False]
+    assert f.ids(n // 3, n // 2).tolist() == ids[n // 3 : n // 2].tolist()
+
+
+def test_word_encoder_forgets_and_learns_again(monkeypatch):
+    """Words of all lengths and kinds, also when the memory is dropped between calls."""
+    monkeypatch.setattr(tokens, "KEPT", 50)
+    encoder = tokens.WordEncoder(_tokenizer_assets.path("word_bpe_49k.json"))
+    rng = np.random.default_rng(6)
+    letters = list("abcdeé日ß$#'1!.,x×÷̂\x00\x7f") + [" "] * 6
+    texts = ["".join(rng.choice(letters, int(rng.integers(0, 400)))) for _ in range(300)] + ["a" * n for n in range(1, 40)] + ["é" * n + "." for n in range(1, 20)] + [None, "", " ", "."]
+    for i in range(0, len(texts), 60):
+        part = texts[i : i + 60]
+        assert [x.tolist() for x in encoder.encode(part)] == [encoder.plain(t or "").tolist() for t in part]
+
+
+def test_token_files_keep_null_and_extreme_ids(spark):
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    rows = [(None, "one two"), (-(1 << 63), "three"), ((1 << 60) + 1, None), (5, "four"), (5, "four"), (None, "")]
+    got = sorted(map(tuple, tokens.tokenize_corpus(spark.createDataFrame(rows, "doc_id long, text string"), path).collect()), key=lambda r: r[1])
+    assert [r[0] for r in got] == [None, None, -(1 << 63), 5, 5, (1 << 60) + 1] and [r[2] for r in got][0] == 1
 
 
 def doc_words(t):
