@@ -5,23 +5,34 @@ tenth of the longer line. If a line is cut into EDITS + 1 segments, EDITS edits
 leave one untouched: each line indexes its segments by (length, place), and
 looks up the substrings of its own that could be a segment of a line at most
 EDITS shorter, within the few shifts that edits left and right of the segment
-allow. Lines that meet are verified by the banded edit distance.
+allow.
+
+A segment that more than ``FEW`` lines have says little. Their lines are cut
+again, into more segments (``FINER``) of which EDITS edits spoil at most EDITS:
+what is left of a line without some EDITS of them is a key, so lines that meet
+now agree in all but a sixth, or a twelfth, of their length. A linked pair
+shares a key in each round, and so meets where one of its keys is rare enough.
+
+Lines that meet are verified by a banded bit-parallel edit distance: a column of
+the band is 2 * EDITS + 1 bits, taken on by a few whole-number operations.
 
 Equal lines are one line with a count before anything is joined. A line of a
 document goes if an equal line stands earlier (in a document with a lower id, or
 above it in the same), or if its text is linked with a text first seen earlier
 (in the same document, with one that sorts first).
 
-Only DataFrame functions are used; the distance is Spark's own ``levenshtein``
-with a threshold, a band of 2 * EDITS + 1 cells a row.
+Only DataFrame functions are used.
 
 Defined results: null and empty text have no lines; blank lines are kept and
 never counted; rows that repeat an id each keep their first copy of a line; a
-null id comes after all others; an empty table gives no rows.
+null id comes after all others; lines of any length are compared whole; other
+columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -29,9 +40,12 @@ from pyspark.sql import Window as W
 from switchscan.llm.storage import materialize
 
 EDITS = 2
-BROADCAST_ROWS = 1_000_000
-#: Segments of more lines than this are met in blocks of about BLOCK lines.
+#: Segments of a line in the rounds after the first.
+FINER = (6, 12)
+#: Keys of more lines than FEW go to the next round; after the last they are met in blocks of about BLOCK lines.
 FEW, BLOCK = 16, 64
+#: Lines that are more than one in so many of all have their decisions broadcast: at most so many rows.
+COMMON = 100_000
 
 
 def _lines(text: Column) -> Column:
@@ -54,8 +68,10 @@ def _segment(length: Column, i: int, parts: int) -> tuple[Column, Column]:
     return i * short + late, short + F.when(spare >= parts - i, 1).otherwise(0)
 
 
-def _key(length: Column, i: int, part: Column) -> Column:
-    return F.xxhash64(length, F.lit(i), part)
+def _piece(line: Column, n: Column, start: Column, size: Column) -> Column:
+    """Bytes of the characters from ``start``; without walking the line where all its characters are single bytes."""
+    plain = F.octet_length(line) == n
+    return F.when(plain, F.substring(line.cast("binary"), start + 1, size)).otherwise(F.substring(line, start + 1, size).cast("binary"))
 
 
 def index_keys(line: Column, n: Column, edits: int) -> Column:
@@ -63,12 +79,12 @@ def index_keys(line: Column, n: Column, edits: int) -> Column:
     out = []
     for i in range(parts):
         start, size = _segment(n, i, parts)
-        out.append(_key(n, i, F.substring(line, start + 1, size)))
+        out.append(F.xxhash64(n, F.lit(i), _piece(line, n, start, size)))
     return F.array(*out)
 
 
 def probe_keys(line: Column, n: Column, edits: int) -> Column:
-    """Keys of all substrings that a segment of a line 0 to ``edits`` characters shorter can equal.
+    """Keys of all substrings that a segment of a line 0 to ``edits`` characters shorter can equal; null for those outside the line.
 
     With segment i untouched, at most i edits of those before it, and at most
     ``edits - i`` after it, can be needed if an earlier or later segment is not
@@ -83,94 +99,220 @@ def probe_keys(line: Column, n: Column, edits: int) -> Column:
             for shift in range(low, high + 1):
                 at = start + shift
                 fits = (at >= 0) & (at + size <= n) & (length > edits)
-                out.append(F.when(fits, _key(length, i, F.substring(line, at + 1, size))))
-    return F.array_compact(F.array_distinct(F.array(*out)))
+                out.append(F.when(fits, F.xxhash64(length, F.lit(i), _piece(line, n, at, size))))
+    return F.array(*out)
+
+
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of a value that is worked out once."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def _rest_key(line: Column, n: Column, parts: int, spec: Column) -> Column:
+    """What a line has in the place of another's characters outside segments p and q, the other being ``less`` shorter.
+
+    The characters between the two stand ``shift`` further right, those after q
+    ``less`` further right. Null where they reach out of the line.
+    """
+    length = n - spec["less"]
+    short, spare = F.floor(length / parts).cast("int"), length % parts
+    begin = lambda i: i * short + F.greatest(spare - (parts - i), F.lit(0))
+    at = F.struct(begin(spec["p"]).alias("p0"), begin(spec["p"] + 1).alias("p1"), begin(spec["q"]).alias("q0"), begin(spec["q"] + 1).alias("q1"))
+
+    def key(x: Column) -> Column:
+        middle, shift = x["q0"] - x["p1"], spec["shift"]
+        fits = (x["p1"] + shift >= 0) & (x["q0"] + shift <= n)
+        pieces = [_piece(line, n, F.lit(0), x["p0"]), _piece(line, n, x["p1"] + shift, middle), _piece(line, n, x["q1"] + spec["less"], length - x["q1"])]
+        return F.when(fits, F.xxhash64(length, F.lit(parts), spec["p"], spec["q"], *pieces))
+
+    return _let(at, key)
+
+
+def _specs(rows: list[tuple[int, int, int, int]]) -> Column:
+    names = ("p", "q", "shift", "less")
+    return F.array(*[F.struct(*[F.lit(v).alias(k) for k, v in zip(names, row)]) for row in rows])
 
 
-def _loser(a: Column, b: Column, edits: int) -> tuple[Column, Column]:
-    """Whether lines ``a`` and ``b`` (structs) are linked, and the hashes of the one that goes."""
+def finer_index_keys(line: Column, n: Column, parts: int) -> Column:
+    return F.transform(_specs([(p, q, 0, 0) for p in range(parts) for q in range(p + 1, parts)]), lambda s: _rest_key(line, n, parts, s))
+
+
+def finer_probe_keys(line: Column, n: Column, parts: int, edits: int) -> Column:
+    """For two spoilt segments; the edits move what follows the first by ``shift`` and what follows both by ``less``."""
+    moves = [(shift, less) for less in range(edits + 1) for shift in range(-edits, edits + 1) if abs(shift) + abs(less - shift) <= edits]
+    return F.transform(_specs([(p, q, *m) for p in range(parts) for q in range(p + 1, parts) for m in moves]), lambda s: _rest_key(line, n, parts, s))
+
+
+def distance(a: Column, b: Column, edits: int) -> Column:
+    """Edit distance of two lines (structs of line, n, codes), exact up to ``edits``; ``a`` is not longer, by ``edits`` at most.
+
+    What the lines begin and end with alike is left out first, in halving steps.
+    The rest is taken column by column: bit t of a column stands for the line
+    ``t - edits`` off the diagonal. ``up`` and ``down`` are the places at which
+    the distance rises or falls by one from the bit before. While the band's
+    last line lies within ``a``, the distance is followed along it, and then
+    along the last character of ``a``.
+    """
+    width = 2 * edits + 1
+    full, least = (1 << width) - 1, 2 * edits
+    sizes = F.array(*[F.lit(1 << k) for k in range(1, 6)])
+
+    def front(p: Column, d: Column) -> Column:
+        size = F.floor(a["n"] / d).cast("int")
+        same = (p + size <= a["n"] - least) & (F.substring(a["line"], p + 1, size) == F.substring(b["line"], p + 1, size))
+        return p + F.when(same, size).otherwise(0)
+
+    def both(p: Column) -> Column:
+        def back(s: Column, d: Column) -> Column:
+            size = F.floor(a["n"] / d).cast("int")
+            of = lambda x: F.substring(x["line"], x["n"] - s - size + 1, size)
+            return s + F.when((p + s + size <= a["n"] - least) & (of(a) == of(b)), size).otherwise(0)
+
+        return F.struct(p.alias("p"), F.aggregate(sizes, F.lit(0), back).alias("s"))
+
+    def cut(t: Column) -> Column:
+        pad = lambda k: F.array(*[F.lit(-1)] * k)
+        size = lambda x: x["n"] - t["p"] - t["s"]
+        return F.struct(
+            F.concat(pad(edits), F.slice(a["codes"], t["p"] + 1, size(a)), pad(2 * edits)).alias("a"), F.slice(b["codes"], t["p"] + 1, size(b)).alias("b"), size(a).alias("m"), size(b).alias("n")
+        )
+
+    def columns(x: Column) -> Column:
+        def alike(i: Column) -> Column:
+            out = F.lit(0)
+            for t in range(width):
+                out = out.bitwiseOR(F.when(F.get(x["a"], i + t) == F.get(x["b"], i), 1 << t).otherwise(0))
+            return F.struct(i.alias("i"), out.alias("eq"))
+
+        def step(now: Column, column: Column) -> Column:
+            up, down, eq = now["up"], now["down"], column["eq"]
+            along = (eq.bitwiseAND(up) + up).bitwiseXOR(up).bitwiseOR(eq).bitwiseOR(down).bitwiseAND(full)
+
+            def onward(z: Column) -> Column:
+                right = F.bitwise_not(z.bitwiseOR(up)).bitwiseOR(down).bitwiseAND(full)
+                left, moved = z.bitwiseAND(up), F.shiftright(z, 1)
+                last = x["m"] - edits - column["i"] + width - 2  # the bit of the last character
+                bit = lambda v: F.when(v.bitwiseAND(F.when(last >= 0, F.pow(F.lit(2), last).cast("int")).otherwise(0)) != 0, 1).otherwise(0)
+                more = F.when(column["i"] < x["m"] - edits, F.when(z < 1 << (width - 1), 1).otherwise(0)).otherwise(bit(right) - bit(left))
+                return F.struct(
+                    F.bitwise_not(moved.bitwiseOR(right)).bitwiseOR(left).bitwiseAND(full).alias("up"), moved.bitwiseAND(right).alias("down"), (now["dist"] + more).alias("dist")
+                )
+
+            return _let(along, onward)
+
+        start = F.struct(F.lit(full - (1 << edits) + 1).alias("up"), F.lit(0).alias("down"), F.lit(edits).alias("dist"))
+        return F.aggregate(F.transform(F.sequence(F.lit(0), x["n"] - 1), alike), start, step, lambda z: z["dist"])
+
+    return _let(_let(_let(F.aggregate(sizes, F.lit(0), front), both), cut), columns)
+
+
+def linked(a: Column, b: Column, edits: int) -> Column:
+    """Whether two lines (structs) are linked."""
     allowed = F.least(F.lit(edits), F.floor(F.greatest(a["n"], b["n"]) / 10).cast("int"))
-    distance = F.levenshtein(a["line"], b["line"], edits)
-    rank = lambda x: F.struct(x["first_doc"].isNull(), x["first_doc"], x["line"])
-    goes = F.when(rank(a) > rank(b), F.struct(a["h1"].alias("h1"), a["h2"].alias("h2"))).otherwise(F.struct(b["h1"].alias("h1"), b["h2"].alias("h2")))
-    return (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= edits) & (distance >= 0) & (distance <= allowed), goes
+    apart = F.when(a["n"] <= b["n"], distance(a, b, edits)).otherwise(distance(b, a, edits))
+    return (a["id"] != b["id"]) & (allowed > 0) & (F.abs(a["n"] - b["n"]) <= allowed) & (apart <= allowed)
 
 
-def _small(df: DataFrame) -> DataFrame:
-    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+def _rank(x: Column) -> Column:
+    return F.struct(x["first_doc"].isNull(), x["first_doc"], x["line"])
+
+
+def _meet(index: DataFrame, probe: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(a, b) of the lines that meet at a key of at most ``FEW`` lines, and the other keys (key, size)."""
+    heavy = materialize(index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW), "line-heavy")
+    light = index.join(heavy, "key", "left_anti")
+    return light.hint("shuffle_hash").join(probe, "key").where("a <> b").select("a", "b"), heavy
 
 
 def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
-    """(h1, h2) of the distinct ``lines`` (id, line, n, first_doc, h1, h2) that go for a linked one.
+    """(id) of the distinct ``lines`` (id, line, n, first_doc) that go for a linked one.
 
-    A segment of at most ``FEW`` lines meets its probes line by line. One of more
-    is cut by hash into blocks of about ``BLOCK`` lines; probes meet the blocks, and
-    a block takes its probes in blocks too, so a frequent segment makes rows for
-    blocks, not for pairs. All pairs of two such blocks are verified inside one
-    row, and only the lines that go come out.
+    A key of at most ``FEW`` lines meets its probes line by line. Lines of other
+    keys go to the next round, of finer keys. A key that is still frequent after
+    the last round (its lines agree in all but two twelfths) is cut by hash into
+    blocks of about ``BLOCK`` lines, which meet blocks of its probes; a line of
+    a block is compared until one earlier is linked with it.
     """
     # an edit needs a longer line of 10, which can meet one of 9; shorter lines are never linked
-    long_enough = lines.where(F.col("n") >= 9)
-    index = long_enough.select(F.explode(index_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("a"))
-    probe = long_enough.select(F.explode(probe_keys(F.col("line"), F.col("n"), edits)).alias("key"), F.col("id").alias("b"))
-    sizes = index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW)
-    heavy = materialize(sizes.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("cuts")), "line-heavy")
-    heavy = _small(heavy)
-    block = lambda cut: -1 - F.shiftrightunsigned(F.xxhash64("key", cut), 1)  # noqa: E731  below 0, so no line's id
-    members = materialize(index.join(heavy, "key").select(block(F.pmod(F.xxhash64("a"), F.col("cuts")).cast("int")).alias("block"), F.col("a").alias("id")), "line-blocks")
-    blocks = heavy.select("key", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut")).select("key", block(F.col("cut")).alias("a"))
-    light = index.join(heavy, "key", "left_anti")
-    pairs = materialize(light.unionByName(blocks).join(probe, "key").where("a <> b").select("a", "b").distinct(), "line-pairs")
-
-    needed = pairs.where("a >= 0").select(F.col("a").alias("id")).union(pairs.select("b")).union(members.select("id")).distinct()
-    needed = F.broadcast(needed) if pairs.count() + members.count() <= BROADCAST_ROWS else needed
-    row = F.struct("id", "line", "n", "first_doc", "h1", "h2")
-    texts = materialize(lines.join(needed, "id", "left_semi").select("id", row.alias("row")), "line-texts")
-    left = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a"))
-    right = texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
-
-    linked, goes = _loser(F.col("row_a"), F.col("row_b"), edits)
-    single = pairs.where("a >= 0").join(left, "a").join(right, "b").where(linked).select(goes.alias("goes"))
-
-    stored = members.join(texts, "id").groupBy("block").agg(F.collect_list("row").alias("stored"))
-    probing = pairs.where("a < 0").select(F.col("a").alias("block"), "b")
-    cuts = probing.groupBy("block").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("cuts"))
-    dealt = probing.join(cuts, "block").withColumn("cut", F.pmod(F.xxhash64("b"), F.col("cuts"))).join(right, "b")
-    probes = dealt.groupBy("block", "cut").agg(F.collect_list("row_b").alias("probing"))
-    met = F.transform("probing", lambda b: F.transform(F.filter("stored", lambda a: _loser(a, b, edits)[0]), lambda a: _loser(a, b, edits)[1]))
+    live = lines.where(F.col("n") >= 9).select("id", "line", "n")
+    met = []
+    for parts in (edits + 1, *FINER):
+        line, n = F.col("line"), F.col("n")
+        first = parts == edits + 1
+        keys = index_keys(line, n, edits) if first else finer_index_keys(line, n, parts)
+        probes = probe_keys(line, n, edits) if first else finer_probe_keys(line, n, parts, edits)
+        index = live.select(F.explode(keys).alias("key"), F.col("id").alias("a"))
+        probe = live.select(F.explode(probes).alias("key"), F.col("id").alias("b")).where("key is not null")
+        pairs, heavy = _meet(index, probe)
+        met.append(materialize(pairs, "line-pairs"))
+        if heavy.isEmpty():
+            break
+        if parts != FINER[-1]:
+            some = index.join(heavy, "key", "left_semi").select(F.col("a").alias("id")).union(probe.join(heavy, "key", "left_semi").select("b")).distinct()
+            live = materialize(live.join(some, "id", "left_semi"), "line-live")
+    pairs = met[0]
+    for more in met[1:]:
+        pairs = pairs.unionByName(more)
+    pairs = materialize(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "line-pairs")
+
+    codes = F.transform(F.split("line", ""), lambda c: F.ascii(c)).alias("codes")
+    row = F.struct("id", "line", "n", "first_doc", codes).alias("row")
+    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    texts = materialize(lines.join(needed, "id", "left_semi").select("id", row), "line-texts")
+    left, right = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a")), texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
+    a, b = F.col("row_a"), F.col("row_b")
+    compared = pairs.join(left, "a").join(right, "b").where(linked(a, b, edits))
+    gone = compared.select(F.when(_rank(a) > _rank(b), F.col("a")).otherwise(F.col("b")).alias("id"))
+    if not heavy.isEmpty():
+        gone = gone.unionByName(_losing_in_blocks(index, probe, heavy, lines, edits, row))
+    return gone.distinct()
+
+
+def _losing_in_blocks(index: DataFrame, probe: DataFrame, heavy: DataFrame, lines: DataFrame, edits: int, row: Column) -> DataFrame:
+    """(id) of the lines that go for one they share a ``heavy`` key with."""
+    cuts = heavy.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("cuts"))
+    cut = F.pmod(F.xxhash64("id"), F.col("cuts")).cast("int")
+    members = materialize(index.withColumnRenamed("a", "id").join(cuts, "key").select("key", cut.alias("cut"), "id"), "line-members")
+    probing = probe.withColumnRenamed("b", "id").join(cuts, "key").select("key", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), "id").distinct()
+    numbers = probing.groupBy("key", "cut").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("cuts"))
+    probing = materialize(probing.join(numbers, ["key", "cut"]).select("key", "cut", F.pmod(F.xxhash64("id"), F.col("cuts")).cast("int").alias("part"), "id"), "line-probes")
+    needed = members.select("id").union(probing.select("id")).distinct()
+    texts = materialize(lines.join(needed, "id", "left_semi").select("id", row), "line-block-texts")
+    stored = members.join(texts, "id").groupBy("key", "cut").agg(F.collect_list("row").alias("stored"))
+    probes = probing.join(texts, "id").groupBy("key", "cut", "part").agg(F.collect_list("row").alias("probing"))
     parts = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    gathered = probes.join(stored, "block").repartition(parts, "block", "cut")
-    many = gathered.select(F.explode(F.array_distinct(F.flatten(met))).alias("goes"))
-    return single.unionByName(many).select("goes.h1", "goes.h2").distinct()
+    gathered = probes.join(stored, ["key", "cut"]).repartition(parts, "key", "cut", "part")
+    behind = lambda x, y: (_rank(x) > _rank(y)) & linked(x, y, edits)
+    late = lambda some, others: F.transform(F.filter(some, lambda x: F.exists(others, lambda y: behind(x, y))), lambda x: x["id"])
+    return gathered.select(F.explode(F.array_distinct(F.concat(late("probing", "stored"), late("stored", "probing")))).alias("id"))
 
 
 def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", edits: int = EDITS) -> DataFrame:
     """One row a document: doc_id, n_lines, n_equal, n_near, dropped (0-based numbers of the lines that go, comma-joined)."""
     read = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), _lines(F.col(text_col)).alias("lines"))
-    hashed = F.transform(
-        "lines",
-        lambda x, i: F.struct(i.alias("pos"), F.when(~_blank(x), F.xxhash64(x)).alias("h1"), F.when(~_blank(x), F.xxhash64(F.lit(7), x)).alias("h2")),
-    )
-    own = F.array(F.struct(F.lit(-1).alias("pos"), F.lit(None).cast("long").alias("h1"), F.lit(None).cast("long").alias("h2")))
-    some = F.filter(hashed, lambda x: x["h1"].isNotNull())
-    rows = materialize(read.select("rid", "doc_id", F.inline(F.concat(own, some))), "line-rows")
-
+    read = read.select("rid", "doc_id", F.posexplode("lines").alias("pos", "line"))
+    # a document's first line stands for it even if blank
+    read = read.withColumn("filled", ~_blank(F.col("line"))).where("filled or pos = 0")
     h1, h2 = _hashes(F.col("line"))
+    rows = materialize(read.select("rid", "doc_id", "pos", F.when(F.col("filled"), h1).alias("h1"), F.when(F.col("filled"), h2).alias("h2")), "line-rows")
+
     each = docs.select(F.col(id_col).alias("doc_id"), F.explode(_lines(F.col(text_col))).alias("line")).where(~_blank(F.col("line")))
     distinct = each.groupBy("line").agg(F.min("doc_id").alias("first_doc"), F.count("*").alias("times"))
     lines = materialize(distinct.select(F.monotonically_increasing_id().alias("id"), "line", "first_doc", "times", F.char_length("line").alias("n"), h1.alias("h1"), h2.alias("h2")), "lines")
-    near = losing_lines(lines, edits)
-    decisions = lines.select("h1", "h2", "first_doc", "times").join(near.withColumn("near", F.lit(True)), ["h1", "h2"], "left").where("times > 1 or near")
-    decisions = materialize(decisions.select("h1", "h2", "first_doc", F.coalesce("near", F.lit(False)).alias("near")), "line-decisions")
-    decisions = F.broadcast(decisions) if decisions.count() <= BROADCAST_ROWS else decisions
+    near = materialize(losing_lines(lines, edits), "line-gone").withColumn("near", F.lit(True))
+    decisions = lines.select("id", "h1", "h2", "first_doc", "times").join(near, "id", "left").where("times > 1 or near")
+    decisions = materialize(decisions.select("h1", "h2", "first_doc", "times", F.coalesce("near", F.lit(False)).alias("near")), "line-decisions")
+    total = lines.agg(F.sum("times")).first()[0] or 0
+    common = F.broadcast(decisions.where(F.col("times") > total / COMMON))
+    said = rows.where("h1 is not null")
+    met = said.join(common, ["h1", "h2"]).unionByName(said.join(common.select("h1", "h2"), ["h1", "h2"], "left_anti").join(decisions.where(F.col("times") <= total / COMMON), ["h1", "h2"]))
 
-    met = rows.where("pos >= 0").join(decisions, ["h1", "h2"])
     above = F.row_number().over(W.partitionBy("rid", "h1", "h2").orderBy("pos"))
     met = met.withColumn("equal", (above > 1) | ~F.col("doc_id").eqNullSafe(F.col("first_doc"))).where(F.col("equal") | F.col("near"))
     dropped = met.groupBy("rid").agg(
         F.count_if("equal").alias("n_equal"), F.count_if(~F.col("equal")).alias("n_near"), F.sort_array(F.collect_list("pos")).alias("gone")
     )
-    counted = rows.groupBy("rid", "doc_id").agg(F.count_if(F.col("pos") >= 0).alias("n_lines"))
+    counted = rows.groupBy("rid", "doc_id").agg(F.count("h1").alias("n_lines"))
     out = counted.join(dropped, "rid", "left")
     zero = F.lit(0).cast("long")
     return out.select("doc_id", "n_lines", F.coalesce("n_equal", zero).alias("n_equal"), F.coalesce("n_near", zero).alias("n_near"), F.coalesce(F.array_join("gone", ","), F.lit("")).alias("dropped"))

@@ -9,6 +9,8 @@ import pytest
 
 _tokenizer_assets = pytest.importorskip("switchscan._tokenizer_assets")
 
+from pyspark.sql import functions as F  # noqa: E402
+
 from switchscan.llm import decontaminate, embeddings, jaccard, language, lines, mixing, pii, quality, sharding, tokens  # noqa: E402
 from switchscan.llm.components import components  # noqa: E402
 
@@ -295,9 +297,29 @@ def edit(a, b):
     return row[-1]
 
 
+def test_bit_parallel_distance(spark):
+    """Exact up to the bound, above it beyond; one line is at most two characters longer."""
+    rng = np.random.default_rng(3)
+    pairs = []
+    for _ in range(400):
+        a = list(rng.choice(list("abé😀"[: int(rng.integers(2, 5))]), int(rng.integers(9, 90))))
+        b = list(a)
+        for _ in range(int(rng.integers(0, 5))):
+            p, kind = int(rng.integers(len(b))), int(rng.integers(3))
+            b[p : p + (kind != 0)] = ["x"] if kind < 2 else []
+        a, b = sorted(("".join(a), "".join(b)), key=len)
+        if len(b) - len(a) <= 2 and len(a) >= 7:
+            pairs.append((a, b))
+    struct = lambda c: F.struct(F.col(c).alias("line"), F.char_length(c).alias("n"), F.transform(F.split(c, ""), lambda x: F.ascii(x)).alias("codes"))
+    df = spark.createDataFrame(pairs, "a string, b string").select("a", "b", struct("a").alias("x"), struct("b").alias("y"))
+    got = df.select("a", "b", lines.distance(F.col("x"), F.col("y"), 2).alias("d")).collect()
+    assert {edit(r.a, r.b) for r in got} >= {0, 1, 2, 3, 4}
+    assert all(r.d == edit(r.a, r.b) if edit(r.a, r.b) <= 2 else r.d > 2 for r in got)
+
+
 @pytest.mark.parametrize("few, block", [(16, 64), (2, 3), (0, 1)])
 def test_lines(spark, empty, few, block, monkeypatch):
-    """Also with most segments met in blocks."""
+    """Also with most segments met in later rounds, and in blocks."""
     monkeypatch.setattr(lines, "FEW", few)
     monkeypatch.setattr(lines, "BLOCK", block)
     rng = np.random.default_rng(8)
@@ -319,7 +341,7 @@ def test_lines(spark, empty, few, block, monkeypatch):
         for line in (t or "").split("\n"):
             if line.strip(" \t\r"):
                 first.setdefault(line, d)
-    gone = {a for a in first for b in first if a != b and min(len(a), len(b)) >= 10 and abs(len(a) - len(b)) <= 2 and (first[a], a) > (first[b], b) and edit(a, b) <= min(2, max(len(a), len(b)) // 10)}
+    gone = {a for a in first for b in first if a != b and abs(len(a) - len(b)) <= 2 and (first[a], a) > (first[b], b) and edit(a, b) <= min(2, max(len(a), len(b)) // 10)}
     for d, t in rows:
         seen, out = set(), []
         for p, line in enumerate((t or "").split("\n")):
