@@ -7,10 +7,13 @@ break ties. Features are hashed letter n-grams of the whole text, in square-root
 scale and unit length, so the length of a text does not matter.
 
 Models are fitted on at most ``TRAIN_ROWS`` rows a language (a documented
-bound); every text is classified. Defined results: null text and text without a
-letter are ``und`` with score 0; with no labelled rows all texts are ``und``;
-with one language every text is of that language; a null id is in the learning
-folds but gets its result like any other row; empty tables give no rows.
+bound); every text is classified whole, however long. Defined results: null text
+and text without a letter are ``und`` with score 0; with no labelled rows all
+texts are ``und``; with one language every text is of that language; a null id
+is in the learning folds but gets its result like any other row, and ids keep
+all their bits; equal texts get equal results, and are learned from once;
+languages of equal votes are told apart by their summed margins, then by name;
+other columns are ignored; empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -19,9 +22,10 @@ from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from switchscan.llm.linear import bounded_sample, fit_sigmoid, fit_svm, fold, squash
 
@@ -122,42 +126,46 @@ class LanguageModel:
 
 
 def train(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", held_out: int | None = 1) -> LanguageModel | None:
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where("lang is not null and text is not null")
+    """Learned from at most ``TRAIN_ROWS`` different texts a language: no more reach the driver, and repeated rows count once."""
+    rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).rlike("\\p{L}"))
     if held_out is not None:
-        rows = rows.where(fold(F.col("doc_id")) != held_out)
+        rows = rows.where(fold(F.col(id_col)) != held_out)
 
-    def features(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            f = f[[has_letter(t) for t in f.text]]
-            yield pd.DataFrame({"lang": f.lang, "x": [profile(t).astype(np.float16).tobytes() for t in f.text]})
+    def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            known = [(lang, profile(t).astype(np.float16).tobytes()) for lang, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()) if has_letter(t)]
+            yield pa.RecordBatch.from_pydict({"lang": pa.array([k[0] for k in known], pa.string()), "x": pa.array([k[1] for k in known], pa.binary())})
 
-    chosen = bounded_sample(rows.select("doc_id", "lang"), "lang", "doc_id", TRAIN_ROWS).select("doc_id", F.col("lang").alias("_lang"))
-    got = rows.join(F.broadcast(chosen), (rows.doc_id == chosen.doc_id) & (rows.lang == chosen._lang), "left_semi").mapInPandas(features, "lang string, x binary").collect()
+    rows = rows.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).alias("text"))
+    got = bounded_sample(rows, "lang", "text", TRAIN_ROWS).select("lang", "text").mapInArrow(features, "lang string, x binary").collect()
     if not got:
         return None
     got.sort(key=lambda r: (r.lang, bytes(r.x)))
     return LanguageModel.fit(np.stack([np.frombuffer(bytes(r.x), np.float16).astype(np.float32) for r in got]), [r.lang for r in got])
 
 
-def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "text") -> DataFrame:
-    """``docs`` with lang_pred and score (columns of these names are replaced)."""
-    cols = [c for c in docs.columns if c not in ("lang_pred", "score")]
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*cols).schema)
+def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "text", pred: str = "lang_pred", score_col: str = "score") -> DataFrame:
+    """``docs`` with two columns more (columns of their names are replaced); the others are handed through as they are."""
+    cols = [c for c in docs.columns if c.lower() not in (pred.lower(), score_col.lower())]
+    held = docs.select(*[F.col(f"`{c}`") for c in cols])
     if model is None:
-        return docs.select(*cols, F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"))
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-
-    def classify(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            lang, score = np.full(len(f), "und", object), np.zeros(len(f))
-            texts = list(f[text_col])
-            for i in range(0, len(texts), 512):
-                rows = [k for k in range(i, min(i + 512, len(texts))) if isinstance(texts[k], str) and has_letter(texts[k])]
+        return held.select("*", F.lit("und").alias(pred), F.lit(0.0).alias(score_col))
+    schema = T.StructType([*held.schema.fields, T.StructField(pred, T.StringType()), T.StructField(score_col, T.DoubleType())])
+    shared, at = docs.sparkSession.sparkContext.broadcast(model), cols.index(text_col)
+
+    def classify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = batch.num_rows
+            lang, score = np.full(n, "und", object), np.zeros(n)
+            for i in range(0, n, 512):
+                texts = batch.column(at).slice(i, 512).to_pylist()
+                rows = [k for k, t in enumerate(texts) if t is not None and has_letter(t)]
                 if rows:
-                    lang[rows], score[rows] = shared.value.predict(np.stack([profile(texts[k]) for k in rows]))
-            yield f.assign(lang_pred=lang, score=score)
+                    own = i + np.asarray(rows)
+                    lang[own], score[own] = shared.value.predict(np.stack([profile(texts[k]) for k in rows]))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(lang, pa.string()), pa.array(score, pa.float64())], names=[*batch.schema.names, pred, score_col])
 
-    return docs.select(*cols).mapInPandas(classify, f"{schema}, lang_pred string, score double")
+    return held.mapInArrow(classify, schema)
 
 
 def identify_languages(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:

@@ -65,13 +65,14 @@ def fold(id_col: Column) -> Column:
 def bounded_sample(df: DataFrame, by: str, key: str, most: int, seed: int = 11) -> DataFrame:
     """At most ``most`` rows for each value of ``by``, those whose hashed key is lowest; values of ``by`` are few.
 
-    Rows above twice the share expected by the counts are left out before any
-    sort, so no task gathers a class.
+    Rows of one value with equal keys count as one, however many they are. Rows
+    well above the share expected from the number of different keys are left out
+    before any shuffle, so no task gathers a class and no class is lost.
     """
     from pyspark.sql import Window as W
 
-    u = (F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.col(key)), 11)) / float(2**53)
-    counts = df.groupBy(by).agg(F.count("*").alias("_n"))
-    near = df.join(F.broadcast(counts), by).withColumn("_u", u).where(F.col("_u") * F.col("_n") < 2.0 * most + 50)
-    rank = F.row_number().over(W.partitionBy(by).orderBy("_u", key))
-    return near.withColumn("_rank", rank).where(F.col("_rank") <= most).drop("_u", "_n", "_rank")
+    hashed = df.withColumn("_h", F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.col(key)), 11))
+    counts = hashed.groupBy(by).agg(F.approx_count_distinct("_h", 0.02).alias("_n"))
+    near = hashed.join(F.broadcast(counts), by).where(F.col("_h") / float(2**53) * F.col("_n") < 2.0 * most + 50)
+    rank = F.row_number().over(W.partitionBy(by).orderBy("_h"))
+    return near.drop("_n").dropDuplicates([by, "_h"]).withColumn("_rank", rank).where(F.col("_rank") <= most).drop("_h", "_rank")

@@ -13,8 +13,9 @@ cell in each source holds the cut, and only that cell's rows are sorted.
 
 Defined results: null text has size 0 and no copies to gain; a null source is
 a source of its own, last in order; rows that repeat an id share one random
-number, so they are taken or left together; an empty table gives no rows;
-columns of the input with the names made here are replaced.
+number, so they are taken or left together, as are documents of equal rank;
+an empty table gives no rows; with ``keep_text`` columns of the input that are
+named like one made here (``doc_id`` among them) are given back as ``doc_id_``.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from switchscan.llm.storage import materialize
+from switchscan.llm.storage import materialize, unpacked, whole_row
 
 WORD = "[^\\x20\\x09-\\x0D]+"
 CELLS = 65536
@@ -108,7 +109,7 @@ def mix_sources(
     docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source",
     weights: tuple[float, ...] = (1.0, 2.0, 3.0), share: float = 1.0, max_repeat: float = 3.0, seed: int = 20, keep_text: bool = False,
 ) -> DataFrame:
-    """One row a document: doc_id, size, source_size, target, taken, copies (and with ``keep_text`` the input's columns)."""
+    """One row a document: doc_id, size, source_size, target, taken, copies (and with ``keep_text`` the input's columns, clashing ones with an underscore)."""
     sized = materialize(
         docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size")).withColumn("cls", length_class(F.col("size"))),
         "mix-sizes",
@@ -142,11 +143,12 @@ def mix_sources(
         "mix-cut",
     ).withColumnRenamed("source", "_s")
 
-    base = sized if not keep_text else docs.drop("_s", "_c", "whole", "odds_of", "source_size", "target", "size", "cls", "copies", "taken", "below", "cut_q").select(
-        *[F.col(c).alias({id_col: "doc_id", source_col: "source"}.get(c, c)) for c in docs.columns if c not in ("_s", "_c", "whole", "odds_of", "source_size", "target", "size", "cls", "copies", "taken", "below", "cut_q")]
-    ).withColumn("size", word_count(F.col(text_col))).withColumn("cls", length_class(F.col("size")))
+    made = ("doc_id", "size", "source_size", "target", "taken", "copies")
+    base = sized
+    if keep_text:
+        own = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"), whole_row(docs).alias("row"))
+        base = own.withColumn("cls", length_class(F.col("size")))
     rows = planned(base).join(cut, F.col("source").eqNullSafe(F.col("_s")), "left").drop("_s")
     more = (F.col("odds_of") > TINY) & F.when(F.col("below").isNull(), F.lit(True)).otherwise((rank < F.col("below")) | (rank <= F.col("cut_q")))
     out = rows.withColumn("copies", (F.col("whole") + F.when(more, 1).otherwise(0)).cast("int")).withColumn("taken", F.col("size") * F.col("copies"))
-    extra = [c for c in base.columns if c not in ("doc_id", "size", "cls")] if keep_text else []
-    return out.select("doc_id", "size", "source_size", "target", "taken", "copies", *extra)
+    return out.select(*made, *(unpacked(out.drop("doc_id"), "row", made) if keep_text else []))

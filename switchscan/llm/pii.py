@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from switchscan.llm.storage import materialize
+from switchscan.llm.storage import absent, materialize
 
 KINDS = ("email", "ip", "card", "phone", "term")
 SUPPORT = 3
@@ -180,7 +180,8 @@ def clean(text: Column, found: Column) -> Column:
 
 def sanitise(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``docs`` with ``text_col`` cleaned; null stays null."""
+    i, h, spans = (absent(docs, name) for name in ("span_id", "span_hash", "spans"))
     found = find_personal_data(docs, id_col=id_col, text_col=text_col).where(F.size("found") > 0)
-    found = found.select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash"), F.col("found").alias("_found")).dropDuplicates(["_id", "_hash"])
-    joined = docs.join(found, F.col(id_col).eqNullSafe(F.col("_id")) & (F.xxhash64(F.col(text_col)) == F.col("_hash")), "left")
-    return joined.withColumn(text_col, F.when(F.col("_found").isNull(), F.col(text_col)).otherwise(clean(F.col(text_col), F.col("_found")))).select(*docs.columns)
+    found = found.select(F.col("doc_id").alias(i), F.col("text_hash").alias(h), F.col("found").alias(spans)).dropDuplicates([i, h])
+    joined = docs.join(found, F.col(id_col).eqNullSafe(F.col(i)) & (F.xxhash64(F.col(text_col)) == F.col(h)), "left")
+    return joined.withColumn(text_col, F.when(F.col(spans).isNull(), F.col(text_col)).otherwise(clean(F.col(text_col), F.col(spans)))).select(*[f"`{c}`" for c in docs.columns])

@@ -10,7 +10,9 @@ The fit uses at most ``TRAIN_ROWS`` labelled rows (a documented bound); every
 text is scored whole. Defined results: null and empty text have no n-grams and
 get the score of the intercept; with no labels, or one class, all scores are
 the share of that class (0.5 with none); ids labelled both ways are not learned
-from; extra columns are ignored; empty tables give no rows.
+from; rows that repeat an id each get their score, and equal ones are learned
+from once; ids keep all their bits, a null id its row; other columns are
+ignored; empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -18,7 +20,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -89,18 +91,21 @@ class QualityModel:
 
 
 def train(docs: DataFrame, labels: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", held_out: int | None = 1, most: int = TRAIN_ROWS) -> QualityModel:
-    known = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).cast("int").alias("y")).where("doc_id is not null and y in (0, 1)")
+    known = labels.select(F.col(id_col).cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("y")).where("doc_id is not null and y in (0, 1)")
     if held_out is not None:
         known = known.where(fold(F.col("doc_id")) != held_out)
     known = known.groupBy("doc_id").agg(F.min("y").alias("y"), F.max("y").alias("_y")).where("y = _y").select("doc_id", "y", F.lit(1).alias("all"))
     chosen = bounded_sample(known, "all", "doc_id", most).select("doc_id", "y")
 
-    def features(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            yield pd.DataFrame({"doc_id": f.doc_id, "y": f.y, "x": [grams(t if isinstance(t, str) else None).tobytes() for t in f.text]})
+    def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x = [grams(t).tobytes() for t in batch.column(3).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(x, pa.binary())], names=["doc_id", "_h", "y", "x"])
 
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "doc_id")
-    got = rows.mapInPandas(features, "doc_id long, y int, x binary").collect()
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "doc_id")
+    # an id may stand on many rows: equal ones count once, and the bound holds for the rows too
+    rows = rows.select("doc_id", F.xxhash64("doc_id", "text").alias("_h"), "y", "text").dropDuplicates(["doc_id", "_h"])
+    got = rows.mapInArrow(features, "doc_id long, _h long, y int, x binary").orderBy("_h", "doc_id").limit(most).collect()
     got.sort(key=lambda r: (r.doc_id, bytes(r.x)))
     order = np.random.default_rng(3).permutation(len(got))
     return QualityModel.fit([np.frombuffer(bytes(got[i].x), np.uint16) for i in order], np.array([2.0 * got[i].y - 1 for i in order]))
@@ -110,11 +115,12 @@ def score_texts(docs: DataFrame, model: QualityModel, *, id_col: str = "doc_id",
     """(doc_id, score) of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
-    def scores(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            yield pd.DataFrame({"doc_id": f.doc_id, "score": [shared.value.score(grams(t if isinstance(t, str) else None)) for t in f.text]})
+    def scores(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = [shared.value.score(grams(t)) for i in range(0, batch.num_rows, 512) for t in batch.column(1).slice(i, 512).to_pylist()]
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "score": pa.array(out, pa.float64())})
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInPandas(scores, "doc_id long, score double")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(scores, "doc_id long, score double")
 
 
 def classify_quality(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -12,8 +12,10 @@ The driver holds at most ``shards * PROBES`` counts at a time, whatever the
 input's size. Only DataFrame functions are used.
 
 Defined results: null text has no bytes (size 16, crc 0); rows that repeat text
-and id are kept, each with a slot of its own; a null id sorts before all others;
-an empty table gives no rows; fewer rows than shards leave shards empty.
+and id are kept, each with a slot of its own, in no defined order among them; a
+null id sorts before all others; an empty table gives no rows; fewer rows than
+shards leave shards empty; with ``keep_text`` columns of the input that are named
+like one made here (``doc_id`` among them) are given back as ``doc_id_``.
 """
 
 from __future__ import annotations
@@ -22,10 +24,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from switchscan.llm.storage import materialize
+from switchscan.llm.storage import materialize, unpacked, whole_row
 
 PROBES = 512
 ROW_BYTES = 16
+RUN_ROWS = 500_000
 #: Hash values are kept in 62 bits, so differences never overflow.
 HASH_MAX = (1 << 62) - 1
 ID_MAX = (1 << 63) - 1
@@ -139,46 +142,43 @@ def shard_of(splitters: list[tuple[int, int]], h: Column, r: Column) -> Column:
 def shard_rows(
     docs: DataFrame, *, shards: int = 40, id_col: str = "doc_id", text_col: str = "text", tolerance: float = 0.01, keep_text: bool = False
 ) -> DataFrame:
-    """Every row with its shard and its slot (0, 1, 2, ... in each shard).
+    """Every row with its shard and its slot (0, 1, 2, ... in each shard); with ``keep_text`` the input's columns too.
 
     Slots follow runs: a run is a part of a shard that one task can sort, a
-    range of hash values or, within a frequent hash value, a range of ids. Runs
-    are counted first, so slots are gapless without gathering a shard.
+    range of hash values, and where one text fills more than that, a part of its
+    rows by hashed id. Runs are counted first, so slots are gapless without
+    gathering a shard. There is about one run for each ``RUN_ROWS`` rows and shard.
     """
-    made = {"size", "text_crc32", "law", "shard", "slot", "grown_shard", "h", "r"}
+    made = ("doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard")
     text = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.select(
+    placing = [
         F.col(id_col).alias("doc_id"), row_bytes(F.col(text_col)).alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"),
         text_key(F.col(text_col)).alias("h"), row_key(F.col(id_col)).alias("r"),
-    )
-    keys = materialize(keyed, "shard-keys")
+    ]
+    keys = materialize(docs.select(*placing), "shard-keys")
     splitters = find_splitters(keys, shards, tolerance)
-    run_bits = 12
-    h_run = F.shiftright(F.col("h"), 62 - run_bits).cast("int")
-    placed = keys.select(shard_of(splitters, F.col("h"), F.col("r")).alias("shard"), "h", "r", h_run.alias("h_run"))
-    # hash ranges that one frequent text fills are cut by id as well
-    rows = placed.groupBy("h_run").agg(F.count("*").alias("n"), F.min("r").alias("lo"), F.max("r").alias("hi")).collect()  # 4,096 at most
-    mean = sum(x.n for x in rows) / (1 << run_bits)
-    r_run = F.lit(0)
-    for x in rows:
-        if x.n > 64 + 8 * mean and x.hi > x.lo:
-            width = (int(x.hi) - int(x.lo)) // 256 + 1
-            r_run = F.when(F.col("h_run") == x.h_run, F.floor((F.col("r").cast("double") - float(x.lo)) / float(width)).cast("int")).otherwise(r_run)
-    runs = placed.groupBy("shard", "h_run", r_run.alias("r_run")).agg(F.count("*").alias("n"))
+    run_bits = min(max(keys.count() // RUN_ROWS, 0).bit_length(), 24)
+    h_run = F.shiftright(F.col("h"), 62 - run_bits).cast("int") if run_bits else F.lit(0)
+    shard = shard_of(splitters, F.col("h"), F.col("r"))
+    placed = keys.select(shard.alias("shard"), h_run.alias("h_run"), "r")
+    wide = placed.groupBy("shard", "h_run").agg(F.count("*").alias("n")).where(F.col("n") > 2 * RUN_ROWS)
+    # at most one row for each 2 * RUN_ROWS rows of the input
+    wide = materialize(wide.select("shard", "h_run", F.ceil(F.col("n") / RUN_ROWS).cast("int").alias("cuts")), "shard-wide")
+    r_run = F.when(F.col("cuts").isNull(), 0).otherwise(F.pmod(F.xxhash64("r"), F.col("cuts")).cast("int"))
+
+    def in_runs(rows: DataFrame) -> DataFrame:
+        return rows.join(wide, ["shard", "h_run"], "left").withColumn("r_run", r_run).drop("cuts")
+
+    runs = in_runs(placed).groupBy("shard", "h_run", "r_run").agg(F.count("*").alias("n"))
     before = W.partitionBy("shard").orderBy("h_run", "r_run").rowsBetween(W.unboundedPreceding, -1)
     offsets = materialize(runs.select("shard", "h_run", "r_run", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first")), "shard-runs")
-    if keep_text:
-        source = docs.select(
-            *[F.col(c).alias("doc_id" if c == id_col else c) for c in docs.columns if c == id_col or c not in made], row_bytes(F.col(text_col)).alias("size"),
-            text_key(F.col(text_col)).alias("h"), row_key(F.col(id_col)).alias("r"),
-        )
-    else:
-        source = keys
-    out = source.withColumn("shard", shard_of(splitters, F.col("h"), F.col("r"))).withColumn("h_run", h_run).withColumn("r_run", r_run)
-    out = out.join(offsets, ["shard", "h_run", "r_run"])
+    source = docs.select(*placing, whole_row(docs).alias("row")) if keep_text else keys
+    out = in_runs(source.withColumn("shard", shard).withColumn("h_run", h_run)).join(offsets, ["shard", "h_run", "r_run"])
     inside = W.partitionBy("shard", "h_run", "r_run").orderBy("h", "r", "doc_id", "size")
     out = out.withColumn("slot", (F.col("first") + F.row_number().over(inside) - 1).cast("long"))
-    return out.withColumn("law", F.lit("bytes")).withColumn("grown_shard", F.lit(None).cast("int")).drop("h_run", "r_run", "first", "h", "r")
+    out = out.withColumn("law", F.lit("bytes")).withColumn("grown_shard", F.lit(None).cast("int"))
+    own = [c for c in made if not keep_text or c != "text_crc32"]
+    return out.select(*own, *(unpacked(out, "row", tuple(own)) if keep_text else []))
 
 
 def write_shards(sharded: DataFrame, path: str) -> None:

@@ -5,7 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -45,6 +46,34 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+def absent(df: DataFrame, name: str) -> str:
+    """``name``, with underscores until no column of ``df`` is called so."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def whole_row(df: DataFrame) -> Column:
+    """All columns as one, out of the way of any name that is made beside them."""
+    return F.struct(*[F.col(f"`{c}`") for c in df.columns])
+
+
+def unpacked(df: DataFrame, row: str, made: tuple[str, ...]) -> list[Column]:
+    """The columns of struct ``row``; those named like one of ``made`` get underscores until no other column is called so."""
+    names = df.schema[row].dataType.names
+    clash, out = {c.lower() for c in made}, []
+    taken = clash | {c.lower() for c in names}
+    for c in names:
+        name = c
+        if c.lower() in clash:
+            while name.lower() in taken:
+                name += "_"
+            taken.add(name.lower())
+        out.append(F.col(row)[c].alias(name))
+    return out
+
+
 def release(df: DataFrame) -> None:
     """Delete what ``materialize`` wrote, once nothing reads it any more."""
     drop(df.sparkSession, df._switchscan_path)

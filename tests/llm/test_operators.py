@@ -81,6 +81,8 @@ def test_mixing(docs, empty):
         taken[s] = taken.get(s, 0) + r.taken
     for s in sizes:
         assert abs(taken[s] - want[s]) <= max(n_words(r[1]) for r in rows if r[3] == s)
+    kept = mixing.mix_sources(docs, keep_text=True).collect()
+    assert {(r["size_"], r.score, r.cls, r.h) for r in kept} == {(7, 0.5, 1, "h")} and sorted((r.doc_id, r.taken) for r in kept) == sorted((r.doc_id, r.taken) for r in got)
     again = mixing.mix_sources(docs.repartition(2)).collect()
     assert sorted((r.doc_id, r.taken) for r in again) == sorted((r.doc_id, r.taken) for r in got)
     assert mixing.mix_sources(empty).count() == 0
@@ -102,7 +104,22 @@ def test_sharding(docs, empty):
     assert max(sizes) - min(sizes) <= 2 * max(r["size"] for r in got) and {r.law for r in got} == {"bytes"} and {r.grown_shard for r in got} == {None}
     assert sharding.shard_rows(empty).count() == 0
     kept = sharding.shard_rows(docs, shards=5, keep_text=True)
-    assert {"doc_id", "text", "lang", "source", "n_chars", "shard", "slot"} <= set(kept.columns) and kept.count() == len(rows)
+    assert {"doc_id", "text", "lang", "source", "n_chars", "shard", "slot", "h"} <= set(kept.columns) and kept.count() == len(rows)
+    assert {(r["size_"], r.h, r.cls) for r in kept.collect()} == {(7, "h", 1)}
+
+
+def test_sharding_in_many_runs(spark, monkeypatch):
+    """Gapless slots where a frequent text and one far id share shards of many runs."""
+    monkeypatch.setattr(sharding, "RUN_ROWS", 20)
+    rows = [(i, "same text") for i in range(1500)] + [(1 << 62, "same text")] + [(2000 + i, f"text {i}") for i in range(500)] + [(None, None), (None, "x")]
+    got = sharding.shard_rows(spark.createDataFrame(rows, "doc_id long, text string"), shards=6).collect()
+    assert len(got) == len(rows)
+    sizes = shape(got, 6)
+    assert max(sizes) - min(sizes) <= 60
+    # splitters against a plain sort: no shard further from its share than the stated hundredth and a row
+    ends = np.cumsum(sizes)
+    total = sum(sizes)
+    assert all(abs(ends[k] - total * (k + 1) / 6) <= 0.01 * total / 6 + 30 for k in range(6))
 
 
 def test_sharding_cuts_one_frequent_text(spark):
@@ -435,6 +452,30 @@ def test_pii_terms_anywhere_in_the_document(spark):
     assert len(clean) == 9 and sum("hidden9word" in t or "Zq" in t or "ZQ" in t for t in clean) == 0
 
 
+def test_learning_is_bounded_and_loses_no_class(spark, monkeypatch):
+    """One text repeated 30,000 times, one id on many texts; ids keep their bits beside null ones."""
+    big = (1 << 60) + 1
+    rows = [(7, tongue("de", 1), "de")] * 30_000 + [(1000 + i, tongue("en", i), "en") for i in range(300)] + [(None, tongue("en", 999), "en"), (big, tongue("de", 998), "de")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    seen = {}
+    fit = language.LanguageModel.fit
+    monkeypatch.setattr(language.LanguageModel, "fit", staticmethod(lambda x, lang: seen.update(n=len(lang), kinds=set(lang)) or fit(x, lang)))
+    monkeypatch.setattr(language, "TRAIN_ROWS", 50)
+    got = language.identify_languages(df).where(f"doc_id is null or doc_id = {big}").collect()
+    assert seen == {"n": seen["n"], "kinds": {"de", "en"}} and seen["n"] <= 100
+    assert {r.doc_id for r in got} == {None, big} and [r.held_out for r in got if r.doc_id is None] == [False]
+
+    told = []
+    learn = quality.QualityModel.fit
+    monkeypatch.setattr(quality.QualityModel, "fit", staticmethod(lambda x, y: told.append(len(x)) or learn(x, y)))
+    marks = spark.createDataFrame([(7, 1), (big, 0)] + [(1000 + i, i % 2) for i in range(300)], "doc_id long, quality int")
+    many = df.unionByName(spark.createDataFrame([(1001, tongue("fr", i), "fr") for i in range(2000)], df.schema))
+    model = quality.train(many, marks, most=60)
+    assert told == [60]
+    ids = [r.doc_id for r in quality.score_texts(df.where(f"doc_id is null or doc_id = {big}"), model).collect()]
+    assert sorted(ids, key=str) == sorted([None, big], key=str)
+
+
 TONGUES = {"en": "the of and to in that with", "de": "der die und das nicht für über", "fr": "le la les des être avec où", "es": "el los las una señor con más"}
 
 
