@@ -7,14 +7,15 @@ looks up the substrings of its own that could be a segment of a line at most
 EDITS shorter, within the few shifts that edits left and right of the segment
 allow.
 
-A segment that more than ``FEW`` lines have says little. Their lines are cut
-again, into more segments (``FINER``) of which EDITS edits spoil at most EDITS:
-what is left of a line without some EDITS of them is a key, so lines that meet
-now agree in all but a sixth, or a twelfth, of their length. A linked pair
-shares a key in each round, and so meets where one of its keys is rare enough.
+A segment that more than ``FEW`` lines have says little. Its lines are cut again,
+into ``FINER`` segments of which EDITS edits spoil at most EDITS, so a linked
+pair agrees in the others. Lines that agree with no other in so much are done;
+the rest meet in blocks of their frequent segments.
 
-Lines that meet are verified by a banded bit-parallel edit distance: a column of
-the band is 2 * EDITS + 1 bits, taken on by a few whole-number operations.
+Lines that meet are compared by a few parities first (how often each of some
+characters occurs, odd or even: an edit changes two at most), then verified by a
+banded bit-parallel edit distance: a column of the band is 2 * EDITS + 1 bits,
+taken on by a few whole-number operations.
 
 Equal lines are one line with a count before anything is joined. A line of a
 document goes if an equal line stands earlier (in a document with a lower id, or
@@ -40,10 +41,12 @@ from pyspark.sql import Window as W
 from switchscan.llm.storage import materialize
 
 EDITS = 2
-#: Segments of a line in the rounds after the first.
-FINER = (6, 12)
-#: Keys of more lines than FEW go to the next round; after the last they are met in blocks of about BLOCK lines.
-FEW, BLOCK = 16, 64
+#: Segments of lines that have a frequent one.
+FINER = 4
+#: Keys of at most FEW lines make pairs; the lines of others meet in blocks of about BLOCK lines.
+FEW, BLOCK = 16, 256
+#: Characters whose parities are compared.
+TOLD = "etaoinsrhldumc 0"
 #: Lines that are more than one in so many of all have their decisions broadcast: at most so many rows.
 COMMON = 100_000
 
@@ -60,47 +63,43 @@ def _hashes(line: Column) -> tuple[Column, Column]:
     return F.xxhash64(line), F.xxhash64(F.lit(7), line)
 
 
-def _segment(length: Column, i: int, parts: int) -> tuple[Column, Column]:
-    """(0-based start, length) of segment i of a line of so many characters: the last ones are a character longer where it doesn't divide."""
-    short = F.floor(length / parts).cast("int")
-    spare = (length % parts).cast("int")
-    late = F.greatest(spare - (parts - i), F.lit(0))
-    return i * short + late, short + F.when(spare >= parts - i, 1).otherwise(0)
+def _bounds(lines: DataFrame, edits: int) -> DataFrame:
+    """Columns more: s{less}_{i}, where segment i of a line ``less`` characters shorter begins; kept apart, as many keys use them."""
+    parts, n = edits + 1, F.col("n")
+    for less in range(edits + 1):
+        lines = lines.withColumn(f"d{less}", F.floor((n - less) / parts).cast("int")).withColumn(f"m{less}", (n - less) % parts)
+    starts = [(F.col(f"d{less}") * i + F.greatest(F.col(f"m{less}") - (parts - i), F.lit(0))).alias(f"s{less}_{i}") for less in range(edits + 1) for i in range(parts + 1)]
+    return lines.select("id", "line", "n", F.col("line").cast("binary").alias("bytes"), *starts)
+
 
+def _either(keys: Callable[[Column], Column]) -> Column:
+    """Keys from the bytes of lines whose characters are single bytes, which need no walk to a place, else from the characters; both give the same."""
+    return F.when(F.octet_length("line") == F.col("n"), keys(F.col("bytes"))).otherwise(keys(F.col("line")))
 
-def _piece(line: Column, n: Column, start: Column, size: Column) -> Column:
-    """Bytes of the characters from ``start``; without walking the line where all its characters are single bytes."""
-    plain = F.octet_length(line) == n
-    return F.when(plain, F.substring(line.cast("binary"), start + 1, size)).otherwise(F.substring(line, start + 1, size).cast("binary"))
 
+def index_keys(edits: int) -> Column:
+    def keys(line: Column) -> Column:
+        at = [F.col(f"s0_{i}") for i in range(edits + 2)]
+        return F.array(*[F.xxhash64("n", F.lit(i), F.substring(line, at[i] + 1, at[i + 1] - at[i])) for i in range(edits + 1)])
 
-def index_keys(line: Column, n: Column, edits: int) -> Column:
-    parts = edits + 1
-    out = []
-    for i in range(parts):
-        start, size = _segment(n, i, parts)
-        out.append(F.xxhash64(n, F.lit(i), _piece(line, n, start, size)))
-    return F.array(*out)
+    return _either(keys)
 
 
-def probe_keys(line: Column, n: Column, edits: int) -> Column:
-    """Keys of all substrings that a segment of a line 0 to ``edits`` characters shorter can equal; null for those outside the line.
+def probe_keys(edits: int) -> Column:
+    """Keys of all substrings that a segment of a line 0 to ``edits`` characters shorter can equal.
 
     With segment i untouched, at most i edits of those before it, and at most
     ``edits - i`` after it, can be needed if an earlier or later segment is not
-    untouched as well; both bounds hold for some untouched segment.
+    untouched as well; both bounds hold for some untouched segment. A substring
+    that would reach out of the line has other bytes than any segment.
     """
-    parts, out = edits + 1, []
-    for less in range(edits + 1):
-        length = n - less
-        for i in range(parts):
-            start, size = _segment(length, i, parts)
-            low, high = max(-i, less - (edits - i)), min(i, less + (edits - i))
-            for shift in range(low, high + 1):
-                at = start + shift
-                fits = (at >= 0) & (at + size <= n) & (length > edits)
-                out.append(F.when(fits, F.xxhash64(length, F.lit(i), _piece(line, n, at, size))))
-    return F.array(*out)
+    places = [(less, i, shift) for less in range(edits + 1) for i in range(edits + 1) for shift in range(max(-i, less - (edits - i)), min(i, less + (edits - i)) + 1)]
+
+    def key(line: Column, less: int, i: int, shift: int) -> Column:
+        start, stop = F.col(f"s{less}_{i}"), F.col(f"s{less}_{i + 1}")
+        return F.xxhash64(F.col("n") - less, F.lit(i), F.substring(line, start + (shift + 1), stop - start))
+
+    return _either(lambda line: F.array(*[key(line, *place) for place in places]))
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -122,8 +121,8 @@ def _rest_key(line: Column, n: Column, parts: int, spec: Column) -> Column:
     def key(x: Column) -> Column:
         middle, shift = x["q0"] - x["p1"], spec["shift"]
         fits = (x["p1"] + shift >= 0) & (x["q0"] + shift <= n)
-        pieces = [_piece(line, n, F.lit(0), x["p0"]), _piece(line, n, x["p1"] + shift, middle), _piece(line, n, x["q1"] + spec["less"], length - x["q1"])]
-        return F.when(fits, F.xxhash64(length, F.lit(parts), spec["p"], spec["q"], *pieces))
+        pieces = [F.substring(line, F.lit(1), x["p0"]), F.substring(line, x["p1"] + shift + 1, middle), F.substring(line, x["q1"] + spec["less"] + 1, length - x["q1"])]
+        return F.when(fits, F.xxhash64(length, spec["p"], spec["q"], *pieces))
 
     return _let(at, key)
 
@@ -144,7 +143,7 @@ def finer_probe_keys(line: Column, n: Column, parts: int, edits: int) -> Column:
 
 
 def distance(a: Column, b: Column, edits: int) -> Column:
-    """Edit distance of two lines (structs of line, n, codes), exact up to ``edits``; ``a`` is not longer, by ``edits`` at most.
+    """Edit distance of two lines (structs of line, n), exact up to ``edits``; ``a`` is not longer, by ``edits`` at most.
 
     What the lines begin and end with alike is left out first, in halving steps.
     The rest is taken column by column: bit t of a column stands for the line
@@ -173,9 +172,8 @@ def distance(a: Column, b: Column, edits: int) -> Column:
     def cut(t: Column) -> Column:
         pad = lambda k: F.array(*[F.lit(-1)] * k)
         size = lambda x: x["n"] - t["p"] - t["s"]
-        return F.struct(
-            F.concat(pad(edits), F.slice(a["codes"], t["p"] + 1, size(a)), pad(2 * edits)).alias("a"), F.slice(b["codes"], t["p"] + 1, size(b)).alias("b"), size(a).alias("m"), size(b).alias("n")
-        )
+        codes = lambda x: F.transform(F.split(F.substring(x["line"], t["p"] + 1, size(x)), F.lit("")), lambda c: F.ascii(c))
+        return F.struct(F.concat(pad(edits), codes(a), pad(2 * edits)).alias("a"), codes(b).alias("b"), size(a).alias("m"), size(b).alias("n"))
 
     def columns(x: Column) -> Column:
         def alike(i: Column) -> Column:
@@ -206,57 +204,58 @@ def distance(a: Column, b: Column, edits: int) -> Column:
     return _let(_let(_let(F.aggregate(sizes, F.lit(0), front), both), cut), columns)
 
 
+def parities(line: Column) -> Column:
+    """A bit for each character of ``TOLD``: whether it occurs an odd number of times."""
+    left = lambda c: F.octet_length(F.replace(line, F.lit(c), F.lit("")))
+    out = F.lit(0)
+    for k, c in enumerate(TOLD):
+        out = out.bitwiseOR(F.shiftleft((F.octet_length(line) - left(c)) % 2, k))
+    return out
+
+
 def linked(a: Column, b: Column, edits: int) -> Column:
-    """Whether two lines (structs) are linked."""
+    """Whether two lines (structs of id, line, n, odd) are linked."""
     allowed = F.least(F.lit(edits), F.floor(F.greatest(a["n"], b["n"]) / 10).cast("int"))
+    alike = (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= allowed) & (F.bit_count(a["odd"].bitwiseXOR(b["odd"])) <= 2 * allowed)
     apart = F.when(a["n"] <= b["n"], distance(a, b, edits)).otherwise(distance(b, a, edits))
-    return (a["id"] != b["id"]) & (allowed > 0) & (F.abs(a["n"] - b["n"]) <= allowed) & (apart <= allowed)
+    return F.when(alike, (allowed > 0) & (apart <= allowed)).otherwise(False)
 
 
 def _rank(x: Column) -> Column:
     return F.struct(x["first_doc"].isNull(), x["first_doc"], x["line"])
 
 
-def _meet(index: DataFrame, probe: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(a, b) of the lines that meet at a key of at most ``FEW`` lines, and the other keys (key, size)."""
-    heavy = materialize(index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW), "line-heavy")
-    light = index.join(heavy, "key", "left_anti")
-    return light.hint("shuffle_hash").join(probe, "key").where("a <> b").select("a", "b"), heavy
+def _sharing(live: DataFrame, edits: int) -> DataFrame:
+    """(id) of the lines (id, line, n) that agree with another in all but ``edits`` of ``FINER`` segments; keys are counted, not paired."""
+    line, n = F.col("line"), F.col("n")
+    index = live.select("id", F.explode(finer_index_keys(line, n, FINER)).alias("key"), F.lit(True).alias("stored"))
+    probe = live.select("id", F.explode(finer_probe_keys(line, n, FINER, edits)).alias("key"), F.lit(False).alias("stored"))
+    keys = materialize(index.unionByName(probe).where("key is not null"), "line-finer")
+    met = keys.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high"), F.max("stored").alias("stored")).where("stored and low <> high")
+    return keys.join(met.select("key"), "key", "left_semi").select("id").distinct()
 
 
 def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     """(id) of the distinct ``lines`` (id, line, n, first_doc) that go for a linked one.
 
-    A key of at most ``FEW`` lines meets its probes line by line. Lines of other
-    keys go to the next round, of finer keys. A key that is still frequent after
-    the last round (its lines agree in all but two twelfths) is cut by hash into
-    blocks of about ``BLOCK`` lines, which meet blocks of its probes; a line of
-    a block is compared until one earlier is linked with it.
+    A key of at most ``FEW`` lines meets its probes line by line. Of the lines
+    of other keys, those that share enough with another (``_sharing``) meet in
+    blocks: a key is cut by hash into blocks of about ``BLOCK`` lines, which meet
+    blocks of its probes, and a line of a block is compared until one earlier is
+    linked with it.
     """
     # an edit needs a longer line of 10, which can meet one of 9; shorter lines are never linked
-    live = lines.where(F.col("n") >= 9).select("id", "line", "n")
-    met = []
-    for parts in (edits + 1, *FINER):
-        line, n = F.col("line"), F.col("n")
-        first = parts == edits + 1
-        keys = index_keys(line, n, edits) if first else finer_index_keys(line, n, parts)
-        probes = probe_keys(line, n, edits) if first else finer_probe_keys(line, n, parts, edits)
-        index = live.select(F.explode(keys).alias("key"), F.col("id").alias("a"))
-        probe = live.select(F.explode(probes).alias("key"), F.col("id").alias("b")).where("key is not null")
-        pairs, heavy = _meet(index, probe)
-        met.append(materialize(pairs, "line-pairs"))
-        if heavy.isEmpty():
-            break
-        if parts != FINER[-1]:
-            some = index.join(heavy, "key", "left_semi").select(F.col("a").alias("id")).union(probe.join(heavy, "key", "left_semi").select("b")).distinct()
-            live = materialize(live.join(some, "id", "left_semi"), "line-live")
-    pairs = met[0]
-    for more in met[1:]:
-        pairs = pairs.unionByName(more)
-    pairs = materialize(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "line-pairs")
-
-    codes = F.transform(F.split("line", ""), lambda c: F.ascii(c)).alias("codes")
-    row = F.struct("id", "line", "n", "first_doc", codes).alias("row")
+    whole = lines.where(F.col("n") >= 9)
+    long_enough = _bounds(whole, edits)
+    index = long_enough.select("id", F.explode(index_keys(edits)).alias("key")).select("key", F.col("id").alias("a"))
+    probe = long_enough.select("id", F.explode(probe_keys(edits)).alias("key")).select("key", F.col("id").alias("b"))
+    heavy = materialize(index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW), "line-heavy")
+    # a frequent key stands for its lines (id -1): every line of it is a probe of it too
+    stored = index.join(heavy, "key", "left_anti").unionByName(heavy.select("key", F.lit(-1).cast("long").alias("a")))
+    met = materialize(stored.hint("shuffle_hash").join(probe, "key").where("a <> b").select("a", "b").distinct(), "line-met")
+    pairs = met.where("a >= 0").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+    row = F.struct("id", "line", "n", "first_doc", parities(F.col("line")).alias("odd")).alias("row")
     needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
     texts = materialize(lines.join(needed, "id", "left_semi").select("id", row), "line-texts")
     left, right = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a")), texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
@@ -264,26 +263,27 @@ def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     compared = pairs.join(left, "a").join(right, "b").where(linked(a, b, edits))
     gone = compared.select(F.when(_rank(a) > _rank(b), F.col("a")).otherwise(F.col("b")).alias("id"))
     if not heavy.isEmpty():
-        gone = gone.unionByName(_losing_in_blocks(index, probe, heavy, lines, edits, row))
+        live = materialize(whole.join(met.where("a < 0").select(F.col("b").alias("id")), "id", "left_semi"), "line-live")
+        sharing = materialize(live.join(_sharing(live, edits), "id", "left_semi").select("id", "line", "n", "first_doc", row), "line-sharing")
+        gone = gone.unionByName(_losing_in_blocks(sharing, heavy, edits))
     return gone.distinct()
 
 
-def _losing_in_blocks(index: DataFrame, probe: DataFrame, heavy: DataFrame, lines: DataFrame, edits: int, row: Column) -> DataFrame:
+def _losing_in_blocks(sharing: DataFrame, heavy: DataFrame, edits: int) -> DataFrame:
     """(id) of the lines that go for one they share a ``heavy`` key with."""
     cuts = heavy.select("key", F.ceil(F.col("size") / BLOCK).cast("int").alias("cuts"))
-    cut = F.pmod(F.xxhash64("id"), F.col("cuts")).cast("int")
-    members = materialize(index.withColumnRenamed("a", "id").join(cuts, "key").select("key", cut.alias("cut"), "id"), "line-members")
-    probing = probe.withColumnRenamed("b", "id").join(cuts, "key").select("key", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), "id").distinct()
-    numbers = probing.groupBy("key", "cut").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("cuts"))
-    probing = materialize(probing.join(numbers, ["key", "cut"]).select("key", "cut", F.pmod(F.xxhash64("id"), F.col("cuts")).cast("int").alias("part"), "id"), "line-probes")
-    needed = members.select("id").union(probing.select("id")).distinct()
-    texts = materialize(lines.join(needed, "id", "left_semi").select("id", row), "line-block-texts")
-    stored = members.join(texts, "id").groupBy("key", "cut").agg(F.collect_list("row").alias("stored"))
-    probes = probing.join(texts, "id").groupBy("key", "cut", "part").agg(F.collect_list("row").alias("probing"))
-    parts = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    bounded = _bounds(sharing, edits)
+    members = bounded.select("id", F.explode(index_keys(edits)).alias("key")).join(cuts, "key").select("key", F.pmod(F.xxhash64("id"), F.col("cuts")).cast("int").alias("cut"), "id")
+    members = materialize(members, "line-members")
+    probing = bounded.select("id", F.explode(F.array_distinct(probe_keys(edits))).alias("key")).join(members.select("key", "cut").distinct(), "key")
+    numbers = probing.groupBy("key", "cut").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("parts"))
+    probing = materialize(probing.join(numbers, ["key", "cut"]).select("key", "cut", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int").alias("part"), "id"), "line-probes")
+    rows = sharing.select("id", "row")
+    stored = members.join(rows, "id").groupBy("key", "cut").agg(F.collect_list("row").alias("stored"))
+    probes = probing.join(rows, "id").groupBy("key", "cut", "part").agg(F.collect_list("row").alias("probing"))
+    parts = int(sharing.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     gathered = probes.join(stored, ["key", "cut"]).repartition(parts, "key", "cut", "part")
-    behind = lambda x, y: (_rank(x) > _rank(y)) & linked(x, y, edits)
-    late = lambda some, others: F.transform(F.filter(some, lambda x: F.exists(others, lambda y: behind(x, y))), lambda x: x["id"])
+    late = lambda some, others: F.transform(F.filter(some, lambda x: F.exists(others, lambda y: linked(x, y, edits) & (_rank(x) > _rank(y)))), lambda x: x["id"])
     return gathered.select(F.explode(F.array_distinct(F.concat(late("probing", "stored"), late("stored", "probing")))).alias("id"))
 
 

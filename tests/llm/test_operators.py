@@ -327,7 +327,7 @@ def test_bit_parallel_distance(spark):
         a, b = sorted(("".join(a), "".join(b)), key=len)
         if len(b) - len(a) <= 2 and len(a) >= 7:
             pairs.append((a, b))
-    struct = lambda c: F.struct(F.col(c).alias("line"), F.char_length(c).alias("n"), F.transform(F.split(c, ""), lambda x: F.ascii(x)).alias("codes"))
+    struct = lambda c: F.struct(F.col(c).alias("line"), F.char_length(c).alias("n"))
     df = spark.createDataFrame(pairs, "a string, b string").select("a", "b", struct("a").alias("x"), struct("b").alias("y"))
     got = df.select("a", "b", lines.distance(F.col("x"), F.col("y"), 2).alias("d")).collect()
     assert {edit(r.a, r.b) for r in got} >= {0, 1, 2, 3, 4}
@@ -394,6 +394,29 @@ def test_lines_by_the_rule_alone(spark, few, monkeypatch):
     assert got == gone and any(len(t) == 9 for i, t in rows if i in gone)
 
 
+def test_frequent_segment_does_not_make_pairs(spark, monkeypatch):
+    """Lines that share a third and differ in the rest: neither rows nor comparisons grow faster than lines."""
+    seen = {}
+    keep = lines.materialize
+
+    def watched(df, name):
+        out = keep(df, name)
+        seen[name] = out
+        return out
+
+    monkeypatch.setattr(lines, "materialize", watched)
+    made = []
+    for size in (500, 1000, 2000):
+        rng = np.random.default_rng(9)
+        rows = [(i, "the same beginning of every line " + "".join(rng.choice(list("abcdefghijklmnopqrstuvwxyz "), 66))) for i in range(size)]
+        seen.clear()
+        got = lines.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"))
+        assert got.where("n_near > 0").count() == 0
+        compared = seen["line-met"].where("a >= 0").count() + (seen["line-sharing"].count() ** 2 if "line-sharing" in seen else 0)
+        made.append((sum(df.count() for df in seen.values()), compared))
+    assert all(b[0] <= 2.1 * a[0] and b[1] <= 2 * a[1] + 50 for a, b in zip(made, made[1:])), made
+
+
 PLAIN = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
