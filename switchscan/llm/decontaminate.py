@@ -28,17 +28,17 @@ from pyspark.sql import Window as W
 
 from switchscan.llm.storage import materialize
 
-WORD = "[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
+BETWEEN = "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
 WINDOW = 13
 SHINGLE = 3
 BROADCAST_ROWS = 200_000
 
 
 def words_of(text: Column) -> Column:
-    """Words after lower-casing A to Z alone."""
+    """Words after lower-casing A to Z alone: what stands between separators."""
     t = F.coalesce(text, F.lit(""))
     low = F.when(F.octet_length(t) == F.char_length(t), F.lower(t)).otherwise(F.translate(t, string.ascii_uppercase, string.ascii_lowercase))
-    return F.regexp_extract_all(low, F.lit(WORD), F.lit(0))
+    return F.array_remove(F.split(low, BETWEEN), "")
 
 
 def _grams(words: Column, n: int) -> Column:
