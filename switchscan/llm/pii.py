@@ -42,7 +42,9 @@ PATTERNS = {
     "card": "[0-9](?:[\\x20-]?+[0-9])++",
     "phone": "\\+[0-9][\\x20().0-9-]+(?<=[0-9])",
 }
-TERM = "[\\p{L}\\p{N}]++"
+TERM, NO_TERM = "[\\p{L}\\p{N}]++", "[^\\p{L}\\p{N}]+"
+#: Marks matches while a text is cut: a private character.
+MARK = "\ue000"
 #: Stands for each character of a base span where terms are read; a letter, so a term that reaches into a span is not taken for a shorter one.
 MASK = "\u3164"
 IP = "^0*(?:[0-9]|[1-9][0-9]|1[0-9][0-9]|2[0-4][0-9]|25[0-5])(?:\\.0*(?:[0-9]|[1-9][0-9]|1[0-9][0-9]|2[0-4][0-9]|25[0-5])){3}$"
@@ -63,11 +65,29 @@ def luhn(digits: Column) -> Column:
     return F.aggregate(F.sequence(F.lit(1), n), F.lit(0), add) % 10 == 0
 
 
+def _cut(text: Column, pattern: str) -> Column:
+    """What lies before, in and between the matches in turn: gap, match, gap, match, ..., gap.
+
+    One pass marks the matches with a character that the text does not have, one
+    cuts there. A text that has the mark already is read match by match.
+    """
+    marked = F.split(F.regexp_replace(text, f"({pattern})", f"{MARK}$1{MARK}"), MARK, -1)
+    gaps, found = F.split(text, pattern, -1), F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    single = F.flatten(F.transform(gaps, lambda g, i: F.array(g, F.get(found, i))))
+    return F.when(F.contains(text, F.lit(MARK)), single).otherwise(marked)
+
+
+def _placed(pieces: Column) -> Column:
+    """Array of (i, length of the text before it since the last match, match) of what ``_cut`` gives."""
+    n = F.floor(F.size(pieces) / 2).cast("int")
+    one = lambda i: F.struct(i.alias("i"), F.char_length(F.get(pieces, 2 * i)).alias("gap"), F.get(pieces, 2 * i + 1).alias("value"))
+    every = F.transform(F.sequence(F.lit(0), n), one)
+    return F.filter(every, lambda x: (x["i"] < n) & x["value"].isNotNull())
+
+
 def _matches(text: Column, pattern: str, kind: int) -> Column:
     """Array of (kind, i, length of the text before it since the last match, match)."""
-    gaps = F.split(text, pattern, -1)
-    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    return F.transform(found, lambda m, i: F.struct(F.lit(kind).alias("kind"), i.alias("i"), F.char_length(F.get(gaps, i)).alias("gap"), m.alias("value")))
+    return F.get(F.transform(F.array(_cut(text, pattern)), lambda p: F.transform(_placed(p), lambda x: F.struct(F.lit(kind).alias("kind"), x["i"].alias("i"), x["gap"].alias("gap"), x["value"].alias("value")))), F.lit(0))
 
 
 def base_spans(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
@@ -103,13 +123,10 @@ def _masked(text: Column, spans: Column) -> Column:
     return F.concat(last["out"], F.substring(text, (last["at"] + 1).cast("int"), F.char_length(text)))
 
 
-def _terms(text: Column) -> Column:
-    return F.regexp_extract_all(text, F.lit(TERM), F.lit(0))
-
-
 def _vocabulary(text: Column) -> Column:
     """The distinct terms, in lower case."""
-    return F.array_distinct(F.transform(F.array_distinct(_terms(text)), lambda m: F.lower(m)))
+    terms = F.array_remove(F.array_distinct(F.split(text, NO_TERM)), "")
+    return F.array_distinct(F.transform(terms, lambda m: F.lower(m)))
 
 
 def disclosing_terms(docs: DataFrame, every: DataFrame, spans: DataFrame, n_docs: int, text_col: str) -> DataFrame:
@@ -138,8 +155,8 @@ def disclosing_terms(docs: DataFrame, every: DataFrame, spans: DataFrame, n_docs
 
     told = held.join(telling, "entity").select("tid", "term").distinct()
     told = materialize(told, "pii-told")
-    rows = read.join(told.select("tid").distinct(), "tid", "left_semi").select("tid", _terms(F.col("masked")).alias("found"), F.split("masked", TERM, -1).alias("gaps"))
-    rows = rows.select("tid", F.inline(F.transform("found", lambda m, i: F.struct(i.alias("i"), F.char_length(F.get("gaps", i)).alias("gap"), m.alias("term")))))
+    rows = read.join(told.select("tid").distinct(), "tid", "left_semi").select("tid", _cut(F.col("masked"), TERM).alias("pieces"))
+    rows = rows.select("tid", F.inline(_placed(F.col("pieces")))).withColumnRenamed("value", "term")
     stop = F.sum(F.col("gap") + F.char_length("term")).over(W.partitionBy("tid").orderBy("i")).cast("long")
     rows = rows.select("tid", stop.alias("end"), F.char_length("term").alias("n"), F.lower("term").alias("term"))
     shown = rows.join(told, ["tid", "term"], "left_semi").select("tid", (F.col("end") - F.col("n")).alias("start"), "end")

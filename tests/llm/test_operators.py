@@ -432,7 +432,7 @@ def base_spans(t):
 
 
 def test_pii(spark, docs, empty):
-    odd = ["a@b.c+x@d.e a@b.cd@e.f", "1.2.3.4.5.6.7.8 999.1.2.3 0255.001.2.3", "+1 (234) 567-8901-- +1+1234567890", "9" * 20000, "a" * 20000 + "@", None, "", "4111 1111 1111 1111 4111-1111-1111-1112", "é@b.co 😀 x@y.zz. q@-.-", "a@b.c1.2.3.4"]
+    odd = ["a@b.c+x@d.e a@b.cd@e.f", "1.2.3.4.5.6.7.8 999.1.2.3 0255.001.2.3", "+1 (234) 567-8901-- +1+1234567890", "9" * 20000, "a" * 20000 + "@", None, "", "4111 1111 1111 1111 4111-1111-1111-1112", "é@b.co 😀 x@y.zz. q@-.-", "a@b.c1.2.3.4", "\ue000 a@b.co \ue000\ue000 1.2.3.4 x@y.zz\ue000", "a@b.co", "$1 a@b.co \\1 $"]
     telling = [f"{text(700 + i, 8)} secretword someone@example.org {text(800 + i, 8)}" for i in range(6)]
     rows = [(i, t) for i, t in enumerate(odd + telling + [text(900 + i, 30) for i in range(200)])]
     got = {r.doc_id: r for r in pii.find_personal_data(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
