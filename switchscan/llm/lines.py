@@ -12,10 +12,11 @@ into ``FINER`` segments of which EDITS edits spoil at most EDITS, so a linked
 pair agrees in the others. Lines that agree with no other in so much are done;
 the rest meet in blocks of their frequent segments.
 
-Lines that meet are compared by a few parities first (how often each of some
-characters occurs, odd or even: an edit changes two at most), then verified by a
-banded bit-parallel edit distance: a column of the band is 2 * EDITS + 1 bits,
-taken on by a few whole-number operations.
+Keys carry a line's parities (how often each of some characters occurs, odd or
+even: an edit changes two at most), so most lines that only share a segment part
+without their texts. The others are verified by a banded bit-parallel edit
+distance: a column of the band is 2 * EDITS + 1 bits, taken on by a few
+whole-number operations.
 
 Equal lines are one line with a count before anything is joined. A line of a
 document goes if an equal line stands earlier (in a document with a lower id, or
@@ -45,8 +46,10 @@ EDITS = 2
 FINER = 4
 #: Keys of at most FEW lines make pairs; the lines of others meet in blocks of about BLOCK lines.
 FEW, BLOCK = 16, 256
-#: Characters whose parities are compared.
-TOLD = "etaoinsrhldumc 0"
+#: Columns of the first look at two lines.
+LOOK = 12
+#: Characters whose parities are compared, 32 at most.
+TOLD = "etaoinsrhldumcgpfwyb ,.0123456E-"
 #: Lines that are more than one in so many of all have their decisions broadcast: at most so many rows.
 COMMON = 100_000
 
@@ -69,7 +72,7 @@ def _bounds(lines: DataFrame, edits: int) -> DataFrame:
     for less in range(edits + 1):
         lines = lines.withColumn(f"d{less}", F.floor((n - less) / parts).cast("int")).withColumn(f"m{less}", (n - less) % parts)
     starts = [(F.col(f"d{less}") * i + F.greatest(F.col(f"m{less}") - (parts - i), F.lit(0))).alias(f"s{less}_{i}") for less in range(edits + 1) for i in range(parts + 1)]
-    return lines.select("id", "line", "n", F.col("line").cast("binary").alias("bytes"), *starts)
+    return lines.select("id", "line", "n", "odd", F.col("line").cast("binary").alias("bytes"), *starts)
 
 
 def _either(keys: Callable[[Column], Column]) -> Column:
@@ -142,66 +145,93 @@ def finer_probe_keys(line: Column, n: Column, parts: int, edits: int) -> Column:
     return F.transform(_specs([(p, q, *m) for p in range(parts) for q in range(p + 1, parts) for m in moves]), lambda s: _rest_key(line, n, parts, s))
 
 
+def _codes(line: Column, start: Column, size: Column) -> Column:
+    return F.transform(F.split(F.substring(line, start + 1, size), F.lit("")), lambda c: F.ascii(c))
+
+
+def _band(x: Column, columns: int | None, edits: int) -> Column:
+    """The band (up, down, dist) after so many columns, or all, of struct a, b, m, n: codes, and how many.
+
+    Bit t of a column stands for the line ``t - edits`` off the diagonal; ``a``
+    has ``edits`` codes in front that nothing equals, and as many after as are
+    looked at. ``up`` and ``down`` are the places at which the distance rises or
+    falls by one from the bit before. While the band's last line lies within
+    ``a``, ``dist`` is followed along it, and then along the last character of ``a``.
+    """
+    width = 2 * edits + 1
+    full = (1 << width) - 1
+
+    def alike(i: Column) -> Column:
+        def bits(c: Column) -> Column:
+            out = F.lit(0)
+            for t in range(width):
+                out = out.bitwiseOR(F.when(F.get(x["a"], i + t) == c, 1 << t).otherwise(0))
+            return out
+
+        return F.struct(i.alias("i"), _let(F.get(x["b"], i), bits).alias("eq"))
+
+    def step(now: Column, column: Column) -> Column:
+        up, down, eq = now["up"], now["down"], column["eq"]
+        along = (eq.bitwiseAND(up) + up).bitwiseXOR(up).bitwiseOR(eq).bitwiseOR(down).bitwiseAND(full)
+
+        def onward(z: Column) -> Column:
+            right = F.bitwise_not(z.bitwiseOR(up)).bitwiseOR(down).bitwiseAND(full)
+            left, moved = z.bitwiseAND(up), F.shiftright(z, 1)
+            more = F.when(z < 1 << (width - 1), 1).otherwise(0)
+            if columns is None:
+                last = x["m"] - edits - column["i"] + width - 2  # the bit of the last character
+                place = F.when(last >= 0, F.pow(F.lit(2), last).cast("int")).otherwise(0)
+                bit = lambda v: F.when(v.bitwiseAND(place) != 0, 1).otherwise(0)
+                more = F.when(column["i"] < x["m"] - edits, more).otherwise(bit(right) - bit(left))
+            return F.struct(F.bitwise_not(moved.bitwiseOR(right)).bitwiseOR(left).bitwiseAND(full).alias("up"), moved.bitwiseAND(right).alias("down"), (now["dist"] + more).alias("dist"))
+
+        return _let(along, onward)
+
+    start = F.struct(F.lit(full - (1 << edits) + 1).alias("up"), F.lit(0).alias("down"), F.lit(edits).alias("dist"))
+    last = x["n"] - 1 if columns is None else F.lit(columns - 1)
+    return F.aggregate(F.transform(F.sequence(F.lit(0), last), alike), start, step)
+
+
 def distance(a: Column, b: Column, edits: int) -> Column:
     """Edit distance of two lines (structs of line, n), exact up to ``edits``; ``a`` is not longer, by ``edits`` at most.
 
-    What the lines begin and end with alike is left out first, in halving steps.
-    The rest is taken column by column: bit t of a column stands for the line
-    ``t - edits`` off the diagonal. ``up`` and ``down`` are the places at which
-    the distance rises or falls by one from the bit before. While the band's
-    last line lies within ``a``, the distance is followed along it, and then
-    along the last character of ``a``.
+    What the lines begin and end with alike is left out, in halving steps. A
+    first look at the columns after the beginning ends it where the whole band
+    is beyond ``edits`` already.
     """
-    width = 2 * edits + 1
-    full, least = (1 << width) - 1, 2 * edits
-    sizes = F.array(*[F.lit(1 << k) for k in range(1, 6)])
+    width, least = 2 * edits + 1, 2 * edits
+    pad = lambda k: F.array(*[F.lit(-1)] * k)
+    sizes = F.array(*[F.lit(1 << k) for k in range(1, 8)])
 
     def front(p: Column, d: Column) -> Column:
         size = F.floor(a["n"] / d).cast("int")
         same = (p + size <= a["n"] - least) & (F.substring(a["line"], p + 1, size) == F.substring(b["line"], p + 1, size))
         return p + F.when(same, size).otherwise(0)
 
-    def both(p: Column) -> Column:
+    def nearest(z: Column) -> Column:
+        """The least distance in a column of the band."""
+        values = [z["dist"]]
+        for t in range(width - 1, 0, -1):
+            bit = lambda v, t=t: F.shiftright(v, t).bitwiseAND(1)
+            values.append(values[-1] - bit(z["up"]) + bit(z["down"]))
+        return F.least(*values)
+
+    def after(p: Column) -> Column:
         def back(s: Column, d: Column) -> Column:
             size = F.floor(a["n"] / d).cast("int")
             of = lambda x: F.substring(x["line"], x["n"] - s - size + 1, size)
             return s + F.when((p + s + size <= a["n"] - least) & (of(a) == of(b)), size).otherwise(0)
 
-        return F.struct(p.alias("p"), F.aggregate(sizes, F.lit(0), back).alias("s"))
-
-    def cut(t: Column) -> Column:
-        pad = lambda k: F.array(*[F.lit(-1)] * k)
-        size = lambda x: x["n"] - t["p"] - t["s"]
-        codes = lambda x: F.transform(F.split(F.substring(x["line"], t["p"] + 1, size(x)), F.lit("")), lambda c: F.ascii(c))
-        return F.struct(F.concat(pad(edits), codes(a), pad(2 * edits)).alias("a"), codes(b).alias("b"), size(a).alias("m"), size(b).alias("n"))
-
-    def columns(x: Column) -> Column:
-        def alike(i: Column) -> Column:
-            out = F.lit(0)
-            for t in range(width):
-                out = out.bitwiseOR(F.when(F.get(x["a"], i + t) == F.get(x["b"], i), 1 << t).otherwise(0))
-            return F.struct(i.alias("i"), out.alias("eq"))
-
-        def step(now: Column, column: Column) -> Column:
-            up, down, eq = now["up"], now["down"], column["eq"]
-            along = (eq.bitwiseAND(up) + up).bitwiseXOR(up).bitwiseOR(eq).bitwiseOR(down).bitwiseAND(full)
-
-            def onward(z: Column) -> Column:
-                right = F.bitwise_not(z.bitwiseOR(up)).bitwiseOR(down).bitwiseAND(full)
-                left, moved = z.bitwiseAND(up), F.shiftright(z, 1)
-                last = x["m"] - edits - column["i"] + width - 2  # the bit of the last character
-                bit = lambda v: F.when(v.bitwiseAND(F.when(last >= 0, F.pow(F.lit(2), last).cast("int")).otherwise(0)) != 0, 1).otherwise(0)
-                more = F.when(column["i"] < x["m"] - edits, F.when(z < 1 << (width - 1), 1).otherwise(0)).otherwise(bit(right) - bit(left))
-                return F.struct(
-                    F.bitwise_not(moved.bitwiseOR(right)).bitwiseOR(left).bitwiseAND(full).alias("up"), moved.bitwiseAND(right).alias("down"), (now["dist"] + more).alias("dist")
-                )
+        def rest(s: Column) -> Column:
+            size = lambda x: x["n"] - p - s
+            return F.struct(F.concat(pad(edits), _codes(a["line"], p, size(a)), pad(2 * edits)).alias("a"), _codes(b["line"], p, size(b)).alias("b"), size(a).alias("m"), size(b).alias("n"))
 
-            return _let(along, onward)
+        look = F.struct(F.concat(pad(edits), _codes(a["line"], p, F.lit(LOOK + edits))).alias("a"), _codes(b["line"], p, F.lit(LOOK)).alias("b"))
+        whole = _let(_let(F.aggregate(sizes, F.lit(0), back), rest), lambda x: _band(x, None, edits)["dist"])
+        far = (a["n"] - p >= LOOK + 2 * edits) & (_let(_let(look, lambda x: _band(x, LOOK, edits)), nearest) > edits)
+        return F.when(far, edits + 1).otherwise(whole)
 
-        start = F.struct(F.lit(full - (1 << edits) + 1).alias("up"), F.lit(0).alias("down"), F.lit(edits).alias("dist"))
-        return F.aggregate(F.transform(F.sequence(F.lit(0), x["n"] - 1), alike), start, step, lambda z: z["dist"])
-
-    return _let(_let(_let(F.aggregate(sizes, F.lit(0), front), both), cut), columns)
+    return _let(F.aggregate(sizes, F.lit(0), front), after)
 
 
 def parities(line: Column) -> Column:
@@ -213,10 +243,14 @@ def parities(line: Column) -> Column:
     return out
 
 
+def _may_link(a: Column, b: Column, edits: int) -> Column:
+    return F.bit_count(a.bitwiseXOR(b)) <= 2 * edits
+
+
 def linked(a: Column, b: Column, edits: int) -> Column:
     """Whether two lines (structs of id, line, n, odd) are linked."""
     allowed = F.least(F.lit(edits), F.floor(F.greatest(a["n"], b["n"]) / 10).cast("int"))
-    alike = (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= allowed) & (F.bit_count(a["odd"].bitwiseXOR(b["odd"])) <= 2 * allowed)
+    alike = (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= allowed) & _may_link(a["odd"], b["odd"], edits)
     apart = F.when(a["n"] <= b["n"], distance(a, b, edits)).otherwise(distance(b, a, edits))
     return F.when(alike, (allowed > 0) & (apart <= allowed)).otherwise(False)
 
@@ -245,26 +279,27 @@ def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     linked with it.
     """
     # an edit needs a longer line of 10, which can meet one of 9; shorter lines are never linked
-    whole = lines.where(F.col("n") >= 9)
+    whole = lines.where(F.col("n") >= 9).withColumn("odd", parities(F.col("line")))
     long_enough = _bounds(whole, edits)
-    index = long_enough.select("id", F.explode(index_keys(edits)).alias("key")).select("key", F.col("id").alias("a"))
-    probe = long_enough.select("id", F.explode(probe_keys(edits)).alias("key")).select("key", F.col("id").alias("b"))
+    index = long_enough.select("id", "odd", F.explode(index_keys(edits)).alias("key")).select("key", F.col("id").alias("a"), F.col("odd").alias("odd_a"))
+    probe = long_enough.select("id", "odd", F.explode(probe_keys(edits)).alias("key")).select("key", F.col("id").alias("b"), F.col("odd").alias("odd_b"))
     heavy = materialize(index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW), "line-heavy")
     # a frequent key stands for its lines (id -1): every line of it is a probe of it too
-    stored = index.join(heavy, "key", "left_anti").unionByName(heavy.select("key", F.lit(-1).cast("long").alias("a")))
-    met = materialize(stored.hint("shuffle_hash").join(probe, "key").where("a <> b").select("a", "b").distinct(), "line-met")
+    stored = index.join(heavy, "key", "left_anti").unionByName(heavy.select("key", F.lit(-1).cast("long").alias("a"), F.lit(0).alias("odd_a")))
+    close = (F.col("a") < 0) | ((F.col("a") != F.col("b")) & _may_link(F.col("odd_a"), F.col("odd_b"), edits))
+    met = materialize(stored.hint("shuffle_hash").join(probe, "key").where(close).select("a", "b").distinct(), "line-met")
     pairs = met.where("a >= 0").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
-    row = F.struct("id", "line", "n", "first_doc", parities(F.col("line")).alias("odd")).alias("row")
+    row = F.struct("id", "line", "n", "first_doc", "odd").alias("row")
     needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    texts = materialize(lines.join(needed, "id", "left_semi").select("id", row), "line-texts")
+    texts = materialize(whole.join(needed, "id", "left_semi").select("id", row), "line-texts")
     left, right = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a")), texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
     a, b = F.col("row_a"), F.col("row_b")
     compared = pairs.join(left, "a").join(right, "b").where(linked(a, b, edits))
     gone = compared.select(F.when(_rank(a) > _rank(b), F.col("a")).otherwise(F.col("b")).alias("id"))
     if not heavy.isEmpty():
         live = materialize(whole.join(met.where("a < 0").select(F.col("b").alias("id")), "id", "left_semi"), "line-live")
-        sharing = materialize(live.join(_sharing(live, edits), "id", "left_semi").select("id", "line", "n", "first_doc", row), "line-sharing")
+        sharing = materialize(live.join(_sharing(live, edits), "id", "left_semi").select("id", "line", "n", "odd", row), "line-sharing")
         gone = gone.unionByName(_losing_in_blocks(sharing, heavy, edits))
     return gone.distinct()
 
