@@ -14,25 +14,31 @@ OUT = "meter_id int, s long, d boolean, event_s long"
 DETAIL = f"{OUT}, section_s long, w2_s long, dbscan_calls long, backward_steps long, resets long"
 
 
-def _rows(meter: int, w: np.ndarray, x: np.ndarray, have: np.ndarray, cfg: DetectorConfig, start: int = 0, first: int = 0) -> pd.DataFrame:
-    """Outputs of windows ``w``; those without a feature (``have`` false) are answered without being appended."""
-    own, out = w[have], []
-    results = {}
-    for at in range(first, len(x)):
-        stats: dict[str, int] = {}
-        start, event, section = detector.step(x, start, at, cfg, stats)
-        results[int(own[at])] = (event, section, start, stats)
-    begin = int(own[first]) if first < len(own) else 1 << 62
-    for k in w:
-        k = int(k)
-        if k < begin and have[np.searchsorted(w, k)]:
-            continue
-        event, section, after, stats = results.get(k, (None, None, None, {}))
-        where = None if event is None else int(own[event.position(cfg.event_pos)])
-        out.append((meter, k, event is not None, where, None if section is None else int(own[section]), int(own[after]) if after is not None and after < len(own) else None, stats.get("dbscan_calls", 0), stats.get("backward_steps", 0), stats.get("resets", 0)))
-    frame = pd.DataFrame(out, columns=["meter_id", "s", "d", "event_s", "section_s", "w2_s", "dbscan_calls", "backward_steps", "resets"])
-    for c in ("event_s", "section_s", "w2_s"):
-        frame[c] = frame[c].astype("Int64")
+def _rows(meter: int, w: np.ndarray, x: np.ndarray, have: np.ndarray, cfg: DetectorConfig, start: int = 0, first: int = 0, detail: bool = False) -> pd.DataFrame:
+    """Outputs of windows ``w`` from the ``first`` with a feature on; those without (``have`` false) are answered without being appended."""
+    own, stats, trace = w[have], {}, [] if detail else None
+    steps, _ = detector.run(x, cfg, start, first, stats if detail else None, trace)
+    place = np.cumsum(have) - 1  # of each window among those with a feature
+    asked = ~have | (place >= first)
+    at = np.where(have, place - first, -1)[asked]  # its step
+    none = np.iinfo(np.int64).min
+
+    def windows(values: list[int | None]) -> pd.arrays.IntegerArray:
+        """Window numbers of positions, null for none, for positions beyond the last, and for windows without a feature."""
+        k = np.array([none if v is None or v >= len(own) else v for v in [*values, None]], np.int64)[at]
+        return pd.arrays.IntegerArray(own[np.maximum(k, 0)].astype(np.int64) if len(own) else np.zeros(len(k), np.int64), k < 0)
+
+    found = [event is not None for _, event, _, _ in steps]
+    frame = pd.DataFrame({
+        "meter_id": np.full(len(at), meter, np.int32), "s": w[asked], "d": np.array([*found, False])[at],
+        "event_s": windows([None if event is None else event.position(cfg.event_pos) for _, event, _, _ in steps]),
+    })
+    if detail:
+        frame["section_s"] = windows([section for _, _, section, _ in steps])
+        frame["w2_s"] = windows([after for _, _, _, after in steps])
+        for name in ("dbscan_calls", "backward_steps", "resets"):
+            upto = np.array([0, *[t.get(name, 0) for t in trace]], np.int64)
+            frame[name] = np.array([*np.diff(upto), 0], np.int64)[at]
     return frame
 
 
@@ -48,8 +54,7 @@ def detect(features: DataFrame, cfg: DetectorConfig = DetectorConfig(), detail:
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("w")
         x, have = _points(pdf, cfg)
-        out = _rows(int(pdf.meter_id.iloc[0]), pdf.w.to_numpy(), x, have, cfg)
-        return out if detail else out[["meter_id", "s", "d", "event_s"]]
+        return _rows(int(pdf.meter_id.iloc[0]), pdf.w.to_numpy(), x, have, cfg, detail=detail)
 
     return features.select("meter_id", "w", *cfg.features).groupBy("meter_id").applyInPandas(run, DETAIL if detail else OUT)
 
@@ -100,8 +105,7 @@ def detect_chunked(features: DataFrame, cfg: DetectorConfig = DetectorConfig(),
         pdf = pdf.sort_values("w")
         x, have = _points(pdf, cfg)
         first = int(pdf.before.sum())
-        out = _rows(int(pdf.meter_id.iloc[0]), pdf.w.to_numpy(), x, have, cfg, first - int(pdf.entry.iloc[0]), first)
-        return out[["meter_id", "s", "d", "event_s"]]
+        return _rows(int(pdf.meter_id.iloc[0]), pdf.w.to_numpy(), x, have, cfg, first - int(pdf.entry.iloc[0]), first)
 
     return rows.join(entries, ["meter_id", "chunk"]).groupBy("meter_id", "chunk").applyInPandas(outputs, OUT)
 
