@@ -12,8 +12,8 @@ into ``FINER`` segments of which EDITS edits spoil at most EDITS, so a linked
 pair agrees in the others. Lines that agree with no other in so much are done;
 the rest meet in blocks of their frequent segments.
 
-Keys carry a line's parities (how often each of some characters occurs, odd or
-even: an edit changes two at most), so most lines that only share a segment part
+Keys carry how often a line has each of some characters (an edit changes two of
+these counts by one at most), so most lines that only share a segment part
 without their texts. The others are verified by a banded bit-parallel edit
 distance: a column of the band is 2 * EDITS + 1 bits, taken on by a few
 whole-number operations.
@@ -48,8 +48,8 @@ FINER = 4
 FEW, BLOCK = 16, 256
 #: Columns of the first look at two lines.
 LOOK = 12
-#: Characters whose parities are compared, 32 at most.
-TOLD = "etaoinsrhldumcgpfwyb ,.0123456E-"
+#: Characters that are counted, four at most, each up to 255.
+TOLD = "eant"
 #: Lines that are more than one in so many of all have their decisions broadcast: at most so many rows.
 COMMON = 100_000
 
@@ -72,7 +72,7 @@ def _bounds(lines: DataFrame, edits: int) -> DataFrame:
     for less in range(edits + 1):
         lines = lines.withColumn(f"d{less}", F.floor((n - less) / parts).cast("int")).withColumn(f"m{less}", (n - less) % parts)
     starts = [(F.col(f"d{less}") * i + F.greatest(F.col(f"m{less}") - (parts - i), F.lit(0))).alias(f"s{less}_{i}") for less in range(edits + 1) for i in range(parts + 1)]
-    return lines.select("id", "line", "n", "odd", F.col("line").cast("binary").alias("bytes"), *starts)
+    return lines.select("id", "line", "n", "told", F.col("line").cast("binary").alias("bytes"), *starts)
 
 
 def _either(keys: Callable[[Column], Column]) -> Column:
@@ -234,23 +234,24 @@ def distance(a: Column, b: Column, edits: int) -> Column:
     return _let(F.aggregate(sizes, F.lit(0), front), after)
 
 
-def parities(line: Column) -> Column:
-    """A bit for each character of ``TOLD``: whether it occurs an odd number of times."""
-    left = lambda c: F.octet_length(F.replace(line, F.lit(c), F.lit("")))
-    out = F.lit(0)
+def counted(line: Column) -> Column:
+    """How often each character of ``TOLD`` occurs, a byte for each."""
+    out = F.lit(0).cast("long")
     for k, c in enumerate(TOLD):
-        out = out.bitwiseOR(F.shiftleft((F.octet_length(line) - left(c)) % 2, k))
+        n = F.octet_length(line) - F.octet_length(F.replace(line, F.lit(c), F.lit("")))
+        out = out.bitwiseOR(F.shiftleft(F.least(n, F.lit(255)).cast("long"), 8 * k))
     return out
 
 
 def _may_link(a: Column, b: Column, edits: int) -> Column:
-    return F.bit_count(a.bitwiseXOR(b)) <= 2 * edits
+    byte = lambda x, k: F.shiftright(x, 8 * k).bitwiseAND(255)
+    return sum((F.abs(byte(a, k) - byte(b, k)) for k in range(1, len(TOLD))), F.abs(byte(a, 0) - byte(b, 0))) <= 2 * edits
 
 
 def linked(a: Column, b: Column, edits: int) -> Column:
-    """Whether two lines (structs of id, line, n, odd) are linked."""
+    """Whether two lines (structs of id, line, n, told) are linked."""
     allowed = F.least(F.lit(edits), F.floor(F.greatest(a["n"], b["n"]) / 10).cast("int"))
-    alike = (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= allowed) & _may_link(a["odd"], b["odd"], edits)
+    alike = (a["id"] != b["id"]) & (F.abs(a["n"] - b["n"]) <= allowed) & _may_link(a["told"], b["told"], edits)
     apart = F.when(a["n"] <= b["n"], distance(a, b, edits)).otherwise(distance(b, a, edits))
     return F.when(alike, (allowed > 0) & (apart <= allowed)).otherwise(False)
 
@@ -279,18 +280,18 @@ def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     linked with it.
     """
     # an edit needs a longer line of 10, which can meet one of 9; shorter lines are never linked
-    whole = lines.where(F.col("n") >= 9).withColumn("odd", parities(F.col("line")))
+    whole = lines.where(F.col("n") >= 9).withColumn("told", counted(F.col("line")))
     long_enough = _bounds(whole, edits)
-    index = long_enough.select("id", "odd", F.explode(index_keys(edits)).alias("key")).select("key", F.col("id").alias("a"), F.col("odd").alias("odd_a"))
-    probe = long_enough.select("id", "odd", F.explode(probe_keys(edits)).alias("key")).select("key", F.col("id").alias("b"), F.col("odd").alias("odd_b"))
+    index = long_enough.select("id", "told", F.explode(index_keys(edits)).alias("key")).select("key", F.col("id").alias("a"), F.col("told").alias("told_a"))
+    probe = long_enough.select("id", "told", F.explode(probe_keys(edits)).alias("key")).select("key", F.col("id").alias("b"), F.col("told").alias("told_b"))
     heavy = materialize(index.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > FEW), "line-heavy")
     # a frequent key stands for its lines (id -1): every line of it is a probe of it too
-    stored = index.join(heavy, "key", "left_anti").unionByName(heavy.select("key", F.lit(-1).cast("long").alias("a"), F.lit(0).alias("odd_a")))
-    close = (F.col("a") < 0) | ((F.col("a") != F.col("b")) & _may_link(F.col("odd_a"), F.col("odd_b"), edits))
+    stored = index.join(heavy, "key", "left_anti").unionByName(heavy.select("key", F.lit(-1).cast("long").alias("a"), F.lit(0).cast("long").alias("told_a")))
+    close = (F.col("a") < 0) | ((F.col("a") != F.col("b")) & _may_link(F.col("told_a"), F.col("told_b"), edits))
     met = materialize(stored.hint("shuffle_hash").join(probe, "key").where(close).select("a", "b").distinct(), "line-met")
     pairs = met.where("a >= 0").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
-    row = F.struct("id", "line", "n", "first_doc", "odd").alias("row")
+    row = F.struct("id", "line", "n", "first_doc", "told").alias("row")
     needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
     texts = materialize(whole.join(needed, "id", "left_semi").select("id", row), "line-texts")
     left, right = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a")), texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
@@ -299,7 +300,7 @@ def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     gone = compared.select(F.when(_rank(a) > _rank(b), F.col("a")).otherwise(F.col("b")).alias("id"))
     if not heavy.isEmpty():
         live = materialize(whole.join(met.where("a < 0").select(F.col("b").alias("id")), "id", "left_semi"), "line-live")
-        sharing = materialize(live.join(_sharing(live, edits), "id", "left_semi").select("id", "line", "n", "odd", row), "line-sharing")
+        sharing = materialize(live.join(_sharing(live, edits), "id", "left_semi").select("id", "line", "n", "told", row), "line-sharing")
         gone = gone.unionByName(_losing_in_blocks(sharing, heavy, edits))
     return gone.distinct()
 
