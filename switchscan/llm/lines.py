@@ -292,15 +292,17 @@ def losing_lines(lines: DataFrame, edits: int = EDITS) -> DataFrame:
     pairs = met.where("a >= 0").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
     row = F.struct("id", "line", "n", "first_doc", "told").alias("row")
-    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    # ids are written first, so that their size is known when the texts are fetched
+    needed = materialize(pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct(), "line-needed")
     texts = materialize(whole.join(needed, "id", "left_semi").select("id", row), "line-texts")
     left, right = texts.select(F.col("id").alias("a"), F.col("row").alias("row_a")), texts.select(F.col("id").alias("b"), F.col("row").alias("row_b"))
     a, b = F.col("row_a"), F.col("row_b")
     compared = pairs.join(left, "a").join(right, "b").where(linked(a, b, edits))
     gone = compared.select(F.when(_rank(a) > _rank(b), F.col("a")).otherwise(F.col("b")).alias("id"))
     if not heavy.isEmpty():
-        live = materialize(whole.join(met.where("a < 0").select(F.col("b").alias("id")), "id", "left_semi"), "line-live")
-        sharing = materialize(live.join(_sharing(live, edits), "id", "left_semi").select("id", "line", "n", "told", row), "line-sharing")
+        probing = materialize(met.where("a < 0").select(F.col("b").alias("id")), "line-probing")
+        live = materialize(whole.join(probing, "id", "left_semi"), "line-live")
+        sharing = materialize(live.join(materialize(_sharing(live, edits), "line-share-ids"), "id", "left_semi").select("id", "line", "n", "told", row), "line-sharing")
         gone = gone.unionByName(_losing_in_blocks(sharing, heavy, edits))
     return gone.distinct()
 
