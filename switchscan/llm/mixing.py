@@ -100,7 +100,8 @@ def copy_plan(classes: DataFrame, targets: DataFrame, max_repeat: float) -> Data
 
 def pareto_rank(key: Column, probability: Column, seed: int) -> Column:
     """Odds of a uniform number over odds of inclusion, brought into (0, 1) without changing the order."""
-    u = (F.shiftrightunsigned(F.xxhash64(F.lit(seed), key), 11) + 0.5) / float(2**53)
+    digits = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(key.cast("string"), F.lit(""))).cast("binary"))
+    u = (F.conv(F.substring(digits, 1, 13), 16, 10).cast("long") + 0.5) / float(2**52)
     q = (u / (1 - u)) / (probability / (1 - probability))
     return q / (1 + q)
 
@@ -152,3 +153,31 @@ def mix_sources(
     more = (F.col("odds_of") > TINY) & F.when(F.col("below").isNull(), F.lit(True)).otherwise((rank < F.col("below")) | (rank <= F.col("cut_q")))
     out = rows.withColumn("copies", (F.col("whole") + F.when(more, 1).otherwise(0)).cast("int")).withColumn("taken", F.col("size") * F.col("copies"))
     return out.select(*made, *(unpacked(out.drop("doc_id"), "row", made) if keep_text else []))
+
+
+def oracle(weights: tuple[float, ...] = (1.0, 2.0, 3.0), share: float = 1.0, most: float = 3.0, seed: int = 20) -> str:
+    """The mix in DuckDB: the budget poured over sources and then over length classes, each by sorting what fills first; a plain running sum for the draw."""
+    word = "'[^\\x20\\x09-\\x0D]+'"
+    return f"""WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), {word})) AS size FROM documents),
+c AS (SELECT *, CASE WHEN size > 0 THEN floor(log2(size)) + 1 ELSE 0 END AS cls FROM d),
+s AS (SELECT source, sum(size) AS source_size, [{", ".join(map(str, weights))}][(row_number() OVER (ORDER BY source NULLS LAST) - 1) % {len(weights)} + 1] AS w FROM c GROUP BY source),
+cap AS (SELECT *, {most} * source_size AS cap, {share} * sum(source_size) OVER () AS budget, row_number() OVER (ORDER BY {most} * source_size / w, source NULLS LAST) AS r FROM s),
+fill AS (SELECT *, coalesce(sum(cap) OVER (ORDER BY r ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) + cap / w * sum(w) OVER (ORDER BY r ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) <= budget * (1 + {TINY}) AS is_full FROM cap),
+t AS (SELECT source, source_size, CASE WHEN is_full THEN cap ELSE w * (budget - coalesce(sum(cap) FILTER (is_full) OVER (), 0)) / sum(w) FILTER (NOT is_full) OVER () END AS target FROM fill),
+k AS (SELECT c.source, cls, sum(size) AS words, 1 + cls / 32.0 AS kw FROM c GROUP BY ALL),
+kf AS (SELECT k.*, t.source_size, t.target, {most} * coalesce(sum(words) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)
+ + {most} / kw * sum(kw * words) OVER (o ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) <= t.target * (1 + {TINY}) + {TINY} AS is_full
+ FROM k JOIN t ON t.source IS NOT DISTINCT FROM k.source WINDOW o AS (PARTITION BY k.source ORDER BY cls DESC)),
+kl AS (SELECT *, CASE WHEN is_full THEN {most} ELSE greatest(0, coalesce(kw * (target - {most} * coalesce(sum(words) FILTER (is_full) OVER p, 0)) / nullif(sum(kw * words) FILTER (NOT is_full) OVER p, 0), 0)) END AS copies FROM kf WINDOW p AS (PARTITION BY source)),
+plan AS (SELECT *, floor(copies + {TINY}) AS whole, greatest(0, copies - floor(copies + {TINY})) AS share FROM kl),
+u AS (SELECT c.*, p.whole, p.share, p.source_size, p.target, (('0x' || substr(md5('{seed}:' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 13))::BIGINT + 0.5) / {2**52} AS u FROM c JOIN plan p ON p.source IS NOT DISTINCT FROM c.source AND p.cls = c.cls),
+q AS (SELECT *, (u / (1 - u)) / (share / (1 - share)) AS odds FROM u),
+drawn AS (SELECT source, odds, sum(size) OVER (PARTITION BY source ORDER BY odds) AS upto FROM q WHERE share > {TINY}),
+rest AS (SELECT source, sum(share * words) AS rest FROM plan GROUP BY source),
+near AS (SELECT d.source, min_by(d.odds, abs(d.upto - r.rest)) AS odds, min(abs(d.upto - r.rest)) AS off, any_value(r.rest) AS rest FROM drawn d JOIN rest r ON r.source IS NOT DISTINCT FROM d.source GROUP BY d.source)
+SELECT doc_id, CAST(size AS BIGINT) AS size, CAST(q.source_size AS BIGINT) AS source_size, round(q.target, 4) AS target,
+ CAST(size * (whole + CASE WHEN share > {TINY} AND n.off < n.rest AND q.odds <= n.odds THEN 1 ELSE 0 END) AS BIGINT) AS taken
+FROM q LEFT JOIN near n ON n.source IS NOT DISTINCT FROM q.source"""
+
+
+ORACLE = oracle()

@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from switchscan.llm import decontaminate
+from switchscan.llm import decontaminate, mixing
 from switchscan.llm.embeddings import near_duplicates
 from switchscan.llm.jaccard import jaccard_groups
 from switchscan.llm.language import identify_languages
@@ -22,7 +23,8 @@ TOKENIZER = "word_bpe_49k.json"
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mix_sources(table(spark, sf_dir, "documents"))
+    mixed = mix_sources(table(spark, sf_dir, "documents"))
+    return mixed.select("doc_id", "size", "source_size", F.round("target", 4).alias("target"), "taken")
 
 
 def op2_prefix_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -69,4 +71,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_prefix_decontamination": decontaminate.ORACLE}
+    return {"op1_mix_sources": mixing.ORACLE, "op2_prefix_decontamination": decontaminate.ORACLE}
