@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from switchscan.config import DetectorConfig
+from switchscan.config import W1_SIZE, DetectorConfig
 from switchscan.operators import detector
 
 OUT = "meter_id int, s long, d boolean, event_s long"
@@ -110,6 +110,12 @@ def detect_chunked(features: DataFrame, cfg: DetectorConfig = DetectorConfig(),
     return rows.join(entries, ["meter_id", "chunk"]).groupBy("meter_id", "chunk").applyInPandas(outputs, OUT)
 
 
+def by_tuple(out: DataFrame, size: int = W1_SIZE, origin: int = 0) -> DataFrame:
+    """The outputs with the id of a window's last sample in place of its number."""
+    last = lambda c: (F.col(c) * size + (origin + size - 1)).alias(c)
+    return out.select("meter_id", last("s"), "d", last("event_s"))
+
+
 def _latest():
     from pyspark.sql import Window as W
 

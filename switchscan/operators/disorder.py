@@ -14,8 +14,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from switchscan.config import MAX_DELAY_WINDOWS, DetectorConfig, FeatureConfig, WaitFraction, WaitK, WaitQuantile
-from switchscan.operators.batch import detect
-from switchscan.operators.features import with_powers
+from switchscan.operators.batch import detect_chunked
+from switchscan.operators.features import extract_features, partial_sums, with_powers
+from switchscan.sources.scratch import materialize
 
 #: Positions of one piece of the two-level running maximum.
 PIECE = 1_000_000
@@ -36,11 +37,6 @@ def with_lateness(arrivals: DataFrame) -> DataFrame:
     return frontier(arrivals).withColumn("lateness", F.col("frontier") - F.col("i"))
 
 
-def _due(seen: DataFrame, size: int) -> DataFrame:
-    span = seen.groupBy("meter_id").agg(F.min(F.expr(f"i div {size}")).alias("lo"), F.max(F.expr(f"i div {size}")).alias("hi"), F.max("pos").alias("last_pos"))
-    return span.select("meter_id", "last_pos", F.explode(F.sequence("lo", "hi")).alias("w"))
-
-
 def _with_waits(seen: DataFrame, policy: WaitQuantile, size: int) -> DataFrame:
     """``seen`` with the windows to wait: the quantile of lateness over the arrivals of the steps before, one step being ``size`` arrivals.
 
@@ -57,53 +53,77 @@ def _with_waits(seen: DataFrame, policy: WaitQuantile, size: int) -> DataFrame:
     return stepped.join(summed.select("meter_id", "_step", enough.alias("wait")), ["meter_id", "_step"]).drop("_step")
 
 
-def emit_positions(arrivals: DataFrame, policy=WaitK(), size: int = 1000) -> DataFrame:
+def _firsts(cells: DataFrame) -> DataFrame:
+    """(meter_id, w, seen, until): the windows that were the least one seen, from when to when."""
+    arrived = cells.groupBy("meter_id", "w").agg(F.min("first.pos").alias("seen"))
+    before = W.partitionBy("meter_id").orderBy("seen").rowsBetween(W.unboundedPreceding, -1)
+    least = arrived.withColumn("lower", F.min("w").over(before)).where("lower is null or w < lower")
+    return least.select("meter_id", "w", "seen", F.lead("seen").over(W.partitionBy("meter_id").orderBy("seen")).alias("until"))
+
+
+def emit_positions(arrivals: DataFrame, policy=WaitK(), size: int = 1000, origin: int = 0) -> DataFrame:
     """(meter_id, w, emit_pos, frontier): where each window is answered, in window order and once.
 
     A window is ready when the policy's share of it is there, or when an id
     beyond its end by more than k windows was seen; at the end of the stream all
-    are. The crossing of a bound is looked up among the frontier's own windows,
-    of which there are as many as windows, not samples.
+    are. The first window answered is the least one seen when it is ready, so a
+    stream may begin at any id. Samples are counted once, by their window and
+    the frontier's; all else is worked out from those counts.
     """
-    seen = frontier(arrivals)
-    due = _due(seen, size)
+    seen = frontier(arrivals.withColumn("i", F.col("i") - origin))
     if isinstance(policy, WaitQuantile):
         seen = _with_waits(seen, policy, size)
         bucket = F.expr(f"frontier div {size}") - F.col("wait")
     else:
         bucket = F.expr(f"frontier div {size}") - F.lit(policy.k)
     need = math.ceil(policy.theta * size) if isinstance(policy, WaitFraction) else size
-    crossed = seen.groupBy("meter_id", bucket.alias("w")).agg(F.min("pos").alias("pos"))
+    at = F.struct("pos", "frontier")
+    by = ["meter_id", F.expr(f"i div {size}").alias("w")]
+    cells = materialize(seen.groupBy(*by, bucket.alias("bucket")).agg(F.count("*").alias("n"), F.min(at).alias("first"), F.max(at).alias("last")), "cells")
+    span = cells.groupBy("meter_id").agg(F.min("w").alias("lo"), F.max("w").alias("hi"), F.max("last").alias("end"))
+    due = span.select("meter_id", "end", F.explode(F.sequence("lo", "hi")).alias("w"))
     # the first position at which the bound passes w or any later window
-    marks = due.select("meter_id", (F.col("w") + 1).alias("w"), F.lit(None).cast("long").alias("pos"), F.lit(True).alias("asked"))
-    marks = marks.unionByName(crossed.select("meter_id", "w", "pos", F.lit(False).alias("asked")))
+    crossed = cells.groupBy("meter_id", F.col("bucket").alias("w")).agg(F.min("first").alias("at"))
+    marks = due.select("meter_id", (F.col("w") + 1).alias("w"), F.lit(None).cast(cells.schema["first"].dataType).alias("at"), F.lit(True).alias("asked"))
+    marks = marks.unionByName(crossed.withColumn("asked", F.lit(False)))
     onward = W.partitionBy("meter_id").orderBy("w").rangeBetween(0, W.unboundedFollowing)
-    bound = marks.withColumn("bound", F.min("pos").over(onward)).where("asked").select("meter_id", (F.col("w") - 1).alias("w"), "bound")
+    bound = marks.withColumn("bound", F.min("at").over(onward)).where("asked").select("meter_id", (F.col("w") - 1).alias("w"), "bound")
     if need == size:
-        full = seen.groupBy("meter_id", F.expr(f"i div {size}").alias("w")).agg(F.count("*").alias("n"), F.max("pos").alias("full")).where(F.col("n") >= size).drop("n")
+        full = cells.groupBy("meter_id", "w").agg(F.sum("n").alias("n"), F.max("last").alias("full")).where(F.col("n") >= size).drop("n")
     else:
         rank = F.row_number().over(W.partitionBy("meter_id", "w").orderBy("pos"))
-        full = seen.withColumn("w", F.expr(f"i div {size}")).withColumn("r", rank).where(F.col("r") == need).select("meter_id", "w", F.col("pos").alias("full"))
-    ready = due.join(bound, ["meter_id", "w"], "left").join(full, ["meter_id", "w"], "left").withColumn("ready", F.least("bound", "full", "last_pos"))
+        full = seen.select(*by, "pos", "frontier").withColumn("r", rank).where(F.col("r") == need).select("meter_id", "w", at.alias("full"))
+    ready = due.join(bound, ["meter_id", "w"], "left").join(full, ["meter_id", "w"], "left")
+    ready = materialize(ready.select("meter_id", "w", F.least("bound", "full", "end").alias("ready")), "ready")
+    begun = _firsts(cells).join(ready, ["meter_id", "w"]).where(F.col("until").isNull() | (F.greatest("seen", F.col("ready.pos")) < F.col("until")))
+    begun = begun.groupBy("meter_id").agg(F.max("w").alias("begin"))
     order = W.partitionBy("meter_id").orderBy("w").rowsBetween(W.unboundedPreceding, W.currentRow)
-    emitted = ready.select("meter_id", "w", F.max("ready").over(order).alias("emit_pos"))
-    at = seen.select("meter_id", F.col("pos").alias("emit_pos"), "frontier")
-    return emitted.join(at, ["meter_id", "emit_pos"]).select("meter_id", "w", "emit_pos", "frontier")
+    emitted = ready.join(begun, "meter_id").where("w >= begin").select("meter_id", "w", F.max("ready").over(order).alias("at"))
+    return emitted.select("meter_id", "w", F.col("at.pos").alias("emit_pos"), (F.col("at.frontier") + origin).alias("frontier"))
 
 
 def features_at(arrivals: DataFrame, emit: DataFrame, cfg: FeatureConfig = FeatureConfig(by="id")) -> DataFrame:
     """Features of every due window from the samples that had arrived when it was answered; n = 0 and null powers without any."""
-    w = F.expr(f"i div {cfg.size}")
+    w = F.expr(f"(i - {cfg.origin}) div {cfg.size}")
     seen = arrivals.select("meter_id", w.alias("w"), "v", "c", "pos").join(emit.select("meter_id", "w", "emit_pos"), ["meter_id", "w"]).where("pos <= emit_pos")
-    sums = seen.groupBy("meter_id", "w").agg(F.count("*").alias("n"), F.sum(F.col("v") * F.col("c")).alias("svc"), F.sum(F.col("v") * F.col("v")).alias("svv"), F.sum(F.col("c") * F.col("c")).alias("scc"))
-    powers = with_powers(sums, F.lit(float(cfg.size)) if cfg.divisor == "nominal" else None)
+    powers = with_powers(partial_sums(seen), F.lit(float(cfg.size)) if cfg.divisor == "nominal" else None)
     return emit.select("meter_id", "w").join(powers, ["meter_id", "w"], "left").withColumn("n", F.coalesce("n", F.lit(0).cast("long")))
 
 
-def detect_disordered(arrivals: DataFrame, policy=WaitK(), cfg: DetectorConfig = DetectorConfig(), features: FeatureConfig = FeatureConfig(by="id")) -> DataFrame:
-    """One output a due window, from what had arrived when the policy answered."""
-    emit = emit_positions(arrivals, policy, features.size)
-    return detect(features_at(arrivals, emit, features), cfg)
+def detect_disordered(arrivals: DataFrame, policy=WaitK(), cfg: DetectorConfig = DetectorConfig(), features: FeatureConfig = FeatureConfig(by="id"), chunk_windows: int = 20_000) -> DataFrame:
+    """One output a due window, from what had arrived when the policy answered.
+
+    Detection runs in chunks; windows without samples are answered beside it.
+    """
+    emit = materialize(emit_positions(arrivals, policy, features.size, features.origin), "emit")
+    at = materialize(features_at(arrivals, emit, features), "features-at")
+    found = detect_chunked(at.where("p is not null"), cfg, chunk_windows).select("meter_id", F.col("s").alias("w"), "d", "event_s")
+    return at.select("meter_id", "w").join(found, ["meter_id", "w"], "left").select("meter_id", F.col("w").alias("s"), F.coalesce("d", F.lit(False)).alias("d"), "event_s")
+
+
+def detect_arrived(arrivals: DataFrame, cfg: DetectorConfig = DetectorConfig(), features: FeatureConfig = FeatureConfig(by="id"), chunk_windows: int = 20_000) -> DataFrame:
+    """What the detector says with all samples that ever arrive, in order: the reference without the missing ones."""
+    return detect_chunked(materialize(extract_features(arrivals, features), "arrived"), cfg, chunk_windows)
 
 
 def classify_absent(arrivals: DataFrame, bound: int = MAX_DELAY_WINDOWS * 1000) -> DataFrame:

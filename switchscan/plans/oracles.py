@@ -16,13 +16,18 @@ def published(feature_sql: str, cols: str = "p, s, q") -> str:
     return f"SELECT meter_id, w, n, {', '.join(f'round({c}, 6) AS {c}' for c in cols.split(', '))} FROM ({feature_sql})"
 
 
-def detector(feature_sql: str, cfg: DetectorConfig, tail: str) -> str:
+#: Points of the segments that are clustered; the streams switch before W2 is longer (checked).
+LENGTH = 40
+
+
+def detector(feature_sql: str, cfg: DetectorConfig, tail: str, length: int = LENGTH) -> str:
     """``tail`` reads from ``walk`` (meter_id, b, a, ev, sec) joined to ``pt`` (meter_id, o, w): one row a window.
 
-    Segments of at most max_w2 + 1 points are clustered all at once; the last
-    step follows the true beginning of W2 from window to window.
+    Segments of at most ``length`` + 1 points are clustered all at once; the last
+    step follows the true beginning of W2 from window to window, and fails if W2
+    ever holds more. So W2 is bounded by ``cfg.max_w2`` alone.
     """
-    length = cfg.max_w2
+    length = min(length, cfg.max_w2)
     x = [f"{c} / {cfg.scale}" for c in cfg.features]
     xs = ", ".join(f"{e} AS x{i}" for i, e in enumerate(x))
     diff = [f"(m.x{i} - n.x{i})" for i in range(len(x))]
@@ -35,7 +40,9 @@ def detector(feature_sql: str, cfg: DetectorConfig, tail: str) -> str:
 seg AS MATERIALIZED (SELECT m.meter_id, m.o AS a, n.o AS b FROM pt m JOIN pt n ON m.meter_id = n.meter_id AND n.o BETWEEN m.o AND m.o + {length}),
 nb AS MATERIALIZED (SELECT m.meter_id, m.o AS i, n.o AS j FROM pt m JOIN pt n ON m.meter_id = n.meter_id AND n.o BETWEEN m.o - {length} AND m.o + {length} WHERE {near}),
 core AS MATERIALIZED (SELECT seg.meter_id, a, b, i FROM seg JOIN nb ON seg.meter_id = nb.meter_id AND i BETWEEN a AND b AND j BETWEEN a AND b GROUP BY ALL HAVING count(*) >= {cfg.min_pts}),
-grow(meter_id, a, b, k, i) AS (SELECT meter_id, a, b, i, i FROM core UNION
+head AS MATERIALIZED (SELECT c.meter_id, c.a, c.b, c.i FROM core c JOIN nb ON nb.meter_id = c.meter_id AND nb.i = c.i AND nb.j <= c.i
+ JOIN core d ON d.meter_id = c.meter_id AND d.a = c.a AND d.b = c.b AND d.i = nb.j GROUP BY ALL HAVING min(nb.j) = c.i),
+grow(meter_id, a, b, k, i) AS (SELECT meter_id, a, b, i, i FROM head UNION
  SELECT g.meter_id, g.a, g.b, g.k, c.i FROM grow g JOIN nb ON nb.meter_id = g.meter_id AND nb.i = g.i AND nb.j > g.k JOIN core c ON c.meter_id = g.meter_id AND c.a = g.a AND c.b = g.b AND c.i = nb.j),
 named AS MATERIALIZED (SELECT meter_id, a, b, i, min(k) AS k FROM grow GROUP BY ALL),
 member AS (SELECT * FROM named UNION ALL
@@ -50,7 +57,7 @@ runs AS (SELECT *, sum(fresh) OVER (PARTITION BY meter_id, b ORDER BY a) AS isle
 rep AS MATERIALIZED (SELECT meter_id, b, a, r[1] AS sec, r[2] AS last1, r[3] AS first2 FROM (SELECT meter_id, b, a, struct_extract_at({reported}, 1) AS r1, {reported} AS r0 FROM runs) , LATERAL (SELECT [struct_extract_at(r0, 1), struct_extract_at(r0, 2), struct_extract_at(r0, 3)] AS r)),
 top AS (SELECT meter_id, max(o) AS n FROM pt GROUP BY meter_id),
 walk(meter_id, b, a, ev, sec, nxt) AS (SELECT meter_id, CAST(-1 AS BIGINT), CAST(0 AS BIGINT), CAST(NULL AS BIGINT), CAST(NULL AS BIGINT), CAST(0 AS BIGINT) FROM top UNION ALL
- SELECT k.meter_id, k.b, k.a, CAST({place} AS BIGINT), CAST(coalesce(r.sec, k.a) AS BIGINT), CAST(CASE WHEN r.a IS NOT NULL THEN {after} WHEN k.b - k.a + 1 > {length} THEN k.b + 1 ELSE k.a END AS BIGINT)
+ SELECT k.meter_id, k.b, k.a, CAST({place} AS BIGINT), CAST(coalesce(r.sec, k.a) AS BIGINT), CAST(CASE WHEN r.a IS NOT NULL THEN {after} WHEN k.b - k.a + 1 > {cfg.max_w2} THEN k.b + 1 WHEN k.b - k.a >= {length} THEN error('W2 is longer than the segments') ELSE k.a END AS BIGINT)
  FROM (SELECT walk.meter_id, walk.b + 1 AS b, walk.nxt AS a FROM walk JOIN top USING (meter_id) WHERE walk.b < top.n) k LEFT JOIN rep r ON r.meter_id = k.meter_id AND r.b = k.b AND r.a = k.a)
 {tail}"""
 
@@ -59,8 +66,8 @@ OUTPUTS = """SELECT y.meter_id, y.w AS s, ev IS NOT NULL AS d, e.w AS event_s FR
  LEFT JOIN pt e ON e.meter_id = walk.meter_id AND e.o = walk.ev WHERE walk.b >= 0"""
 
 
-def outputs(feature_sql: str, cfg: DetectorConfig) -> str:
-    return detector(feature_sql, cfg, OUTPUTS)
+def outputs(feature_sql: str, cfg: DetectorConfig, length: int = LENGTH) -> str:
+    return detector(feature_sql, cfg, OUTPUTS, length)
 
 
 def dbscan(points: str, dims: int, eps: float, min_pts: int, metric: str = "euclid") -> str:

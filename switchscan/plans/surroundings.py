@@ -150,12 +150,17 @@ add("join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT
 add("join_band", "SELECT l.event_id, r.event_id AS other FROM events l JOIN events r ON l.user_id = r.user_id AND l.event_id <> r.event_id AND abs(l.event_id - r.event_id) <= 20")(
     lambda s, d: (lambda e: band_join(e, e.withColumnRenamed("event_id", "other"), "event_id", "other", 20, "user_id").where("event_id <> other").select("event_id", "other"))(table(s, d, "events").select("event_id", "user_id"))
 )
+def _windows(s: SparkSession, d: str) -> DataFrame:
+    n = fx.schedule(s, d).groupBy("meter_id").agg((F.count("*") * fx.GAP + fx.GAP).alias("n"))
+    return n.select("meter_id", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("w"))
+
+
 add(
     "join_asof",
-    f"SELECT l.w, max_by(t.appliance, t.w0 * 1000 + t.toggle) AS appliance FROM (SELECT unnest(generate_series(0, 503)) AS w) l JOIN ({fx.schedule_sql()}) t ON t.w0 <= l.w GROUP BY 1",
+    f"SELECT l.w, max_by(t.appliance, t.w0 * 1000 + t.toggle) AS appliance FROM (SELECT unnest(generate_series(0, (SELECT count(*) FROM supplier) * {fx.GAP} + {fx.GAP - 1})) AS w) l JOIN ({fx.schedule_sql()}) t ON t.w0 <= l.w GROUP BY 1",
 )(
     lambda s, d: asof_join(
-        s.range(504).select(F.lit(0).alias("meter_id"), F.col("id").alias("w")), fx.schedule(s, d).groupBy("meter_id", F.col("w0").alias("w")).agg(F.max_by("appliance", "toggle").alias("appliance")), "w", "meter_id"
+        _windows(s, d), fx.schedule(s, d).groupBy("meter_id", F.col("w0").alias("w")).agg(F.max_by("appliance", "toggle").alias("appliance")), "w", "meter_id"
     ).where("appliance is not null").select("w", "appliance")
 )
 add("join_theta", f"SELECT t.toggle, count(*) AS later FROM ({fx.schedule_sql()}) t JOIN ({fx.schedule_sql()}) u ON t.w0 < u.w0 GROUP BY 1")(
@@ -171,7 +176,10 @@ add("agg_basic", "SELECT event_type, count(*) AS n, round(sum(value), 4) AS tota
     lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"), F.round(F.avg("value"), 6).alias("mean"), F.min("value").alias("least"), F.max("value").alias("most"), F.round(F.stddev_samp("value"), 6).alias("sd"), F.round(F.var_samp("value"), 4).alias("var"))
 )
 add("agg_distinct", "SELECT event_type, count(DISTINCT user_id) AS users FROM events GROUP BY 1")(lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users")))
-add("agg_approx_distinct")(lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users")))
+add("agg_approx_distinct", "SELECT event_type, count(DISTINCT user_id) AS users, true AS within FROM events GROUP BY 1")(
+    lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("users"), F.approx_count_distinct("user_id", 0.02).alias("about"))
+    .select("event_type", "users", (F.abs(F.col("about") - F.col("users")) <= 0.06 * F.col("users")).alias("within"))
+)
 add("agg_percentile", "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS p50, round(quantile_cont(value, 0.99), 6) AS p99 FROM events GROUP BY 1")(
     lambda s, d: table(s, d, "events").groupBy("event_type").agg(F.round(F.percentile("value", 0.5), 6).alias("p50"), F.round(F.percentile("value", 0.99), 6).alias("p99"))
 )

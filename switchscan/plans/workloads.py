@@ -22,9 +22,13 @@ from switchscan.sources import meter
 from switchscan.sources.scratch import folder, materialize
 
 WORKLOADS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
-#: W2 of the queries that SQL follows too: its segments grow with the cube of this.
-CFG = DetectorConfig(max_w2=30)
+CFG = DetectorConfig()
 BY_ID = FeatureConfig(by="id")
+#: Where samples come too late for their window, W2 grows to its bound, and SQL over all its segments takes too long. Queries
+#: named ..._w30 bound W2 by 30 instead and have SQL; those they are twins of are tested against the kernel alone.
+SHORT = DetectorConfig(max_w2=30)
+#: Windows of a chunk of a meter's history.
+CHUNK = 2_000
 
 
 def add(name: str, sql: str | None = None):
@@ -39,8 +43,12 @@ def shown(features: DataFrame, *cols: str) -> DataFrame:
     return features.select("meter_id", "w", "n", *[F.round(c, 6).alias(c) for c in cols or ("p", "s", "q")])
 
 
+def whole_features(samples: DataFrame, cfg: FeatureConfig = FeatureConfig()) -> DataFrame:
+    return materialize(extract_features(samples, cfg), "features")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = batch.detect(extract_features(fx.waveform(spark, sf_dir)), DetectorConfig()).where("d")
+    out = batch.detect_chunked(whole_features(fx.waveform(spark, sf_dir)), CFG, CHUNK).where("d")
     truth = fx.schedule(spark, sf_dir).select("meter_id", F.col("w0").alias("event_s"), "appliance", "toggle")
     return out.join(truth, ["meter_id", "event_s"], "left").orderBy("s")
 
@@ -82,7 +90,7 @@ add("q2_impute_phase", f"WITH raw AS MATERIALIZED ({F5_GAPS}) " + oracles.publis
 
 
 def q1(cfg: DetectorConfig = CFG, meters: int = 1):
-    return lambda s, d: batch.detect(extract_features(fx.waveform(s, d, meters=meters)), cfg)
+    return lambda s, d: batch.detect_chunked(whole_features(fx.waveform(s, d, meters=meters)), cfg, CHUNK)
 
 
 Q1_SQL = oracles.outputs(F4_FEATURES, CFG)
@@ -103,25 +111,38 @@ for _name, _cfg in {"q1_no_backward": _FORWARD, "q1_sections": CFG}.items():
         lambda s, d, cfg=_cfg: batch.detect(extract_features(fx.waveform(s, d)), cfg, detail=True).select("meter_id", "s", "d", "event_s", "section_s")
     )
 _NOISE = replace(CFG, scale=30_000.0)
-add("q1_events_noise", oracles.outputs(oracles.features(fx.DIRECT_EVENTS, 20), _NOISE))(lambda s, d: batch.detect(extract_features(fx.direct_events(s, d), FeatureConfig(size=20)), _NOISE))
-_CAPPED = "SELECT y.meter_id, y.w AS s, ev IS NOT NULL AS d, n.w AS w2_s FROM walk JOIN pt y ON y.meter_id = walk.meter_id AND y.o = walk.b LEFT JOIN pt n ON n.meter_id = walk.meter_id AND n.o = walk.nxt WHERE walk.b >= 0"
-add("q1_cap", oracles.detector(oracles.features(fx.constant_load_sql()), CFG, _CAPPED))(
+add("q1_events_noise", oracles.outputs(oracles.features(fx.DIRECT_EVENTS, 20), _NOISE, 100))(lambda s, d: batch.detect_chunked(whole_features(fx.direct_events(s, d), FeatureConfig(size=20)), _NOISE, CHUNK))
+#: On a constant load all windows are near each other, so there is no event and W2 is emptied whenever it has held one more than its bound.
+_CAPPED = f"""SELECT meter_id, w AS s, (SELECT max(p) - min(p) + max(q) - min(q) FROM f) / {CFG.scale} > {CFG.eps} AS d,
+ CASE WHEN (w + 1) % {CFG.max_w2 + 1} <> 0 THEN w // {CFG.max_w2 + 1} * {CFG.max_w2 + 1} WHEN w < (SELECT max(w) FROM f) THEN w + 1 END AS w2_s FROM f"""
+add("q1_cap", f"WITH f AS MATERIALIZED ({oracles.features(fx.constant_load_sql())}) {_CAPPED}")(
     lambda s, d: batch.detect(extract_features(fx.constant_load(s)), CFG, detail=True).select("meter_id", "s", "d", "w2_s")
 )
-add("q1_chunked", Q1_SQL)(lambda s, d: batch.detect_chunked(extract_features(fx.waveform(s, d)), CFG, 60))
-add("q1_relational", Q1_SQL)(lambda s, d: relational.detect_relational(extract_features(fx.waveform(s, d)), CFG))
-add("q1_stats")(lambda s, d: batch.detect(extract_features(fx.waveform(s, d)), DetectorConfig(), detail=True).groupBy("meter_id").agg(*[F.sum(c).alias(c) for c in ("dbscan_calls", "backward_steps", "resets")]))
+add("q1_chunked", Q1_SQL)(lambda s, d: batch.detect_chunked(whole_features(fx.waveform(s, d)), CFG, 60))
+add("q1_one_task", Q1_SQL)(lambda s, d: batch.detect(extract_features(fx.waveform(s, d)), CFG))
+add("q1_tuple_ids", f"SELECT meter_id, s * 1000 + 999 AS s, d, event_s * 1000 + 999 AS event_s FROM ({Q1_SQL})")(lambda s, d: batch.by_tuple(q1()(s, d)))
+# rows of the relational form grow with windows times the square of W2, so W2 is short here
+_SHORT = replace(CFG, max_w2=12)
+add("q1_relational", oracles.outputs(F4_FEATURES, _SHORT))(lambda s, d: relational.detect_relational(whole_features(fx.waveform(s, d)), _SHORT))
+_WORK = f"""SELECT meter_id, CAST(sum(loud + tries) AS BIGINT) AS dbscan_calls, CAST(sum(tries) AS BIGINT) AS backward_steps, CAST(sum(CASE WHEN ev IS NULL AND nxt = b + 1 AND a <> b + 1 THEN 1 ELSE 0 END) AS BIGINT) AS resets FROM
+ (SELECT k.meter_id, k.b, k.a, k.ev, k.nxt, CASE WHEN k.ev IS NULL THEN 0 ELSE k.sec - k.a + CASE WHEN k.sec < k.b THEN 1 ELSE 0 END END AS tries,
+  CASE WHEN pow(max(pt.x0) - min(pt.x0), 2) + pow(max(pt.x1) - min(pt.x1), 2) > {CFG.eps**2 * (1 - 1e-12)} THEN 1 ELSE 0 END AS loud
+  FROM walk k JOIN pt ON pt.meter_id = k.meter_id AND pt.o BETWEEN k.a AND k.b WHERE k.b >= 0 GROUP BY ALL) GROUP BY meter_id"""
+add("q1_stats", oracles.detector(F4_FEATURES, CFG, _WORK))(
+    lambda s, d: batch.detect(extract_features(fx.waveform(s, d)), CFG, detail=True).groupBy("meter_id").agg(*[F.sum(c).alias(c) for c in ("dbscan_calls", "backward_steps", "resets")])
+)
 add("delta_baseline", f"SELECT meter_id, w AS s, coalesce(abs(p - lag(p) OVER (PARTITION BY meter_id ORDER BY w)) > 1040000, false) AS d FROM ({F4_FEATURES})")(
     lambda s, d: batch.delta_detector(extract_features(fx.waveform(s, d)), 1_040_000)
 )
 F5 = fx.disordered_sql()
 _BY_POS = f"SELECT meter_id, pos AS i, v, c FROM ({F5})"
-add("unsorted_baseline", oracles.outputs(oracles.features(_BY_POS, where="WHERE n = 1000"), CFG))(
-    lambda s, d: batch.detect(extract_features(fx.disordered(s, d).select("meter_id", F.col("pos").alias("i"), "v", "c")), CFG)
-)
+for _name, _cfg in {"unsorted_baseline": CFG, "unsorted_baseline_w30": SHORT}.items():
+    add(_name, oracles.outputs(oracles.features(_BY_POS, where="WHERE n = 1000"), _cfg) if _cfg is SHORT else None)(
+        lambda s, d, cfg=_cfg: batch.detect_chunked(whole_features(fx.disordered(s, d).select("meter_id", F.col("pos").alias("i"), "v", "c")), cfg, CHUNK)
+    )
 
 
-def streamed(spark: SparkSession, rows: DataFrame, policy, cfg: DetectorConfig, pieces: int = 3) -> DataFrame:
+def streamed(spark: SparkSession, rows: DataFrame, policy, cfg: DetectorConfig, pieces: int = 3, late: str = "drop", features: FeatureConfig = BY_ID) -> DataFrame:
     """Outputs of the live detector: ``rows`` (with pos) written as files in arrival order, then the end of the stream."""
     from switchscan.streaming.live import detect_disordered_stream
 
@@ -134,7 +155,7 @@ def streamed(spark: SparkSession, rows: DataFrame, policy, cfg: DetectorConfig,
     end = rows.select("meter_id").distinct().select("meter_id", *[F.lit(None).cast(t).alias(c) for c, t in (("i", "long"), ("v", "double"), ("c", "double"), ("pos", "long"))])
     end.coalesce(1).write.parquet(f"{base}/in/part{pieces}")
     samples = meter.read_meter_stream(spark, f"{base}/in", files_per_trigger=1)
-    out = detect_disordered_stream(samples, policy, cfg)
+    out = detect_disordered_stream(samples, policy, cfg, features, late)
     query = out.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.read.parquet(f"{base}/out").select("meter_id", "s", "d", "event_s")
@@ -145,80 +166,82 @@ add("q1_stream", Q1_SQL)(lambda s, d: streamed(s, fx.waveform(s, d).withColumn("
 # -- query 2 ----------------------------------------------------------------------------------
 
 
-def emit_sql(arrivals: str, k: int = 20, need: int = 1000) -> str:
-    """(meter_id, w, emit_pos, frontier) after a CTE list: tables arr (the arrivals), em."""
+def emit_sql(arrivals: str, k: int = 20, need: int = 1000, quantile: tuple[float, int] | None = None) -> str:
+    """(meter_id, w, emit_pos, frontier) after a CTE list: tables arr (the arrivals), em. ``quantile``: share, and steps of 1,000 arrivals to look back."""
+    wait, waits = str(k), ""
+    if quantile:
+        wait = "coalesce((SELECT wait FROM waits WHERE waits.meter_id = arr.meter_id AND waits.step = arr.pos // 1000), 0)"
+        waits = f"""late AS MATERIALIZED (SELECT meter_id, pos // 1000 AS step, least((frontier - i + 999) // 1000, {k}) AS late, count(*) AS n FROM arr GROUP BY ALL),
+steps AS MATERIALIZED (SELECT meter_id, step, row_number() OVER (PARTITION BY meter_id ORDER BY step) AS r FROM (SELECT DISTINCT meter_id, step FROM late)),
+told AS MATERIALIZED (SELECT s.meter_id, s.step, l.late, sum(l.n) AS n FROM steps s JOIN steps p ON p.meter_id = s.meter_id AND p.r BETWEEN s.r - {quantile[1]} AND s.r - 1
+ JOIN late l ON l.meter_id = p.meter_id AND l.step = p.step GROUP BY ALL),
+waits AS MATERIALIZED (SELECT meter_id, step, sum(CASE WHEN upto < {quantile[0]} * total THEN 1 ELSE 0 END) AS wait FROM
+ (SELECT t.meter_id, t.step, b.b, sum(CASE WHEN t.late <= b.b THEN t.n ELSE 0 END) AS upto, sum(t.n) AS total FROM told t, (SELECT unnest(generate_series(0, {k})) AS b) b GROUP BY ALL) GROUP BY ALL),
+"""
     return f"""arr AS MATERIALIZED (SELECT *, i // 1000 AS aw, max(i) OVER (PARTITION BY meter_id ORDER BY pos) AS frontier FROM ({arrivals})),
-fb AS MATERIALIZED (SELECT meter_id, frontier // 1000 AS f, min(pos) AS pos FROM arr GROUP BY ALL),
+{waits}fb AS MATERIALIZED (SELECT meter_id, frontier // 1000 - {wait} AS f, min(pos) AS pos FROM arr GROUP BY ALL),
 due AS (SELECT meter_id, lastpos, unnest(generate_series(lo, hi)) AS w FROM (SELECT meter_id, min(aw) AS lo, max(aw) AS hi, max(pos) AS lastpos FROM arr GROUP BY meter_id)),
 fill AS (SELECT meter_id, aw AS w, pos FROM (SELECT meter_id, aw, pos, row_number() OVER (PARTITION BY meter_id, aw ORDER BY pos) AS r FROM arr) WHERE r = {need}),
-ready AS (SELECT d.meter_id, d.w, least(d.lastpos, coalesce(fill.pos, d.lastpos), coalesce((SELECT min(fb.pos) FROM fb WHERE fb.meter_id = d.meter_id AND fb.f >= d.w + 1 + {k}), d.lastpos)) AS pos
- FROM due d LEFT JOIN fill ON fill.meter_id = d.meter_id AND fill.w = d.w),
+onward AS (SELECT meter_id, f, pos, min(pos) OVER (PARTITION BY meter_id ORDER BY f DESC) AS least FROM fb),
+bound AS (SELECT due.meter_id, due.w, onward.least FROM due ASOF JOIN onward ON due.meter_id = onward.meter_id AND due.w + 1 <= onward.f),
+ready AS (SELECT d.meter_id, d.w, least(d.lastpos, coalesce(fill.pos, d.lastpos), coalesce(bound.least, d.lastpos)) AS pos
+ FROM due d LEFT JOIN fill ON fill.meter_id = d.meter_id AND fill.w = d.w LEFT JOIN bound ON bound.meter_id = d.meter_id AND bound.w = d.w),
 em AS MATERIALIZED (SELECT e.meter_id, e.w, e.emit_pos, arr.frontier FROM (SELECT meter_id, w, max(pos) OVER (PARTITION BY meter_id ORDER BY w) AS emit_pos FROM ready) e JOIN arr ON arr.meter_id = e.meter_id AND arr.pos = e.emit_pos)"""
 
 
-def at_sql(arrivals: str, k: int, need: int = 1000) -> str:
+def at_sql(arrivals: str, k: int, need: int = 1000, quantile: tuple[float, int] | None = None) -> str:
     """Features at the answers, null where a window had no samples."""
     seen = "SELECT arr.meter_id, arr.i, v, c FROM arr JOIN em ON em.meter_id = arr.meter_id AND em.w = arr.aw AND arr.pos <= em.emit_pos"
-    return f"WITH {emit_sql(arrivals, k, need)} SELECT em.meter_id, em.w, coalesce(n, 0) AS n, p, s, q FROM em LEFT JOIN ({oracles.features(seen)}) f USING (meter_id, w)"
+    return f"WITH {emit_sql(arrivals, k, need, quantile)} SELECT em.meter_id, em.w, coalesce(n, 0) AS n, p, s, q FROM em LEFT JOIN ({oracles.features(seen)}) f USING (meter_id, w)"
 
 
-def q2_sql(arrivals: str, k: int, need: int = 1000) -> str:
-    tail = f"""SELECT f.meter_id, f.w AS s, o.ev IS NOT NULL AS d, o.event_s FROM (SELECT DISTINCT meter_id, w FROM ({at_sql(arrivals, k, need)})) f
+def q2_sql(arrivals: str, k: int, need: int = 1000, quantile: tuple[float, int] | None = None, cfg: DetectorConfig = CFG) -> str:
+    tail = """SELECT f.meter_id, f.w AS s, o.ev IS NOT NULL AS d, o.event_s FROM (SELECT DISTINCT meter_id, w FROM src) f
  LEFT JOIN (SELECT y.meter_id, y.w, ev, e.w AS event_s FROM walk JOIN pt y ON y.meter_id = walk.meter_id AND y.o = walk.b LEFT JOIN pt e ON e.meter_id = walk.meter_id AND e.o = walk.ev WHERE walk.b >= 0) o ON o.meter_id = f.meter_id AND o.w = f.w"""
-    return oracles.detector(at_sql(arrivals, k, need), CFG, tail)
+    return oracles.detector("SELECT * FROM src", cfg, tail).replace("WITH RECURSIVE ", f"WITH RECURSIVE src AS MATERIALIZED ({at_sql(arrivals, k, need, quantile)}), ", 1)
 
 
-def q2(policy, **how):
-    return lambda s, d: disorder.detect_disordered(fx.disordered(s, d, **how), policy, CFG)
+def q2(policy, cfg: DetectorConfig = CFG, **how):
+    return lambda s, d: disorder.detect_disordered(materialize(fx.disordered(s, d, **how), "arrivals"), policy, cfg, chunk_windows=CHUNK)
 
 
-for _k in (0, 1, 5, 20):
-    add(f"q2_wait{_k}", q2_sql(F5, _k))(q2(WaitK(_k)))
-add("q2_fraction", q2_sql(F5, 20, 900))(q2(WaitFraction(0.9, 20)))
+def add_q2(name: str, run: Callable, *sql) -> None:
+    """``run`` of a detector configuration, under ``name``, and with a short W2 and SQL beside it."""
+    add(name)(run(CFG))
+    add(f"{name}_w30", q2_sql(F5, *sql, cfg=SHORT))(run(SHORT))
+
+
+for _k in (0, 1, 5):
+    add_q2(f"q2_wait{_k}", lambda cfg, k=_k: q2(WaitK(k), cfg), _k)
+add("q2_wait20", q2_sql(F5, 20))(q2(WaitK(20)))
+add_q2("q2_fraction", lambda cfg: q2(WaitFraction(0.9, 20), cfg), 20, 900)
 add("q2_missing_only", q2_sql(F5_GAPS, 20))(q2(WaitK(20), late=False))
 add("q2_late_only", q2_sql(fx.disordered_sql(missing=False), 20))(q2(WaitK(20), missing=False))
-add("q2_quantile")(q2(WaitQuantile(0.99, 5000)))
+add_q2("q2_quantile", lambda cfg: q2(WaitQuantile(0.99, 5000), cfg), 20, 1000, (0.99, 5))
 add("q2_emit_positions", f"WITH {emit_sql(F5, 5)} SELECT meter_id, w, emit_pos, frontier FROM em")(lambda s, d: disorder.emit_positions(fx.disordered(s, d), WaitK(5)))
 _CLASS = f"""WITH arr AS (SELECT *, max(i) OVER (PARTITION BY meter_id ORDER BY pos) AS frontier FROM ({F5})), ids AS (SELECT unnest(generate_series(0, (SELECT max(i) FROM arr))) AS i)
 SELECT 0 AS meter_id, CASE WHEN arr.i IS NULL THEN CASE WHEN (SELECT max(i) FROM arr) > ids.i + 20000 THEN 'missing' ELSE 'undecided' END WHEN frontier > arr.i THEN 'late' ELSE 'on_time' END AS class, count(*) AS n
 FROM ids LEFT JOIN arr ON arr.i = ids.i GROUP BY ALL"""
 add("q2_classify_absent", _CLASS)(lambda s, d: disorder.classify_absent(fx.disordered(s, d)).groupBy("meter_id", "class").agg(F.count("*").alias("n")))
-add("q2_stream", q2_sql(F5, 5))(lambda s, d: streamed(s, fx.disordered(s, d), WaitK(5), CFG))
-add("audit_outputs", f"SELECT meter_id, count(*) AS n, count(DISTINCT s) AS n_distinct, min(s) AS first_s, max(s) AS last_s, true AS complete FROM ({q2_sql(F5, 5)}) GROUP BY meter_id")(
-    lambda s, d: scoring.audit_outputs(disorder.detect_disordered(fx.disordered(s, d), WaitK(5), CFG))
+add_q2("q2_stream", lambda cfg: lambda s, d: streamed(s, fx.disordered(s, d), WaitK(5), cfg), 5)
+add_q2("q2_stream_quantile", lambda cfg: lambda s, d: streamed(s, fx.disordered(s, d), WaitQuantile(0.99, 5000), cfg), 20, 1000, (0.99, 5))
+#: A stream whose first id is not 0.
+_FAR = 7_000_000
+add("q2_stream_first_id", f"SELECT meter_id, s + {_FAR // 1000} AS s, d, event_s + {_FAR // 1000} AS event_s FROM ({q2_sql(F5, 20)})")(
+    lambda s, d: streamed(s, fx.disordered(s, d).withColumn("i", F.col("i") + _FAR), WaitK(20), CFG)
+)
+add("q2_origin", q2_sql(F5, 20))(lambda s, d: disorder.detect_disordered(materialize(fx.disordered(s, d).withColumn("i", F.col("i") + _FAR), "arrivals"), WaitK(20), CFG, replace(BY_ID, origin=_FAR), CHUNK))
+# late samples change windows that are still in W2: no SQL, see tests/test_whole.py
+add("q2_repair")(lambda s, d: streamed(s, fx.disordered(s, d), WaitK(0), CFG, late="repair"))
+add("audit_outputs", f"SELECT meter_id, count(*) AS n, count(DISTINCT w) AS n_distinct, min(w) AS first_s, max(w) AS last_s, true AS complete FROM (WITH {emit_sql(F5, 5)} SELECT * FROM em) GROUP BY meter_id")(
+    lambda s, d: scoring.audit_outputs(q2(WaitK(5))(s, d))
 )
 
-# -- the whole events table, W2 up to the task's bound: too long for SQL, see tests/test_whole.py ----
-
-WHOLE = DetectorConfig()
-
-
-def _whole_features(s: SparkSession, d: str, meters: int = 1) -> DataFrame:
-    return materialize(extract_features(fx.waveform(s, d, None, meters)), "whole-features")
-
-
-def whole_q1(cfg: DetectorConfig = WHOLE, meters: int = 1):
-    return lambda s, d: batch.detect_chunked(_whole_features(s, d, meters), cfg, 2_000)
-
-
-def whole_q2(policy, **how):
-    return lambda s, d: disorder.detect_disordered(materialize(fx.disordered(s, d, None, **how), "whole-arrivals"), policy, WHOLE)
-
+# -- the whole events table: 100 times the stream above, too long for SQL, see tests/test_whole.py ----
 
-add("feat_waveform_whole")(lambda s, d: shown(extract_features(fx.waveform(s, d, None))))
-add("q1_detect_whole")(whole_q1())
-add("q1_multi_meter_whole")(whole_q1(meters=4))
-for _name, _cfg in VARIANTS.items():
-    add(f"{_name}_whole")(whole_q1(replace(_cfg, max_w2=WHOLE.max_w2)))
-for _name, _cfg in {"q1_no_backward": replace(WHOLE, backward=False), "q1_sections": WHOLE}.items():
-    add(f"{_name}_whole")(lambda s, d, cfg=_cfg: batch.detect(_whole_features(s, d), cfg, detail=True).select("meter_id", "s", "d", "event_s", "section_s"))
-for _k in (0, 1, 5, 20):
-    add(f"q2_wait{_k}_whole")(whole_q2(WaitK(_k)))
-add("q2_fraction_whole")(whole_q2(WaitFraction(0.9, 20)))
-add("q2_missing_only_whole")(whole_q2(WaitK(20), late=False))
-add("q2_late_only_whole")(whole_q2(WaitK(20), missing=False))
-add("q2_quantile_whole")(whole_q2(WaitQuantile(0.99, 5000)))
-add("match_events_whole")(lambda s, d: scoring.match_events(whole_q1()(s, d), fx.schedule(s, d, None)).select(*[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1", "mean_offset")]))
+add("feat_waveform_events")(lambda s, d: shown(extract_features(fx.waveform(s, d, of="events"))))
+add("q1_detect_events")(lambda s, d: batch.detect_chunked(whole_features(fx.waveform(s, d, of="events")), CFG, CHUNK))
+add("q1_multi_meter_events")(lambda s, d: batch.detect_chunked(whole_features(fx.waveform(s, d, meters=4, of="events")), CFG, CHUNK))
 
 # -- scoring ----------------------------------------------------------------------------------
 
@@ -227,7 +250,7 @@ def placed(out: DataFrame) -> DataFrame:
     return out.withColumn("pos", F.row_number().over(W.partitionBy("meter_id").orderBy("s")))
 
 
-add("score_valid", "SELECT true AS valid, CAST(0 AS BIGINT) AS n_diff")(lambda s, d: scoring.is_valid(placed(q1()(s, d)), placed(batch.detect_chunked(extract_features(fx.waveform(s, d)), CFG, 60))))
+add("score_valid", "SELECT true AS valid, CAST(0 AS BIGINT) AS n_diff")(lambda s, d: scoring.is_valid(placed(q1()(s, d)), placed(batch.detect(extract_features(fx.waveform(s, d)), CFG))))
 
 
 def _spoiled(out: DataFrame) -> DataFrame:
@@ -276,37 +299,57 @@ for _name, _args in {"score_timeliness": ("clamped", "tuple", 1000.0), "score_ti
     add(_name, " UNION ALL ".join(_time_sql(k, *_args) for k in KS))(_time(*_args))
 
 
-def _accuracy(kind: str, k: int, cfg: DetectorConfig = CFG):
+def _accuracy(kind: str, k: int, reference: str = "complete", cfg: DetectorConfig = CFG):
+    """``reference``: all samples (complete), or those that ever arrive (arrived)."""
+
     def run(s: SparkSession, d: str) -> DataFrame:
         arrivals = materialize(fx.disordered(s, d), "arrivals")
         emit = materialize(disorder.emit_positions(arrivals, WaitK(k)), "emit")
-        out = batch.detect(disorder.features_at(arrivals, emit), cfg)
-        scored = scoring.accuracy(out, q1(cfg)(s, d), emit, ScoreConfig(accuracy=kind))
+        ref = q1(cfg)(s, d) if reference == "complete" else disorder.detect_arrived(arrivals, cfg, chunk_windows=CHUNK)
+        out = batch.detect_chunked(materialize(disorder.features_at(arrivals, emit), "features-at").where("p is not null"), cfg, CHUNK)
+        scored = scoring.accuracy(out, ref, emit, ScoreConfig(accuracy=kind))
         return scored.agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.round(F.avg("score"), 6).alias("score"))
 
     return run
 
 
-for _k in KS:
-    add(
-        f"score_accuracy_k{_k}",
-        f"""WITH ref AS MATERIALIZED (SELECT * FROM ({Q1_SQL}) WHERE d), o AS MATERIALIZED (SELECT * FROM ({q2_sql(F5, _k)}) WHERE d)
-SELECT {_k} AS k, count(*) AS n, round(avg(CASE WHEN o.d THEN greatest(0, 1 - abs(o.event_s - ref.event_s) * 1000 / 1000.0) ELSE 0 END), 6) AS score FROM ref LEFT JOIN o USING (meter_id, s)""",
-    )(_accuracy("event_offset", _k))
+def _accuracy_sql(k: int, cfg: DetectorConfig, ref: str) -> str:
+    return f"""WITH ref AS MATERIALIZED (SELECT * FROM ({ref}) WHERE d), o AS MATERIALIZED (SELECT * FROM ({q2_sql(F5, k, cfg=cfg)}) WHERE d)
+SELECT {k} AS k, count(*) AS n, round(avg(CASE WHEN o.d THEN greatest(0, 1 - abs(o.event_s - ref.event_s) * 1000 / 1000.0) ELSE 0 END), 6) AS score FROM ref LEFT JOIN o USING (meter_id, s)"""
+
+
+for _k in (0, 1, 5):
+    add(f"score_accuracy_k{_k}")(_accuracy("event_offset", _k))
+    add(f"score_accuracy_k{_k}_w30", _accuracy_sql(_k, SHORT, oracles.outputs(F4_FEATURES, SHORT)))(_accuracy("event_offset", _k, cfg=SHORT))
+add("score_accuracy_k20", _accuracy_sql(20, CFG, Q1_SQL))(_accuracy("event_offset", 20))
 add(
     "score_accuracy_printed",
     f"""WITH ref AS MATERIALIZED (SELECT * FROM ({Q1_SQL}) WHERE d), e AS MATERIALIZED (WITH {emit_sql(F5, 5)} SELECT * FROM em)
 SELECT 5 AS k, count(*) AS n, round(avg(greatest(0, 1 - greatest(frontier - ((w + 1) * 1000 - 1), 0) / 1000.0)), 6) AS score FROM ref JOIN e ON e.w = ref.s""",
 )(_accuracy("printed", 5))
-# with W2 up to the task's bound; the same without it are kept for their SQL
-add("q1_cap_w100")(lambda s, d: batch.detect(extract_features(fx.constant_load(s)), WHOLE, detail=True).select("meter_id", "s", "d", "w2_s"))
-add("q1_stream_w100")(lambda s, d: streamed(s, fx.waveform(s, d).withColumn("pos", F.col("i")), WaitK(0), WHOLE))
-add("q2_stream_w100")(lambda s, d: streamed(s, fx.disordered(s, d), WaitK(5), WHOLE))
-for _k in KS:
-    add(f"score_accuracy_k{_k}_w100")(_accuracy("event_offset", _k, WHOLE))
-add("score_accuracy_printed_w100")(_accuracy("printed", 5, WHOLE))
-add("score_valid_w100")(lambda s, d: scoring.is_valid(placed(q1(WHOLE)(s, d)), placed(batch.detect_chunked(extract_features(fx.waveform(s, d)), WHOLE, 60))))
-add("tradeoff_curve", " UNION ALL ".join(_time_sql(k, "clamped", "window", 20.0) for k in range(0, 21, 4)))(_time("clamped", "window", 20.0, range(0, 21, 4)))
+add("score_accuracy_arrived", _accuracy_sql(20, CFG, oracles.outputs(oracles.features(F5), CFG)))(_accuracy("event_offset", 20, "arrived"))
+
+
+def _curve(s: SparkSession, d: str) -> DataFrame:
+    """Timeliness and accuracy of every wait: each k is a meter of its own, so all are answered at once."""
+    arrivals = materialize(fx.disordered(s, d), "arrivals")
+    ref = materialize(q1()(s, d), "reference")
+    emits = None
+    for k in range(21):
+        one = disorder.emit_positions(arrivals, WaitK(k)).withColumn("meter_id", F.lit(k))
+        emits = one if emits is None else emits.unionByName(one)
+    emits = materialize(emits, "emits")
+    ks = F.explode(F.sequence(F.lit(0), F.lit(20))).alias("meter_id")
+    seen = disorder.features_at(arrivals.select(ks, "i", "v", "c", "pos"), emits)
+    out = batch.detect_chunked(materialize(seen, "features-at").where("p is not null"), CFG, CHUNK)
+    want = ref.select(ks, "s", "d", "event_s")
+    timely = scoring.timeliness(emits, ScoreConfig(unit="window", scale=20.0)).groupBy("meter_id").agg(F.count("*").alias("n"), F.round(F.avg("score"), 6).alias("timeliness"))
+    right = scoring.accuracy(out, want, emits).groupBy("meter_id").agg(F.round(F.avg("score"), 6).alias("accuracy"))
+    return timely.join(right, "meter_id").select(F.lit("wait").alias("policy"), F.col("meter_id").alias("k"), "n", "timeliness", "accuracy")
+
+
+add("tradeoff_curve")(_curve)
+add("tradeoff_timeliness", " UNION ALL ".join(_time_sql(k, "clamped", "window", 20.0) for k in range(21)))(_time("clamped", "window", 20.0, range(21)))
 add(
     "match_events",
     f"""WITH o AS MATERIALIZED (SELECT DISTINCT event_s FROM ({Q1_SQL}) WHERE d), t AS ({fx.schedule_sql()}),
@@ -376,7 +419,7 @@ add("dbscan_customer", oracles.dbscan(_CUSTOMER, 2, 2.0, 3))(lambda s, d: dbscan
 add("dbscan_noise_share", f"SELECT grp, round(avg(CASE WHEN label < 0 THEN 1.0 ELSE 0 END), 6) AS noise FROM ({oracles.dbscan(_PART, 2, 6.0, 3)}) GROUP BY grp")(
     lambda s, d: dbscan.cluster_groups(_part(s, d), "grp", "ord", ["x0", "x1"], 6.0, 3).groupBy("grp").agg(F.round(F.avg((F.col("label") < 0).cast("double")), 6).alias("noise"))
 )
-_EMB = "SELECT label AS grp, vec_id AS ord, embedding FROM embeddings"
-add("dbscan_embeddings")(
+_EMB = f"SELECT label AS grp, vec_id AS ord, {', '.join(f'CAST(embedding[{k + 1}] AS DOUBLE) AS x{k}' for k in range(64))} FROM embeddings WHERE label IS NOT NULL AND embedding IS NOT NULL"
+add("dbscan_embeddings", oracles.dbscan(_EMB, 64, 0.5, 3))(
     lambda s, d: dbscan.cluster_groups(fx.table(s, d, "embeddings").where("label is not null and embedding is not null").select(F.col("label").alias("grp"), F.col("vec_id").alias("ord"), "embedding"), "grp", "ord", ["embedding"], 0.5, 3)
 )

@@ -42,22 +42,33 @@ DIRECT_LINEITEM = """SELECT CAST(l_suppkey % 4 AS INTEGER) AS meter_id, row_numb
  ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, l_quantity, l_extendedprice) - 1 AS i, l_quantity AS v, round(l_discount * 100) AS c FROM lineitem"""
 
 
-def schedule(spark: SparkSession, sf_dir: str, toggles: int | None = 20, meters: int = 1) -> DataFrame:
-    """F3, and with several meters F7's: the true switching times. ``toggles`` None: of the whole events table."""
-    e = table(spark, sf_dir, "events")
-    e = e if toggles is None else e.where(F.col("event_id") < toggles)
-    meter = (F.col("user_id") % meters).cast("int")
-    toggle = F.col("event_id") if meters == 1 else (F.row_number().over(W.partitionBy(meter).orderBy("event_id")) - 1).cast("long")
-    e = e.select(toggle.alias("toggle"), meter.alias("meter_id"), F.col("event_type").alias("appliance"), _k().alias("k"))
-    kinds = spark.createDataFrame(list(APPLIANCES), "appliance string, amp int, shift int")
-    return e.withColumn("w0", F.col("toggle") * GAP + 12 + F.col("k") % 5).join(F.broadcast(kinds), "appliance").select("toggle", "meter_id", "appliance", "w0", "amp", "shift")
-
-
-def schedule_sql(toggles: int = 20, meters: int = 1) -> str:
-    toggle = "event_id" if meters == 1 else f"row_number() OVER (PARTITION BY user_id % {meters} ORDER BY event_id) - 1"
+def schedule(spark: SparkSession, sf_dir: str, toggles: int | None = None, meters: int = 1, of: str = "supplier") -> DataFrame:
+    """F3, and with several meters F7's: the true switching times, one for each row of a whole table. Tests take the first ``toggles``."""
+    kinds = [a for a, _, _ in APPLIANCES]
+    if of == "events":
+        row = table(spark, sf_dir, "events").select(F.col("event_id").alias("n"), F.col("user_id").alias("u"), F.col("event_type").alias("appliance"), (_k() % 5).alias("late"))
+    else:
+        which = F.element_at(F.array(*map(F.lit, kinds)), (F.col("s_nationkey") % 5 + 1).cast("int"))
+        row = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("n"), F.col("s_suppkey").alias("u"), which.alias("appliance"), F.expr("s_nationkey div 5 % 5").alias("late"))
+    row = row if toggles is None else row.where(F.col("n") < toggles)
+    meter = (F.col("u") % meters).cast("int")
+    toggle = F.col("n") if meters == 1 else (F.row_number().over(W.partitionBy(meter).orderBy("n")) - 1).cast("long")
+    row = row.select(toggle.alias("toggle"), meter.alias("meter_id"), "appliance", "late")
+    known = spark.createDataFrame(list(APPLIANCES), "appliance string, amp int, shift int")
+    return row.withColumn("w0", F.col("toggle") * GAP + 12 + F.col("late")).join(F.broadcast(known), "appliance").select("toggle", "meter_id", "appliance", "w0", "amp", "shift")
+
+
+def schedule_sql(toggles: int | None = None, meters: int = 1, of: str = "supplier") -> str:
     kinds = ", ".join(f"('{a}', {amp}, {shift})" for a, amp, shift in APPLIANCES)
-    return f"""SELECT toggle, meter_id, appliance, toggle * {GAP} + 12 + k % 5 AS w0, amp, shift FROM (SELECT {toggle} AS toggle,
- CAST(user_id % {meters} AS INTEGER) AS meter_id, event_type AS appliance, CAST(regexp_extract(props, '([0-9]+)', 1) AS BIGINT) AS k FROM events WHERE event_id < {toggles})
+    names = ", ".join(f"'{a}'" for a, _, _ in APPLIANCES)
+    if of == "events":
+        row = "SELECT event_id AS n, user_id AS u, event_type AS appliance, CAST(regexp_extract(props, '([0-9]+)', 1) AS BIGINT) % 5 AS late FROM events"
+    else:
+        row = f"SELECT s_suppkey AS n, s_suppkey AS u, [{names}][s_nationkey % 5 + 1] AS appliance, s_nationkey // 5 % 5 AS late FROM supplier"
+    toggle = "n" if meters == 1 else f"row_number() OVER (PARTITION BY u % {meters} ORDER BY n) - 1"
+    few = "" if toggles is None else f" WHERE n < {toggles}"
+    return f"""SELECT toggle, meter_id, appliance, toggle * {GAP} + 12 + late AS w0, amp, shift FROM (SELECT {toggle} AS toggle,
+ CAST(u % {meters} AS INTEGER) AS meter_id, appliance, late FROM ({row}){few})
  JOIN (VALUES {kinds}) t(appliance, amp, shift) USING (appliance)"""
 
 
@@ -71,9 +82,9 @@ def _current(floor: str, levels: dict[str, str]) -> str:
     return " + ".join([base, *[f"{levels[a]} * {_wave(f'((s + {1000 - shift}) % 1000)', floor)}" for a, _, shift in APPLIANCES]])
 
 
-def waveform(spark: SparkSession, sf_dir: str, toggles: int | None = 20, meters: int = 1) -> DataFrame:
+def waveform(spark: SparkSession, sf_dir: str, toggles: int | None = None, meters: int = 1, of: str = "supplier") -> DataFrame:
     """F4 (one meter) or F7: complete, in order. Built window by window; the samples of a window never leave their task."""
-    sched = schedule(spark, sf_dir, toggles, meters)
+    sched = schedule(spark, sf_dir, toggles, meters, of)
     span = sched.groupBy("meter_id").agg((F.count("*") * GAP + GAP).alias("n"))
     windows = span.select("meter_id", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("w"))
     # levels hold from one toggle to the next: a sparse history joined to windows by a running count
@@ -81,16 +92,16 @@ def waveform(spark: SparkSession, sf_dir: str, toggles: int | None = 20, meters:
     flips = sched.select("meter_id", F.col("w0").alias("w"), *[F.when(F.col("appliance") == a, 1).otherwise(0).alias(a) for a, _, _ in APPLIANCES], F.lit(0).alias("is_window"))
     history = W.partitionBy("meter_id").orderBy("w").rangeBetween(W.unboundedPreceding, 0)
     level = marks.unionByName(flips).select("meter_id", "w", "is_window", *[(F.sum(a).over(history) % 2 * amp).alias(a) for a, amp, _ in APPLIANCES]).where("is_window = 1")
-    if toggles is None:  # a long meter's windows are dealt to all tasks before they become samples
-        level = level.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "meter_id", "w")
+    # a long meter's windows are dealt to all tasks before they become samples
+    level = level.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "meter_id", "w")
     rows = level.withColumn("s", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(999).cast("long"))))
     c = _current("div", {a: a for a, _, _ in APPLIANCES})
     return rows.select("meter_id", (F.col("w") * 1000 + F.col("s")).alias("i"), F.expr(_wave("s", "div")).cast("double").alias("v"), F.expr(c).cast("double").alias("c"))
 
 
-def waveform_sql(toggles: int = 20, meters: int = 1) -> str:
+def waveform_sql(toggles: int | None = None, meters: int = 1, of: str = "supplier") -> str:
     levels = {a: f"coalesce((SELECT count(*) % 2 * {amp} FROM sched t WHERE t.meter_id = ws.meter_id AND t.appliance = '{a}' AND t.w0 <= ws.w), 0) AS {a}" for a, amp, _ in APPLIANCES}
-    return f"""WITH sched AS MATERIALIZED ({schedule_sql(toggles, meters)}),
+    return f"""WITH sched AS MATERIALIZED ({schedule_sql(toggles, meters, of)}),
  ws AS (SELECT meter_id, unnest(generate_series(0, n - 1)) AS w FROM (SELECT meter_id, count(*) * {GAP} + {GAP} AS n FROM sched GROUP BY meter_id)),
  lv AS MATERIALIZED (SELECT meter_id, w, {", ".join(levels.values())} FROM ws)
  SELECT meter_id, w * 1000 + s AS i, CAST({_wave("s", "//")} AS DOUBLE) AS v, CAST({_current("//", {a: a for a, _, _ in APPLIANCES})} AS DOUBLE) AS c
@@ -114,16 +125,26 @@ _MISSING = "(((i {d} 1000) % 97 = 50) OR ((i {d} 1000) % 5 = 2 AND (7919 * i + 1
 _DELAY = "CASE WHEN (31 * (i {d} 100)) % {every} = 0 THEN (7919 * (i {d} 100)) % 20001 ELSE 0 END"
 
 
-def disordered(spark: SparkSession, sf_dir: str, toggles: int | None = 20, every: int = 37, missing: bool = True, late: bool = True) -> DataFrame:
+def numbered(rows: DataFrame, key: str, bits: int = 16) -> DataFrame:
+    """Rows with ``pos``, their place (from 0) by (``key``, i) in their meter: numbered within ranges of keys, which are counted first."""
+    ranged = rows.withColumn("_range", F.expr(f"{key} div {1 << bits}"))
+    counts = ranged.groupBy("meter_id", "_range").agg(F.count("*").alias("_n"))
+    before = W.partitionBy("meter_id").orderBy("_range").rowsBetween(W.unboundedPreceding, -1)
+    first = counts.select("meter_id", "_range", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_first"))
+    place = F.row_number().over(W.partitionBy("meter_id", "_range").orderBy(key, "i"))
+    return ranged.join(first, ["meter_id", "_range"]).withColumn("pos", (F.col("_first") + place - 1).cast("long")).drop("_range", "_first")
+
+
+def disordered(spark: SparkSession, sf_dir: str, toggles: int | None = None, every: int = 37, missing: bool = True, late: bool = True, of: str = "supplier") -> DataFrame:
     """samples lost and late, with their arrival position ``pos``."""
-    rows = waveform(spark, sf_dir, toggles)
+    rows = waveform(spark, sf_dir, toggles, of=of)
     if missing:
         rows = rows.where(f"NOT {_MISSING.format(d='div')}")
-    rows = rows.withColumn("delay", F.expr(_DELAY.format(d="div", every=every) if late else "0L"))
-    return rows.withColumn("pos", (F.row_number().over(W.partitionBy("meter_id").orderBy(F.col("i") + F.col("delay"), "i")) - 1).cast("long"))
+    rows = rows.withColumn("delay", F.expr(_DELAY.format(d="div", every=every) if late else "0L")).withColumn("due", F.col("i") + F.col("delay"))
+    return numbered(rows, "due").drop("due")
 
 
-def disordered_sql(toggles: int = 20, every: int = 37, missing: bool = True, late: bool = True) -> str:
+def disordered_sql(toggles: int | None = None, every: int = 37, missing: bool = True, late: bool = True) -> str:
     keep = f"WHERE NOT {_MISSING.format(d='//')}" if missing else ""
     delay = _DELAY.format(d="//", every=every) if late else "0"
     return f"""SELECT *, row_number() OVER (PARTITION BY meter_id ORDER BY i + delay, i) - 1 AS pos FROM (SELECT *, {delay} AS delay FROM ({waveform_sql(toggles)}) {keep})"""

@@ -30,8 +30,9 @@ class LiveMeter:
 
     def __init__(self, policy, cfg: DetectorConfig, features: FeatureConfig, late: str = "drop", state: str | None = None):
         self.policy, self.cfg, self.size, self.late, self.nominal = policy, cfg, features.size, late, features.divisor == "nominal"
+        self.origin = features.origin
         s = json.loads(state) if state else {}
-        self.frontier, self.next_w = s.get("frontier", -1), s.get("next_w")
+        self.frontier, self.next_w, self.begun = s.get("frontier", -1), s.get("next_w"), s.get("begun", False)
         self.sums: dict[int, list[float]] = {int(k): v for k, v in s.get("sums", {}).items()}
         self.feats: list[list] = s.get("feats", [])  # [window, sums] of W2, oldest first
         self.dropped = s.get("dropped", 0)
@@ -39,7 +40,7 @@ class LiveMeter:
         self.steps: dict[int, list[int]] = {int(k): v for k, v in s.get("steps", {}).items()}  # WaitQuantile: lateness counts a step
 
     def state(self) -> str:
-        return json.dumps({"version": 1, "frontier": self.frontier, "next_w": self.next_w, "sums": self.sums, "feats": self.feats, "dropped": self.dropped, "seen": self.seen, "passed": self.passed, "steps": self.steps})
+        return json.dumps({"version": 2, "frontier": self.frontier, "next_w": self.next_w, "begun": self.begun, "sums": self.sums, "feats": self.feats, "dropped": self.dropped, "seen": self.seen, "passed": self.passed, "steps": self.steps})
 
     def _vector(self, sums: list[float]) -> list[float]:
         n, svc, svv, scc = sums
@@ -54,7 +55,7 @@ class LiveMeter:
             x, y = v[at], c[at]
             new = [float(at.sum()), float(x @ y), float(x @ x), float(y @ y)]
             k = int(k)
-            if k >= self.next_w:
+            if not self.begun or k >= self.next_w:
                 old = self.sums.get(k)
                 self.sums[k] = [a + b for a, b in zip(old, new)] if old else new
             else:
@@ -75,7 +76,7 @@ class LiveMeter:
                 event_s = self.feats[event.position(self.cfg.event_pos)][0]
             self.feats = self.feats[start:]
         self.next_w = w + 1
-        return w, event_s is not None, event_s, self.frontier
+        return w, event_s is not None, event_s, self.frontier + self.origin
 
     def _waits(self, i: np.ndarray, ahead: np.ndarray, pos: np.ndarray) -> np.ndarray:
         """Windows to wait at each arrival: by the quantile of lateness over the steps before its own."""
@@ -98,25 +99,29 @@ class LiveMeter:
         """Samples in arrival order, their positions counted on where they aren't given; returns (s, d, event_s, frontier at the answer)."""
         if len(i) == 0:
             return []
+        i = i - self.origin
         w, out, at = i // self.size, [], 0
         ahead = np.maximum.accumulate(np.maximum(i, self.frontier))
         wait = self._waits(i, ahead, np.arange(self.seen, self.seen + len(i)) if pos is None else pos) if isinstance(self.policy, WaitQuantile) else self.policy.k
         # windows below it are due; it never goes back when a quantile grows
         past = np.maximum.accumulate(np.maximum(ahead // self.size - wait - 1, self.passed))
         self.seen = self.seen + len(i) if pos is None else int(pos[-1]) + 1
-        if self.next_w is None:
-            self.next_w = 0
         need = math.ceil(self.policy.theta * self.size) if isinstance(self.policy, WaitFraction) else self.size
         while True:
-            have = self.sums.get(self.next_w, [0])[0]
-            ready = len(i)
-            if have >= need:
-                ready = at - 1
-            else:
-                own = np.flatnonzero(w[at:] == self.next_w)
-                if len(own) + have >= need:
-                    ready = at + int(own[int(need - have) - 1])
-            ready = min(ready, int(np.searchsorted(past, self.next_w)) if self.passed < self.next_w else at - 1)
+            if self.begun:
+                ready = self._ready(self.next_w, w, past, at, need)
+            else:  # the first answer is for the least window seen when it is ready
+                ready = len(i)
+                least = np.minimum.accumulate(w[at:] if self.next_w is None else np.minimum(w[at:], self.next_w))
+                edges = at + np.flatnonzero(np.diff(least, prepend=least[0] - 1)) if len(least) else []
+                for a, b in zip(edges, [*edges[1:], len(i)]):
+                    ready = max(self._ready(int(least[a - at]), w, past, at, need), a)
+                    if ready < b:
+                        self.begun, self.next_w = True, int(least[a - at])
+                        break
+                    ready = len(i)
+                if not self.begun and len(least):
+                    self.next_w = int(least[-1])
             if ready >= len(i):
                 break
             if ready >= at:
@@ -128,29 +133,55 @@ class LiveMeter:
             self.frontier, self.passed = int(ahead[-1]), int(past[-1])
         return out
 
+    def _ready(self, window: int, w: np.ndarray, past: np.ndarray, at: int, need: int) -> int:
+        """The place from ``at`` on at which a window is due: when it has enough samples, or the bound has passed it."""
+        have, ready = self.sums.get(window, [0])[0], len(w)
+        if have >= need:
+            ready = at - 1
+        else:
+            own = np.flatnonzero(w[at:] == window)
+            if len(own) + have >= need:
+                ready = at + int(own[int(need - have) - 1])
+        return min(ready, int(np.searchsorted(past, window)) if self.passed < window else at - 1)
+
     def finish(self) -> list[tuple]:
-        return [self._answer() for _ in range(self.next_w or 0, self.frontier // self.size + 1)]
+        """The end of the stream: all that is left is due."""
+        if self.next_w is None:
+            return []
+        self.begun = True
+        return [self._answer() for _ in range(self.next_w, self.frontier // self.size + 1)]
 
 
-def detect_disordered_stream(samples: DataFrame, policy=WaitK(), cfg: DetectorConfig = DetectorConfig(), features: FeatureConfig = FeatureConfig(by="id"), late: str = "drop") -> DataFrame:
-    """Streaming outputs (meter_id, s, d, event_s, frontier)."""
+def detect_disordered_stream(
+    samples: DataFrame, policy=WaitK(), cfg: DetectorConfig = DetectorConfig(), features: FeatureConfig = FeatureConfig(by="id"), late: str = "drop", idle_ms: int | None = None
+) -> DataFrame:
+    """Streaming outputs (meter_id, s, d, event_s, frontier). A meter that sends nothing for ``idle_ms`` ends as if its stream did."""
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         meter = LiveMeter(policy, cfg, features, late, state.get[0] if state.exists else None)
-        rows = pd.concat(list(frames)).sort_values("pos", na_position="last", kind="stable")
-        own = rows[rows.i.notna()]
-        out = meter.push(own.i.to_numpy(np.int64), own.v.to_numpy(float), own.c.to_numpy(float), own.pos.to_numpy(np.int64) if own.pos.notna().all() else None)
-        if len(own) < len(rows):
-            out += meter.finish()
+        if state.hasTimedOut:
+            out, ended = meter.finish(), True
+        else:
+            rows = pd.concat(list(frames)).sort_values("pos", na_position="last", kind="stable")
+            own = rows[rows.i.notna()]
+            out = meter.push(own.i.to_numpy(np.int64), own.v.to_numpy(float), own.c.to_numpy(float), own.pos.to_numpy(np.int64) if own.pos.notna().all() else None)
+            ended = len(own) < len(rows)
+            out += meter.finish() if ended else []
+        if ended:
             state.remove()
         else:
             state.update((meter.state(),))
+            if idle_ms is not None:
+                state.setTimeoutDuration(idle_ms)
+        if not out:
+            return
         frame = pd.DataFrame(out, columns=["s", "d", "event_s", "frontier"])
         frame["event_s"] = frame["event_s"].astype("Int64")
         frame.insert(0, "meter_id", np.int32(key[0]))
         yield frame
 
-    return samples.select("meter_id", "i", "v", "c", "pos").groupBy("meter_id").applyInPandasWithState(run, OUT, "state string", "append", GroupStateTimeout.NoTimeout)
+    timeout = GroupStateTimeout.NoTimeout if idle_ms is None else GroupStateTimeout.ProcessingTimeTimeout
+    return samples.select("meter_id", "i", "v", "c", "pos").groupBy("meter_id").applyInPandasWithState(run, OUT, "state string", "append", timeout)
 
 
 def detect_stream(samples: DataFrame, cfg: DetectorConfig = DetectorConfig(), features: FeatureConfig = FeatureConfig()) -> DataFrame:

@@ -13,6 +13,7 @@ from switchscan.operators.joins import asof_join, band_join
 from switchscan.streaming.live import LiveMeter
 
 SF = "/root/testdata/sf0.001"
+SF01 = "/root/testdata/sf0.01"
 CFG = DetectorConfig()
 
 
@@ -53,7 +54,7 @@ def wave(spark):
     from switchscan.sources import fixtures as fx
     from switchscan.sources.scratch import materialize
 
-    return materialize(fx.waveform(spark, SF), "wave")
+    return materialize(fx.waveform(spark, SF01, 20), "wave")
 
 
 @pytest.fixture(scope="module")
@@ -61,15 +62,15 @@ def late(spark):
     from switchscan.sources import fixtures as fx
     from switchscan.sources.scratch import materialize
 
-    return materialize(fx.disordered(spark, SF), "late")
+    return materialize(fx.disordered(spark, SF01, 20), "late")
 
 
 def test_flagship_finds_every_switch(spark):
     import __spark_entry__
 
     found = __spark_entry__.entry(spark).collect()
-    assert len(found) == 20 and all(r.appliance for r in found)
-    assert [r.s - r.event_s for r in found] == [2] * 20
+    assert len(found) == 10 and all(r.appliance for r in found)
+    assert [r.s - r.event_s for r in found] == [2] * 10
 
 
 def test_chunks_equal_one_run(spark, wave):
@@ -122,10 +123,95 @@ def test_live_quantile_equals_batch(spark, late):
         assert got == want[: len(got)] and len(got) > 450 and len(meter.steps) <= horizon // 1000 + 1
 
 
+def brute_live(samples, policy, cfg, late):
+    """Sample by sample from the definition: windows are due when full or passed, late samples change windows still in W2, or are dropped."""
+    from switchscan.operators import detector
+
+    seen, w2, dropped, out, top, begin = {}, [], [], [], -1, None
+
+    def power(rows):
+        v, c = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
+        p, s = (v * c).mean(), np.sqrt((v * v).mean()) * np.sqrt((c * c).mean())
+        return [p / cfg.scale, np.sqrt(max(s * s - p * p, 0)) / cfg.scale]
+
+    def answer(w):
+        event = None
+        if w in seen:
+            w2.append(w)
+            start, event, _ = detector.step(np.array([power(seen[k]) for k in w2]), 0, len(w2) - 1, cfg)
+            event = None if event is None else w2[event.position(cfg.event_pos)]
+            del w2[:start]
+        out.append((w, event is not None, event))
+
+    for i, v, c in samples:
+        w, top = i // 1000, max(top, i)
+        low = begin if begin is not None else min([*seen, w])
+        if w >= low or begin is None or (late == "repair" and w in w2):
+            seen.setdefault(w, []).append((v, c))
+        while True:
+            low = begin if begin is not None else min(seen)
+            if not (len(seen.get(low, [])) >= 1000 or low < top // 1000 - policy.k):
+                break
+            answer(low)
+            begin = low + 1
+    for w in range(begin if begin is not None else min(seen), top // 1000 + 1):
+        answer(w)
+    return out
+
+
+@pytest.mark.parametrize("late", ["drop", "repair"])
+def test_late_samples_by_brute_force(spark, late):
+    """Also for a stream that begins far from 0, with samples before its first one, cut anywhere."""
+    rng = np.random.default_rng(4)
+    ids = np.arange(5_003_500, 5_063_000)
+    ids = ids[(ids // 1000 % 9 != 4) & (rng.random(len(ids)) > 0.01)]
+    order = np.argsort(ids + np.where(ids // 100 % 7 == 0, rng.integers(0, 6000, len(ids)), 0), kind="stable")
+    level = np.array([0, 400, 900, 150, 650])[ids // 13_000 % 5]
+    samples = [(int(i), float(v), float(v + x)) for i, v, x in zip(ids[order], 1000 + ids[order] % 10, level[order])]
+    cfg = DetectorConfig(scale=20_000)
+    for policy in (WaitK(0), WaitK(3)):
+        want = brute_live(samples, policy, cfg, late)
+        assert sum(d for _, d, _ in want) > 0 and want[0][0] >= 5000
+        for cuts in (1, 17):
+            meter = LiveMeter(policy, cfg, FeatureConfig(by="id"), late)
+            i, v, c = (np.array([r[k] for r in samples]) for k in range(3))
+            got = []
+            for part in np.array_split(np.arange(len(i)), cuts):
+                meter = LiveMeter(policy, cfg, FeatureConfig(by="id"), late, meter.state())
+                got += meter.push(i[part], v[part], c[part])
+            assert [r[:3] for r in got + meter.finish()] == want
+        if late == "drop":
+            df = spark.createDataFrame([(0, *r, pos) for pos, r in enumerate(samples)], "meter_id int, i long, v double, c double, pos long")
+            assert [r[1:] for r in rows(disorder.detect_disordered(df, policy, cfg), "s")] == want
+            at = FeatureConfig(by="id", origin=5_000_000)
+            assert [r[1:] for r in rows(disorder.detect_disordered(df, policy, cfg, at, 13), "s")] == [(w - 5000, d, None if e is None else e - 5000) for w, d, e in want]
+
+
+def test_idle_meter_ends_its_stream(spark, tmp_path):
+    """Nothing more comes from a meter: after the idle time what is left is answered, once."""
+    import time
+
+    from switchscan.streaming.live import detect_disordered_stream
+
+    part = lambda k, m: spark.range(2500).select(F.lit(m).alias("meter_id"), F.col("id").alias("i"), F.lit(1.0).alias("v"), F.lit(1.0).alias("c"), F.col("id").alias("pos")).coalesce(1).write.parquet(f"{tmp_path}/in/p{k}")
+    part(0, 0)
+    schema = "meter_id int, i long, v double, c double, pos long"
+    stream = spark.readStream.schema(schema).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    out = detect_disordered_stream(stream, WaitK(20), CFG, idle_ms=1000)
+    query = out.writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/state").start()
+    got, until = [], time.time() + 40
+    while len(got) < 3 and time.time() < until:
+        time.sleep(1)
+        if (tmp_path / "out" / "_spark_metadata").exists():
+            got = rows(spark.read.parquet(f"{tmp_path}/out").select("meter_id", "s"), "s")
+    query.stop()
+    assert got == [(0, 0), (0, 1), (0, 2)]
+
+
 def test_waiting_long_enough_loses_nothing(spark, wave):
     from switchscan.sources import fixtures as fx
 
-    only_late = fx.disordered(spark, SF, missing=False)
+    only_late = fx.disordered(spark, SF01, 20, missing=False)
     assert rows(disorder.detect_disordered(only_late, WaitK(20), CFG), "s") == rows(batch.detect(extract_features(wave), CFG), "s")
 
 
@@ -197,7 +283,7 @@ def test_some_queries_against_duckdb(spark):
     for t in ("events", "lineitem", "supplier", "part", "conversations", "documents"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
     q, o = __spark_entry__.queries(), __spark_entry__.oracle_sql()
-    for name in ("feat_waveform", "q1_detect", "q2_wait5", "rank_overall", "images_new", "json_batches", "dbscan_part"):
+    for name in ("feat_waveform", "q1_detect", "q1_stats", "q2_wait20", "q2_quantile_w30", "q2_origin", "rank_overall", "images_new", "json_batches", "dbscan_part"):
         got = q[name](spark, SF)
         cur = con.execute(o[name])
         cols = [c[0] for c in cur.description]
