@@ -72,24 +72,16 @@ add("layout_write", f"SELECT meter_id, count(*) AS n, sum(c) AS sum_c FROM ({fx.
 
 
 def _pulled(s: SparkSession, d: str) -> DataFrame:
-    """Batches through the pull source into Parquet, then read."""
-    import json
-    import tempfile
-
-    from switchscan.sources.meter import BatchPullSource
+    """Batches through the pull source into Parquet, then read. The file of requests is written by one task, where the source reads it."""
+    from switchscan.sources.meter import BatchPullSource, to_json_batches
 
     s.dataSource.register(BatchPullSource)
-    with tempfile.NamedTemporaryFile("w", suffix=".jsonl", delete=False) as f:  # the server's own file, a request a line
-        batch: list[dict] = []
-        for r in fx.direct_events(s, d).orderBy("i").toLocalIterator():
-            batch.append({"i": r.i, "v": r.v, "c": r.c})
-            if len(batch) == 1000:
-                f.write(json.dumps({"meter_id": 0, "payload": batch}) + "\n")
-                batch = []
-        if batch:
-            f.write(json.dumps({"meter_id": 0, "payload": batch}) + "\n")
     base = folder(s, "pulled")
-    stream = s.readStream.format("meter_batches").option("path", f.name).load()
+    line = F.to_json(F.struct("meter_id", F.from_json("payload", "array<struct<i:bigint,v:double,c:double>>").alias("payload")))
+    to_json_batches(fx.direct_events(s, d)).orderBy("batch").coalesce(1).select(line.alias("value")).write.text(f"{base}/batches")
+    name = s._jvm.org.apache.hadoop.fs.Path(f"{base}/batches/part-*")
+    path = name.getFileSystem(s._jsc.hadoopConfiguration()).globStatus(name)[0].getPath().toUri().getPath()
+    stream = s.readStream.format("meter_batches").option("path", path).load()
     query = stream.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").start()
     query.processAllAvailable()
     query.stop()
@@ -113,7 +105,7 @@ add("stream_files", "SELECT event_type, count(*) AS n FROM events WHERE value >
 
 
 def _stream_windows(s: SparkSession, d: str) -> DataFrame:
-    """Tumbling sums of live samples behind a watermark, complete mode through foreachBatch."""
+    """Tumbling counts of live samples, complete mode through foreachBatch."""
     base = folder(s, "windows")
     rows = table(s, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
     rows.write.parquet(f"{base}/in")
@@ -125,6 +117,97 @@ def _stream_windows(s: SparkSession, d: str) -> DataFrame:
 
 add("stream_windows", "SELECT CAST(epoch(date_trunc('hour', ts)) AS BIGINT) AS start_s, count(*) AS n FROM events GROUP BY 1")(_stream_windows)
 
+def _ended(s: SparkSession, rows: DataFrame, build: Callable[[DataFrame], DataFrame], name: str, pieces: int = 1) -> DataFrame:
+    """What a stream of ``rows`` (with ``ts``), in one file after the other, has put out when all is read."""
+    base = folder(s, name)
+    rows.repartitionByRange(pieces, "ts").sortWithinPartitions("ts").write.parquet(f"{base}/in")
+    stream = s.readStream.schema(rows.schema).option("maxFilesPerTrigger", pieces).parquet(f"{base}/in")
+    query = build(stream).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return s.read.parquet(f"{base}/out")
+
+
+def _timed(s: SparkSession, d: str) -> DataFrame:
+    return table(s, d, "events").select((F.col("user_id") % 4).cast("int").alias("meter_id"), F.col("event_id").alias("i"), F.col("value").alias("v"), F.lit(1.0).alias("c"), F.col("ts").cast("timestamp").alias("ts"))
+
+
+_TIMED = "(SELECT CAST(user_id % 4 AS INTEGER) AS meter_id, event_id AS i, value AS v, epoch_us(ts) AS us FROM events)"
+_HOUR = 3_600_000_000
+
+
+def _watermarked(width: str, slide: str | None):
+    from switchscan.streaming.live import windowed_power
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        out = _ended(s, _timed(s, d), lambda df: windowed_power(df, width, slide, "2 hours"), "watermark")
+        return out.select("meter_id", F.unix_micros("win.start").alias("start_us"), "n", F.round("svc", 4).alias("svc"))
+
+    return run
+
+
+# windows that end by the watermark, two hours before the latest sample, are put out
+_CLOSED = f"WHERE start_us + {_HOUR} <= (SELECT max(epoch_us(ts)) FROM events) - 2 * {_HOUR}"
+add("stream_watermark", f"SELECT * FROM (SELECT meter_id, us // {_HOUR} * {_HOUR} AS start_us, count(*) AS n, round(sum(v), 4) AS svc FROM {_TIMED} GROUP BY ALL) {_CLOSED}")(_watermarked("1 hour", None))
+add(
+    "stream_sliding",
+    f"SELECT * FROM (SELECT meter_id, (us // ({_HOUR} // 2) - k) * ({_HOUR} // 2) AS start_us, count(*) AS n, round(sum(v), 4) AS svc FROM {_TIMED}, (SELECT unnest([0, 1]) AS k) GROUP BY ALL) {_CLOSED}",
+)(_watermarked("1 hour", "30 minutes"))
+
+
+def _sessions(s: SparkSession, d: str) -> DataFrame:
+    from switchscan.streaming.live import bursts
+
+    out = _ended(s, _timed(s, d), lambda df: bursts(df, "10 minutes", "2 hours"), "sessions")
+    return out.select("meter_id", F.unix_micros("win.start").alias("start_us"), F.unix_micros("win.end").alias("end_us"), "n")
+
+
+add(
+    "stream_sessions",
+    f"""SELECT meter_id, min(us) AS start_us, max(us) + {_HOUR // 6} AS end_us, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY meter_id ORDER BY us, i) AS g FROM
+ (SELECT *, CASE WHEN us - lag(us) OVER (PARTITION BY meter_id ORDER BY us, i) < {_HOUR // 6} THEN 0 ELSE 1 END AS fresh FROM {_TIMED})) GROUP BY meter_id, g
+ HAVING max(us) + {_HOUR // 6} <= (SELECT max(epoch_us(ts)) FROM events) - 2 * {_HOUR}""",
+)(_sessions)
+
+
+def _delivered_twice(s: SparkSession, d: str) -> DataFrame:
+    """Every third sample comes a second time."""
+    from switchscan.streaming.live import distinct_samples
+
+    rows = _timed(s, d)
+    twice = rows.unionByName(rows.where("i % 3 = 0"))
+    return _ended(s, twice, distinct_samples, "distinct", 3).groupBy("meter_id").agg(F.count("*").alias("n"), F.count_distinct("i").alias("n_distinct"))
+
+
+add("stream_dedup", f"SELECT meter_id, count(*) AS n, count(*) AS n_distinct FROM {_TIMED} GROUP BY 1")(_delivered_twice)
+
+
+def _with_static(s: SparkSession, d: str) -> DataFrame:
+    """Live samples with a fixed table."""
+    nations = table(s, d, "nation").select(F.col("n_nationkey").alias("k"), "n_name")
+    join = lambda df: df.withColumn("k", (F.col("i") % 30).cast("int")).join(F.broadcast(nations), "k").select("n_name", "i")
+    return _ended(s, _timed(s, d), join, "static").groupBy("n_name").agg(F.count("*").alias("n"))
+
+
+add("stream_static_join", "SELECT n_name, count(*) AS n FROM events JOIN nation ON event_id % 30 = n_nationkey GROUP BY 1")(_with_static)
+
+
+def _answers(s: SparkSession, d: str) -> DataFrame:
+    """Two streams: each view of a user with the purchases of the hour after it, as requests with their answers."""
+
+    def build(df: DataFrame) -> DataFrame:
+        return df.where("event_type = 'view'").select(F.col("user_id").alias("u"), F.col("event_id").alias("request"), F.col("ts").alias("sent")).withWatermark("sent", "2 hours")
+
+    rows = table(s, d, "events").select("user_id", "event_id", "event_type", F.col("ts").cast("timestamp").alias("ts"))
+    base = folder(s, "answers")
+    rows.where("event_type = 'purchase'").select("user_id", F.col("event_id").alias("answer"), F.col("ts").alias("received")).coalesce(1).write.parquet(f"{base}/answers")
+    schema = "user_id long, answer long, received timestamp"
+    answers = s.readStream.schema(schema).parquet(f"{base}/answers").withWatermark("received", "2 hours")
+    within = F.expr("user_id = u AND received >= sent AND received <= sent + INTERVAL 1 HOUR")
+    return _ended(s, rows, lambda df: build(df).join(answers, within).select("request", "answer"), "requests")
+
+
+add("stream_stream_join", "SELECT v.event_id AS request, p.event_id AS answer FROM events v JOIN events p ON v.event_type = 'view' AND p.event_type = 'purchase' AND v.user_id = p.user_id AND p.ts >= v.ts AND p.ts <= v.ts + INTERVAL 1 HOUR")(_answers)
+
 # -- joins
 _LO = "lineitem l JOIN orders o ON l.l_orderkey = o.o_orderkey"
 

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, SimpleDataSourceStreamReader
 
 from switchscan.config import BATCH_ROWS, SAMPLE_RATE_HZ
+from switchscan.sources.server import BatchLines
 
 SCHEMA = "meter_id int, i long, v double, c double"
 STREAM_SCHEMA = f"{SCHEMA}, pos long"
@@ -52,7 +53,7 @@ class _Puller(SimpleDataSourceStreamReader):
     """Reads batches by number from a JSON-lines file, a few ahead of what was asked for."""
 
     def __init__(self, options: dict):
-        self.path, self.rows, self.ahead = options["path"], int(options.get("rows", BATCH_ROWS)), int(options.get("prefetch", 4))
+        self.lines, self.rows, self.ahead = BatchLines(options["path"]), int(options.get("rows", BATCH_ROWS)), int(options.get("prefetch", 4))
         self.queue: deque = deque()
         self.thread: Thread | None = None
 
@@ -61,13 +62,9 @@ class _Puller(SimpleDataSourceStreamReader):
 
     def _lines(self, first: int, count: int) -> list[list[tuple]]:
         out = []
-        with open(self.path.removeprefix("file://")) as f:
-            for k, line in enumerate(f):
-                if k >= first + count:
-                    break
-                if k >= first:
-                    b = json.loads(line)
-                    out.append([(b["meter_id"], r["i"], r["v"], r["c"], k * self.rows + j) for j, r in enumerate(b["payload"])])
+        for k, line in enumerate(self.lines.read(first, count), first):
+            b = json.loads(line)
+            out.append([(b["meter_id"], r["i"], r["v"], r["c"], k * self.rows + j) for j, r in enumerate(b["payload"])])
         return out
 
     def _fill(self, first: int) -> None:

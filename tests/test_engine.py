@@ -259,6 +259,102 @@ def test_run_solution_checks_answers(spark, wave):
     assert not contest.run_solution(lambda df: batch.detect(extract_features(df), DetectorConfig(min_pts=1)), wave, ref)["valid"]
 
 
+def test_manager_store_and_poll(spark, wave, tmp_path):
+    ref = batch.detect(extract_features(wave), CFG)
+    store = contest.Store(spark, str(tmp_path / "store"))
+    stopped = []
+
+    class Solution:
+        def __init__(self, cfg):
+            self.cfg = cfg
+
+        def answer(self, samples):
+            if self.cfg is None:
+                raise ValueError("broken")
+            return batch.detect(extract_features(samples), self.cfg)
+
+        def stop(self):
+            stopped.append(self.cfg)
+
+    digests = {1: "a", 2: "b", 3: "c"}
+    configs = {1: CFG, 2: DetectorConfig(min_pts=1), 3: None}
+    ran = []
+
+    def images():
+        return spark.createDataFrame(list(digests.items()), "image long, digest string")
+
+    def start(todo):
+        for r in todo.collect():
+            ran.append((r.image, r.reason))
+            contest.run_once(store, r.image, len(ran), lambda i=r.image: Solution(configs[i]), wave, ref, 0.5, 0.5, 1.0)
+
+    assert contest.poll(images, store, start) == 3 and len(stopped) == 3
+    assert contest.poll(images, store, start) == 0
+    digests[2], configs[2] = "b2", CFG
+    assert contest.poll(images, store, start) == 1 and sorted(ran) == [(1, "new"), (2, "changed"), (2, "new"), (3, "new")]
+    assert {(r.solution, r.state) for r in store.states().collect()} == {(1, "done"), (2, "done"), (3, "failed")} and store.states().count() == 4
+    board = contest.leaderboard(store.table("results")).collect()
+    assert {r.solution for r in board} == {1, 2} and all(r.valid for r in board)
+    assert store.states().where("state = 'failed'").first().detail == "ValueError: broken"
+
+
+def test_batch_server_with_a_live_client(spark, late, tmp_path):
+    """The live detector as a client of the server gives the batch answers; batches are read ahead and once."""
+    import json
+
+    from switchscan.sources.server import BatchLines, BatchServer, pull
+
+    samples = [tuple(r) for r in late.orderBy("pos").select("i", "v", "c").collect()]
+    path = tmp_path / "batches.jsonl"
+    path.write_text("".join(json.dumps({"meter_id": 0, "payload": [{"i": i, "v": v, "c": c} for i, v, c in samples[k : k + 1000]]}) + "\n" for k in range(0, len(samples), 1000)))
+    meter = LiveMeter(WaitK(5), CFG, FeatureConfig(by="id"))
+
+    def solution(batch_):
+        rows_ = batch_["payload"]
+        return [r[:3] for r in meter.push(*[np.array([r[k] for r in rows_]) for k in ("i", "v", "c")])]
+
+    server = BatchServer(str(path), ahead=3)
+    try:
+        n = pull(server.url, solution, lambda: [r[:3] for r in meter.finish()])
+        got = [a[:3] for a in server.answers]
+        measures = server.measures()
+    finally:
+        server.close()
+    assert n == -(-len(samples) // 1000) and got == [r[1:] for r in rows(disorder.detect_disordered(late, WaitK(5), CFG), "s")]
+    assert measures["n_outputs"] == len(got) and measures["k0"] > 0
+    lines = BatchLines(str(path))
+    assert [json.loads(x)["payload"][0]["i"] for x in lines.read(2, 2)] == [samples[2000][0], samples[3000][0]]
+    assert lines.read(0, 1)[0] == path.read_text().splitlines(keepends=True)[0] and lines.read(10**6, 3) == [] and len(lines.begin) == n + 1
+
+
+def test_stream_goes_on_where_it_stopped(spark, wave, tmp_path):
+    """A second start from the same checkpoint answers what is left, each window once."""
+    from switchscan.streaming.live import detect_disordered_stream
+
+    top = wave.agg(F.max("i")).first()[0] + 1
+    schema = "meter_id int, i long, v double, c double, pos long"
+    end = spark.createDataFrame([(0, None, None, None, None)], schema)
+
+    def deliver(k, df):
+        df.select("meter_id", F.col("i").cast("long").alias("i"), "v", "c", F.col("i").cast("long").alias("pos")).coalesce(1).write.parquet(f"{tmp_path}/in/p{k}")
+
+    def start():
+        stream = spark.readStream.schema(schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+        out = detect_disordered_stream(stream, WaitK(0), CFG)
+        out.writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start().awaitTermination()
+
+    for k in range(2):
+        deliver(k, wave.where(F.col("i").between(k * top // 4, (k + 1) * top // 4 - 1)))
+    start()
+    first = spark.read.parquet(f"{tmp_path}/out").count()
+    for k in range(2, 4):
+        deliver(k, wave.where(F.col("i").between(k * top // 4, (k + 1) * top // 4 - 1)))
+    deliver(4, end)
+    start()
+    got = rows(spark.read.parquet(f"{tmp_path}/out").select("meter_id", "s", "d", "event_s"), "s")
+    assert 0 < first < len(got) and got == rows(batch.detect(extract_features(wave), CFG), "s")
+
+
 def test_joins(spark):
     a = spark.createDataFrame([(0, 1), (0, 5), (1, 5)], "m int, t int")
     b = spark.createDataFrame([(0, 3, "x"), (0, 4, "y"), (1, 9, "z")], "m int, u int, name string")
