@@ -177,3 +177,14 @@ def near_duplicates(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: s
     n_links = F.coalesce(F.col("copies") - 1, F.lit(0)) + F.coalesce("links", F.lit(0))
     component = F.coalesce("component_id", "vec_id")
     return out.select("vec_id", n_links.cast("long").alias("n_links"), component.alias("component_id"), F.col("vec_id").eqNullSafe(component).alias("kept"))
+
+
+#: All pairs of a label, and the closure of their links.
+ORACLE = f"""WITH RECURSIVE x AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings),
+v AS MATERIALIZED (SELECT vec_id, label, e, sqrt(list_dot_product(e, e)) AS n FROM x
+ WHERE label IS NOT NULL AND e IS NOT NULL AND len(e) > 0 AND len(list_filter(e, lambda q: q IS NULL OR NOT isfinite(q))) = 0 AND len(list_filter(e, lambda q: q <> 0)) > 0),
+l AS MATERIALIZED (SELECT a.vec_id AS u, b.vec_id AS v FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e) WHERE list_dot_product(a.e, b.e) / (a.n * b.n) >= {THRESHOLD}),
+r(d, c) AS (SELECT vec_id, vec_id FROM x UNION SELECT l.v, r.c FROM r JOIN l ON l.u = r.d WHERE r.c < l.v),
+m AS (SELECT d, min(c) AS c FROM r GROUP BY d)
+SELECT x.vec_id, CAST(coalesce(k.n, 0) AS BIGINT) AS n_links, m.c AS component_id, x.vec_id = m.c AS kept
+FROM x JOIN m ON m.d = x.vec_id LEFT JOIN (SELECT u, count(*) AS n FROM l GROUP BY u) k ON k.u = x.vec_id"""

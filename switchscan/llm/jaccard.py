@@ -363,3 +363,16 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     labelled = classes.join(groups.withColumnRenamed("node", "rep"), "rep", "left").select("cls", "cls2", "n", F.coalesce("component", "rep").alias("component_id"))
     out = signed.select("doc_id", "n", "cls", "cls2").join(labelled, ["cls", "cls2", "n"], "left")
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+_LOWER_SQL = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+#: All pairs that share a shingle, and the closure of their links.
+ORACLE = f"""WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all({_LOWER_SQL}, '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT doc_id, g FROM (SELECT doc_id, array_to_string(w[k:k + {SHINGLE - 1}], ' ') AS g FROM (SELECT doc_id, w, unnest(generate_series(1, greatest(len(w) - {SHINGLE - 1}, 1))) AS k FROM w WHERE len(w) > 0))),
+n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY ALL),
+l AS MATERIALIZED (SELECT u, v FROM p JOIN n x ON x.doc_id = u JOIN n y ON y.doc_id = v WHERE 100 * c >= 80 * (x.n + y.n - c)),
+e AS MATERIALIZED (SELECT u, v FROM l UNION ALL SELECT v, u FROM l),
+r(d, c) AS (SELECT doc_id, doc_id FROM n UNION SELECT e.v, r.c FROM r JOIN e ON e.u = r.d WHERE r.c < e.v)
+SELECT w.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, coalesce(m.c, w.doc_id) AS component_id
+FROM w LEFT JOIN n USING (doc_id) LEFT JOIN (SELECT d, min(c) AS c FROM r GROUP BY d) m ON m.d = w.doc_id"""

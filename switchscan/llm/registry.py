@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from switchscan.llm import decontaminate, mixing
+from switchscan.llm import decontaminate, embeddings, jaccard, mixing
 from switchscan.llm.embeddings import near_duplicates
 from switchscan.llm.jaccard import jaccard_groups
 from switchscan.llm.language import identify_languages
@@ -71,4 +71,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": mixing.ORACLE, "op2_prefix_decontamination": decontaminate.ORACLE}
+    return {"op1_mix_sources": mixing.ORACLE, "op2_prefix_decontamination": decontaminate.ORACLE, "op4_pstable_vectors": embeddings.ORACLE, "op6_trie_jaccard": jaccard.ORACLE}
