@@ -23,6 +23,7 @@ class FeatureConfig:
     empty: str = "skip"  # skip | carry
     least: int = 1  # samples that a window needs to have a feature
     impute: str = "none"  # none | phase
+    repeats: str = "count"  # count | drop: samples that are delivered again
 
 
 @dataclass(frozen=True)

@@ -91,6 +91,8 @@ def spine(features: DataFrame) -> DataFrame:
 
 def extract_features(samples: DataFrame, cfg: FeatureConfig = FeatureConfig(), with_empty: bool = False) -> DataFrame:
     """(meter_id, w, n, svc, svv, scc, p, s, q); ``with_empty`` adds windows without samples (n = 0), as ``cfg.empty`` says."""
+    if cfg.repeats == "drop":
+        samples = samples.dropDuplicates(["meter_id", "i"])
     if cfg.impute == "phase":
         samples, cfg = impute_phase(samples, cfg.size), replace(cfg, by="id")
     sums = partial_sums(assign_w1(samples, cfg))

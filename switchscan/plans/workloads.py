@@ -58,6 +58,9 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 F4 = fx.waveform_sql()
 F4_FEATURES = oracles.features(F4)
 add("feat_waveform", oracles.published(F4_FEATURES))(lambda s, d: shown(extract_features(fx.waveform(s, d))))
+add("feat_repeats", oracles.published(F4_FEATURES))(
+    lambda s, d: shown(extract_features((lambda df: df.unionByName(df.where("i % 1013 = 0")))(fx.waveform(s, d)), FeatureConfig(repeats="drop")))
+)
 add("feat_events", oracles.published(oracles.features(fx.DIRECT_EVENTS, 100)))(lambda s, d: shown(extract_features(fx.direct_events(s, d), replace(BY_ID, size=100))))
 add("feat_lineitem", oracles.published(oracles.features(fx.DIRECT_LINEITEM)))(lambda s, d: shown(extract_features(fx.direct_lineitem(s, d), BY_ID)))
 F5_GAPS = fx.disordered_sql(late=False)
