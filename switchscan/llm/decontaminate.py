@@ -60,6 +60,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "
     windows = windows.select("item", F.col("len").cast("int"), F.array_join("w", " ").alias("phrase"), "w")
     phrases = windows.select("phrase", "len", "w").distinct()
     phrases = materialize(phrases.select(F.monotonically_increasing_id().alias("wid"), "phrase", "len", "w", F.least(F.col("len"), F.lit(SHINGLE)).alias("n")), "decon-windows")
+    spark = docs.sparkSession
     lengths = sorted(r.n for r in phrases.select("n").distinct().collect())  # 1, 2 and 3 at most
     by_n = [phrases.where(F.col("n") == n).select("wid", "len", "n", F.posexplode(_grams(F.col("w"), n)).alias("off", "g")) for n in lengths]
     if by_n:
@@ -69,25 +70,42 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "
     else:
         tokens = phrases.select("wid", "len", "n", F.lit(0).alias("off"), F.lit("").alias("g")).limit(0)
     tokens = materialize(tokens, "decon-tokens")
-    # id 0 is for the row that every document has
-    shingles = tokens.select("g", "n").distinct().select("g", "n", (F.monotonically_increasing_id() + 1).alias("sid"))
-    spark = docs.sparkSession
-    shingles = materialize(shingles.unionByName(spark.range(1).select(F.lit("").alias("g"), F.lit(0).alias("n"), F.lit(0).cast("long").alias("sid"))), "decon-shingles")
+    shingles = tokens.select("g", "n").distinct().select("g", "n", F.monotonically_increasing_id().alias("sid"))
+    shingles = materialize(shingles, "decon-shingles")
     n_shingles = shingles.count()
 
-    scanned = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), F.xxhash64(F.col(text_col)).alias("text_hash"), words_of(F.col(text_col)).alias("w"))
-    placed = [F.transform(_grams(F.col("w"), n), lambda g, i: F.struct(i.alias("pos"), g.alias("g"))) for n in lengths]
-    own = F.array(F.struct(F.lit(-1).alias("pos"), F.lit("").alias("g")))
-    rows = scanned.select("rid", "doc_id", "text_hash", F.size("w").alias("n_words"), F.inline(F.concat(own, *placed)))
-    matches = materialize(rows.join(_small(shingles, n_shingles), "g").select("rid", "doc_id", "text_hash", "n_words", "pos", "n", "sid"), "decon-matches")
-    every = matches.where("sid = 0").select("rid", "doc_id", "text_hash", "n_words")
+    scanned = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), F.xxhash64(F.col(text_col)).alias("text_hash"), words_of(F.col(text_col)).alias("w0"))
+    ahead = [F.slice("w0", k + 1, F.greatest(F.size("w0"), F.lit(1))).alias(f"w{k}") for k in range(1, SHINGLE)]
+    keep = ["rid", "doc_id", "text_hash"]
+    scanned = scanned.select(*keep, F.size("w0").alias("n_words"), "w0", *ahead)
+    rows = scanned.select(*keep, "n_words", F.posexplode_outer(F.arrays_zip(*[f"w{k}" for k in range(SHINGLE)])).alias("pos", "z"))
+    grams = [F.concat_ws(" ", *[F.col(f"z.w{k}") for k in range(n)]).alias(f"g{n}") for n in lengths]
+    whole = [F.col(f"z.w{n - 1}").isNotNull() for n in lengths]
+    rows = rows.select(*keep, "n_words", "pos", *[F.when(w, g).alias(f"g{n}") for n, g, w in zip(lengths, grams, whole)])
+    sids = [F.col(f"sid{n}") for n in lengths]
+    if n_shingles <= BROADCAST_ROWS:  # one scan looks all lengths up
+        met = rows
+        for n in lengths:
+            met = met.join(F.broadcast(shingles.where(F.col("n") == n).select(F.col("g").alias(f"g{n}"), F.col("sid").alias(f"sid{n}"))), f"g{n}", "left")
+        told = F.coalesce(*sids).isNotNull() if sids else F.lit(False)
+        met = met.where(told | F.col("pos").isNull() | (F.col("pos") == 0)).select(*keep, "n_words", "pos", *sids)
+    else:
+        met = rows.where("pos is null or pos = 0").select(*keep, "n_words", "pos", *[F.lit(None).cast("long").alias(f"sid{n}") for n in lengths])
+        for n in lengths:
+            some = rows.join(shingles.where(F.col("n") == n).select(F.col("g").alias(f"g{n}"), "sid"), f"g{n}")
+            met = met.unionByName(some.select(*keep, "n_words", "pos", *[(F.col("sid") if k == n else F.lit(None).cast("long")).alias(f"sid{k}") for k in lengths]))
+    matches = materialize(met, "decon-matches")
+    every = matches.where("pos is null or pos = 0").select("rid", "doc_id", "text_hash", "n_words").distinct()
+    found = spark.createDataFrame([], "rid long, n_words int, pos int, n int, sid long")
+    for n in lengths:
+        found = found.unionByName(matches.where(F.col(f"sid{n}").isNotNull()).select("rid", "n_words", "pos", F.lit(n).alias("n"), F.col(f"sid{n}").alias("sid")))
 
     # runs of consecutive matches in a document
     run = F.col("pos") - F.row_number().over(W.partitionBy("rid", "n").orderBy("pos"))
-    found = matches.where("sid > 0").select("rid", "n_words", "pos", "n", "sid", run.alias("run"))
+    found = found.withColumn("run", run)
     runs = found.groupBy("rid", "n", "run").agg(F.min("pos").alias("first"), F.transform(F.sort_array(F.collect_list(F.struct("pos", "sid"))), lambda x: x["sid"]).alias("sids"))
 
-    seen = matches.where("sid > 0").groupBy("sid").agg(F.count("*").alias("df"))
+    seen = found.groupBy("sid").agg(F.count("*").alias("df"))
     rated = tokens.join(_small(shingles, n_shingles), ["g", "n"]).join(seen, "sid", "left")
     order = F.struct(F.coalesce("df", F.lit(0)).alias("df"), "off", "sid")
     prefix = rated.groupBy("wid", "len", "n").agg(F.min(order).alias("rare"), F.transform(F.sort_array(F.collect_list(F.struct("off", "sid"))), lambda x: x["sid"]).alias("want"))
