@@ -73,16 +73,18 @@ def stars(shared: DataFrame) -> DataFrame:
     return shared.where("cls <> head").select(F.col("cls").alias("u"), F.col("head").alias("v"))
 
 
-def tested_edges(shared: DataFrame, sketches: DataFrame, may_link: Callable[[bytes, bytes], bool], name: str, few: int = FEW) -> DataFrame:
-    """Edges as of ``stars``, but tokens of at most ``few`` classes give those pairs alone whose sketches allow a link.
+def tested_edges(shared: DataFrame, sketches: DataFrame, may_link: Callable[[bytes, bytes], bool], name: str, few: int = FEW, common: int = 1) -> DataFrame:
+    """Edges as of ``stars``, but tokens of at most ``few`` classes give those pairs alone that share ``common`` of them and whose sketches allow a link.
 
-    ``sketches`` has cls and sketch; ``may_link`` must never reject a true link.
+    ``sketches`` has cls and sketch (a class without one is not tested); ``may_link``
+    must never reject a true link, and linked classes must share ``common`` tokens.
     At most few ** 2 / 2 pairs come from a token; chance neighbours end here.
     """
     sizes = shared.groupBy("token").agg(F.count("*").alias("size"))
     sized = shared.join(sizes, "token")
     small = sized.where(F.col("size") <= few)
-    pairs = small.select("token", F.col("cls").alias("u")).join(small.select("token", F.col("cls").alias("v")), "token").where("u < v").select("u", "v").distinct()
+    pairs = small.select("token", F.col("cls").alias("u")).join(small.select("token", F.col("cls").alias("v")), "token").where("u < v")
+    pairs = pairs.groupBy("u", "v").agg(F.count("*").alias("shared")).where(F.col("shared") >= common).select("u", "v")
     left = sketches.select(F.col("cls").alias("u"), F.col("sketch").alias("a"))
     right = sketches.select(F.col("cls").alias("v"), F.col("sketch").alias("b"))
 
@@ -91,7 +93,7 @@ def tested_edges(shared: DataFrame, sketches: DataFrame, may_link: Callable[[byt
             good = [may_link(a, b) for a, b in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())]
             yield batch.select(["u", "v"]).filter(pa.array(good, pa.bool_()))
 
-    tested = pairs.join(left, "u").join(right, "v").select("u", "v", "a", "b").mapInArrow(test, "u long, v long")
+    tested = pairs.join(left, "u", "left").join(right, "v", "left").select("u", "v", "a", "b").mapInArrow(test, "u long, v long")
     return materialize(tested.unionByName(stars(sized.where(F.col("size") > few))), f"{name}-edges")
 
 

@@ -9,8 +9,9 @@ two sets that overlap enough share one of their first tokens (the prefix).
 2. Each text becomes its token set. Equal sets are one class. A class gives its
    prefix tokens; a stream of equal tokens in order of size connects its classes
    to the first one, and breaks where sizes are too far apart for a link.
-   Tokens of few classes give only the pairs that a sketch of counts cannot rule
-   out. Components of this candidate graph hold every possible link.
+   Tokens of few classes give only the pairs that share as many of them and that
+   a sketch of counts cannot rule out (a pair that shares a token of many is
+   connected by it). Components of this candidate graph hold every possible link.
 3. Components are cut into blocks of bounded size; two blocks meet only if a
    token of both prefixes is shared and their sizes allow a link. In a meeting,
    sets are stored in a trie; each probing set walks it, nodes share the overlap
@@ -38,6 +39,8 @@ from switchscan.llm.components import components
 from switchscan.llm.storage import materialize
 
 SHINGLE = 5
+#: Tokens that the prefixes of a linked pair share.
+SHARED = 4
 SLOTS = 1 << 18
 BLOCK_DOCS = 512
 BLOCK_TOKENS = 1_000_000
@@ -111,7 +114,8 @@ def class_of(tokens: np.ndarray) -> tuple[int, int]:
 
 
 def prefix_length(n: int) -> int:
-    return n - (4 * n + 4) // 5 + 1
+    """Tokens of which linked sets that are not equal share ``SHARED``: sets of fewer than 4 link with equal ones alone, all others share 4 at least."""
+    return min(n - (4 * n + 4) // 5 + SHARED, n)
 
 
 def required(a: int, b: int) -> int:
@@ -302,39 +306,48 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         told: set[int] = set()
         for batch in batches:
-            n, c1, c2, prefix, sketch = [], [], [], [], []
+            n, c1, c2, sketch = [], [], [], []
             for text in batch.column(1).to_pylist():
                 tokens = token_set(word_hashes(text), rarity.value)
                 a, b = class_of(tokens) if len(tokens) else (0, 0)
                 n.append(len(tokens))
                 c1.append(a)
                 c2.append(b)
-                # a task gives the prefix of a class once
+                # a task gives the sketch of a class once
                 new = len(tokens) and a not in told
-                prefix.append(tokens[: prefix_length(len(tokens))].tobytes() if new else None)
                 sketch.append(sketch_of(tokens) if new else None)
                 if new and len(told) < 1_000_000:
                     told.add(a)
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n": pa.array(n, pa.int64()), "cls": pa.array(c1, pa.int64()), "cls2": pa.array(c2, pa.int64()), "prefix": pa.array(prefix, pa.binary()), "sketch": pa.array(sketch, pa.binary())})
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0), "n": pa.array(n, pa.int64()), "cls": pa.array(c1, pa.int64()), "cls2": pa.array(c2, pa.int64()), "sketch": pa.array(sketch, pa.binary())})
 
-    signed = materialize(texts.mapInArrow(signatures, "doc_id long, n long, cls long, cls2 long, prefix binary, sketch binary"), "jaccard-sets")
+    signed = materialize(texts.mapInArrow(signatures, "doc_id long, n long, cls long, cls2 long, sketch binary"), "jaccard-sets")
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """The prefix tokens of each class, once a task; made from the texts again, which costs less than keeping them."""
+        told: set[int] = set()
         for batch in batches:
-            raw = batch.column(1).to_pylist()
-            for i in range(0, len(raw), 2000):
-                part = raw[i : i + 2000]
-                sizes = [len(p) // 8 for p in part]
-                cls = np.repeat(np.asarray(batch.column(0).slice(i, 2000)), sizes)
-                n = np.repeat(np.asarray(batch.column(2).slice(i, 2000)), sizes)
-                yield pa.RecordBatch.from_pydict({"token": np.frombuffer(b"".join(part), np.int64), "cls": cls, "n": n})
-
-    tokens = signed.where("prefix is not null").select("cls", "prefix", F.col("n").cast("int").alias("n")).mapInArrow(spread, "token long, cls long, n int")
+            for i in range(0, batch.num_rows, 512):
+                part, cls, n = [], [], []
+                for text in batch.column(0).slice(i, 512).to_pylist():
+                    tokens = token_set(word_hashes(text), rarity.value)
+                    a = class_of(tokens)[0] if len(tokens) else 0
+                    if len(tokens) < SHARED or a in told:
+                        continue
+                    if len(told) < 1_000_000:
+                        told.add(a)
+                    part.append(tokens[: prefix_length(len(tokens))])
+                    cls.append(a)
+                    n.append(len(tokens))
+                if part:
+                    sizes = [len(p) for p in part]
+                    yield pa.RecordBatch.from_pydict({"token": np.concatenate(part).view(np.int64), "cls": np.repeat(np.array(cls, np.int64), sizes), "n": np.repeat(np.array(n, np.int32), sizes)})
+
+    tokens = texts.select("text").mapInArrow(spread, "token long, cls long, n int")
     shared = shared_keys(tokens, "jaccard", widest=1.25)
     classes = materialize(signed.where("n > 0").groupBy("cls", "cls2", "n").agg(F.min("doc_id").alias("rep")), "jaccard-classes")
     step = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.25))).cast("int")
-    sketches = signed.where("prefix is not null").select("cls", "sketch").dropDuplicates(["cls"])
-    edges = tested_edges(shared, sketches, may_link, "jaccard")
+    sketches = signed.where("sketch is not null").select("cls", "sketch").dropDuplicates(["cls"])
+    edges = tested_edges(shared, sketches, may_link, "jaccard", common=SHARED)
     rows, placed = meetings(shared, classes.select("cls", "n", "rep"), "jaccard", most_docs=BLOCK_DOCS, most_weight=BLOCK_TOKENS, step=step, edges=edges)
     needed = placed.select(F.col("rep").alias("doc_id")).distinct()
     needed = F.broadcast(needed) if placed.count() <= BROADCAST_ROWS else needed
