@@ -52,8 +52,8 @@ def arrivals(count):
     return sorted(ids, key=lambda i: (i + delay(i), i))
 
 
-def seen_at(order, k):
-    """Phases of each window that have arrived when it is full, or when an id beyond its end by more than k windows is seen."""
+def seen_at(order, k, need=1000):
+    """Phases of each window that have arrived when it has enough, or when an id beyond its end by more than k windows is seen."""
     top, where, parts = -1, {}, {}
     last = max(order) // 1000
     nxt = 0
@@ -61,7 +61,7 @@ def seen_at(order, k):
         top = max(top, i)
         if i // 1000 >= nxt:
             parts.setdefault(i // 1000, []).append(i % 1000)
-        while nxt <= last and (len(parts.get(nxt, [])) == 1000 or top // 1000 > nxt + k):
+        while nxt <= last and (len(parts.get(nxt, [])) >= need or top // 1000 > nxt + k):
             where[nxt] = np.array(sorted(parts.pop(nxt, [])), int)
             nxt += 1
     return {**where, **{w: np.array(sorted(p), int) for w, p in parts.items()}}
@@ -91,6 +91,8 @@ def test_late_samples_with_w2_up_to_its_bound(spark, small):
         score = sum(max(0, 1 - abs(found[w] - e)) for w, e in ref.items() if w in found) / len(ref)
         assert curve[k].accuracy == pytest.approx(score, abs=1e-6) and curve[k].n == len(want)
         assert WORKLOADS[f"score_accuracy_k{k}"][0](spark, base).first().score == pytest.approx(score, abs=1e-6)
+    want, _ = brute(rows, DetectorConfig(), seen_at(order, 20, 900))
+    assert [(r.s, r.d, r.event_s) for r in WORKLOADS["q2_fraction"][0](spark, base).orderBy("s").collect()] == want
     assert curve[20].accuracy > curve[0].accuracy and all(curve[k].timeliness >= curve[k + 1].timeliness for k in range(20))
 
 
