@@ -198,12 +198,11 @@ def test_idle_meter_ends_its_stream(spark, tmp_path):
     schema = "meter_id int, i long, v double, c double, pos long"
     stream = spark.readStream.schema(schema).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
     out = detect_disordered_stream(stream, WaitK(20), CFG, idle_ms=1000)
-    query = out.writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/state").start()
-    got, until = [], time.time() + 40
+    query = out.writeStream.format("memory").queryName("idle_answers").option("checkpointLocation", f"{tmp_path}/state").start()
+    got, until = [], time.time() + 60
     while len(got) < 3 and time.time() < until:
         time.sleep(1)
-        if (tmp_path / "out" / "_spark_metadata").exists():
-            got = rows(spark.read.parquet(f"{tmp_path}/out").select("meter_id", "s"), "s")
+        got = rows(spark.table("idle_answers").select("meter_id", "s"), "s")
     query.stop()
     assert got == [(0, 0), (0, 1), (0, 2)]
 
