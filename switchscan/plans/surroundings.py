@@ -60,6 +60,17 @@ for _f in ("csv", "json", "orc"):
     add(f"roundtrip_{_f}", "SELECT event_id, event_type, value FROM events")(_round_trip(_f))
 
 
+def _text(s: SparkSession, d: str) -> DataFrame:
+    """One line an event, as text, and its fields again."""
+    path = folder(s, "trip-text")
+    table(s, d, "events").select(F.concat_ws("\t", F.col("event_id").cast("string"), "event_type").alias("value")).write.text(path)
+    part = lambda k: F.split_part("value", F.lit("\t"), F.lit(k))
+    return s.read.text(path).select(part(1).cast("long").alias("event_id"), part(2).alias("event_type"))
+
+
+add("roundtrip_text", "SELECT event_id, event_type FROM events")(_text)
+
+
 def _layout(s: SparkSession, d: str) -> DataFrame:
     from switchscan.sources.meter import read_meter, write_layout
 
@@ -181,6 +192,33 @@ def _delivered_twice(s: SparkSession, d: str) -> DataFrame:
 add("stream_dedup", f"SELECT meter_id, count(*) AS n, count(*) AS n_distinct FROM {_TIMED} GROUP BY 1")(_delivered_twice)
 
 
+def _memory_sink(s: SparkSession, d: str) -> DataFrame:
+    """Update mode into a table in the driver's memory, of one row a key and change; the last row of a key counts."""
+    import uuid
+
+    base, name = folder(s, "memory"), f"sink_{uuid.uuid4().hex}"
+    _timed(s, d).repartitionByRange(3, "ts").write.parquet(f"{base}/in")
+    counts = s.readStream.schema(_timed(s, d).schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in").groupBy("meter_id").agg(F.count("*").alias("n"))
+    query = counts.writeStream.format("memory").queryName(name).outputMode("update").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return s.table(name).groupBy("meter_id").agg(F.max("n").alias("n"))
+
+
+add("sink_memory", f"SELECT meter_id, count(*) AS n FROM {_TIMED} GROUP BY 1")(_memory_sink)
+
+
+def _rate(s: SparkSession, d: str) -> DataFrame:
+    """The generator source as samples: one batch of 1,000 ids."""
+    base = folder(s, "rate")
+    rows = s.readStream.format("rate-micro-batch").option("rowsPerBatch", 1000).option("numPartitions", 2).load()
+    query = rows.select(F.lit(0).alias("meter_id"), F.col("value").alias("i")).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return s.read.parquet(f"{base}/out").where("i < 1000").agg(F.count("*").alias("n"), F.sum("i").alias("sum_i"))
+
+
+add("stream_rate", "SELECT 1000 AS n, 499500 AS sum_i")(_rate)
+
+
 def _with_static(s: SparkSession, d: str) -> DataFrame:
     """Live samples with a fixed table."""
     nations = table(s, d, "nation").select(F.col("n_nationkey").alias("k"), "n_name")
