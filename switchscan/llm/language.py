@@ -84,15 +84,18 @@ class LanguageModel:
         fam = np.asarray([family_of(code) for code in lang])
 
         def machine(rows: np.ndarray, y: np.ndarray):
-            w = fit_svm([(every, v) for v in rows.astype(np.float64)], y, x.shape[1], c=4.0, rounds=12)
-            return w.astype(np.float32), fit_sigmoid(rows @ w[:-1] + w[-1], y)
+            """Rows of ``x`` are looked at where they are, never copied together."""
+            w = fit_svm([(every, x[i]) for i in rows], y, x.shape[1], c=4.0, rounds=12)
+            margins = np.array([float(x[i] @ w[:-1]) for i in rows]) + w[-1]
+            return w.astype(np.float32), fit_sigmoid(margins, y)
 
-        top = {f: machine(x, np.where(fam == f, 1.0, -1.0)) for f in families} if len(families) > 1 else {}
+        whole = np.arange(len(x))
+        top = {f: machine(whole, np.where(fam == f, 1.0, -1.0)) for f in families} if len(families) > 1 else {}
         pairs = {}
         for codes in families.values():
             for a, b in combinations(codes, 2):
-                rows = (at == a) | (at == b)
-                pairs[a, b] = machine(x[rows], np.where(at[rows] == a, 1.0, -1.0))
+                rows = np.flatnonzero((at == a) | (at == b))
+                pairs[a, b] = machine(rows, np.where(at[rows] == a, 1.0, -1.0))
         return LanguageModel(langs, families, top, pairs)
 
     def predict(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -141,7 +144,10 @@ def train(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", la
     if not got:
         return None
     got.sort(key=lambda r: (r.lang, bytes(r.x)))
-    return LanguageModel.fit(np.stack([np.frombuffer(bytes(r.x), np.float16).astype(np.float32) for r in got]), [r.lang for r in got])
+    lang, x = [r.lang for r in got], np.empty((len(got), SLOTS), np.float32)
+    while got:
+        x[len(got) - 1] = np.frombuffer(bytes(got.pop().x), np.float16)
+    return LanguageModel.fit(x, lang)
 
 
 def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "text", pred: str = "lang_pred", score_col: str = "score") -> DataFrame:

@@ -15,12 +15,13 @@ def fit_svm(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, size: int,
     ``c``; a round in which no projected gradient exceeds ``tolerance`` is the last.
     """
     w, alpha = np.zeros(size + 1), np.zeros(len(rows))
-    square = np.array([float(v @ v) + 1.0 for _, v in rows])
+    square = np.array([float(v @ v.astype(np.float64)) + 1.0 for _, v in rows])
     rng = np.random.default_rng(seed)
     for _ in range(rounds):
         worst = 0.0
         for i in rng.permutation(len(rows)):
             at, v = rows[i]
+            v = v.astype(np.float64, copy=False)
             slope = y[i] * (float(w[at] @ v) + w[-1]) - 1.0
             projected = min(slope, 0.0) if alpha[i] == 0 else max(slope, 0.0) if alpha[i] == c else slope
             if projected == 0:
