@@ -96,7 +96,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, *, id_col: str = "
             met = met.unionByName(some.select(*keep, "n_words", "pos", *[(F.col("sid") if k == n else F.lit(None).cast("long")).alias(f"sid{k}") for k in lengths]))
     matches = materialize(met, "decon-matches")
     every = matches.where("pos is null or pos = 0").select("rid", "doc_id", "text_hash", "n_words").distinct()
-    found = spark.createDataFrame([], "rid long, n_words int, pos int, n int, sid long")
+    found = spark.range(0).select(F.col("id").alias("rid"), F.lit(0).alias("n_words"), F.lit(0).alias("pos"), F.lit(0).alias("n"), F.col("id").alias("sid"))
     for n in lengths:
         found = found.unionByName(matches.where(F.col(f"sid{n}").isNotNull()).select("rid", "n_words", "pos", F.lit(n).alias("n"), F.col(f"sid{n}").alias("sid")))
 
