@@ -265,13 +265,19 @@ def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
 
 
+def _few_at_a_time(column: pa.Array, step: int = 256) -> Iterator[str | None]:
+    """The texts of a batch, of which few are held as Python strings at once."""
+    for i in range(0, len(column), step):
+        yield from column.slice(i, step).to_pylist()
+
+
 def word_classes(texts: DataFrame) -> np.ndarray:
     """Frequency class (0 to 31, rare first) of each sketch slot, from all texts."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(SLOTS, np.int64)
         for batch in batches:
-            for text in batch.column(0).to_pylist():
+            for text in _few_at_a_time(batch.column(0)):
                 words = word_hashes(text)
                 if len(words):
                     np.add.at(total, (words >> np.uint64(46)).astype(np.int64), 1)
@@ -307,7 +313,7 @@ def jaccard_groups(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
         told: set[int] = set()
         for batch in batches:
             n, c1, c2, sketch = [], [], [], []
-            for text in batch.column(1).to_pylist():
+            for text in _few_at_a_time(batch.column(1)):
                 tokens = token_set(word_hashes(text), rarity.value)
                 a, b = class_of(tokens) if len(tokens) else (0, 0)
                 n.append(len(tokens))
