@@ -239,6 +239,29 @@ def test_jaccard(docs, empty):
     assert jaccard.jaccard_groups(empty).count() == 0
 
 
+def test_jaccard_leaves_what_is_still_read(docs, monkeypatch):
+    """Keys, edges and blocks go when the groups are known; only what the result reads stays on disk."""
+    names, gone = [], []
+    from switchscan.llm import blocks, storage
+
+    def kept(df, name):
+        out = storage.materialize(df, name)
+        names.append((out._switchscan_path, name))
+        return out
+
+    def dropped(df):
+        gone.append(df._switchscan_path)
+        storage.release(df)
+
+    for module in (jaccard, blocks):
+        monkeypatch.setattr(module, "materialize", kept)
+        monkeypatch.setattr(module, "release", dropped)
+    got = jaccard.jaccard_groups(docs)
+    left = {name for path, name in names if path not in gone}
+    assert left == {"jaccard-sets", "jaccard-classes", "jaccard-meetings", "jaccard-links"}
+    assert sorted(map(tuple, got.collect())) == jaccard_brute([(r[0], r[1]) for r in corpus()])
+
+
 def test_jaccard_blocks(spark, monkeypatch):
     """The same groups when components are cut into small blocks."""
     monkeypatch.setattr(jaccard, "BLOCK_DOCS", 3)
