@@ -23,6 +23,23 @@ def test_pipeline(spark):
     assert {r.shard for r in shards} <= set(range(40))
 
 
+def test_run_keeps_one_stage_on_disk(spark, monkeypatch):
+    from switchscan.llm import storage
+
+    made, gone = [], []
+
+    def kept(df, name):
+        made.append(storage.materialize(df, name))
+        return made[-1]
+
+    monkeypatch.setattr(corpus_pipeline, "materialize", kept)
+    monkeypatch.setattr(corpus_pipeline, "release", lambda df: (gone.append(df), storage.release(df)))
+    out = corpus_pipeline.run(spark, "/root/testdata/sf0.001")
+    stages = [df for df in made if "/stage-" in df._switchscan_path]
+    assert len(stages) == 4 and gone == stages[:-1]
+    assert out.count() == stages[-1].count()
+
+
 def test_near_copies_with_repeated_and_null_ids(spark):
     a, b, c = (" ".join(f"{x}{i}" for i in range(60)) for x in "abc")
     rows = [(1, a), (1, a), (5, a + " more"), (None, b), (None, b), (5, c), (7, None), (7, None), (9, "")]
