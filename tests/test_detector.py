@@ -9,7 +9,7 @@ from hypothesis import strategies as st
 
 from switchscan.config import DetectorConfig
 from switchscan.operators import detector
-from switchscan.operators.dbscan import labels
+from switchscan.operators.dbscan import labels, labels_of, neighbours
 
 CFG = DetectorConfig(temp_eps=0.2, loss_threshold=10)
 
@@ -52,6 +52,21 @@ def test_dbscan_is_the_closure(points, min_pts):
     assert labels(x + 1000.0, 1.5, min_pts).tolist() == labels(x, 1.5, min_pts).tolist()
 
 
+def test_dbscan_of_many_points_in_bounded_memory():
+    import resource
+
+    rng = np.random.default_rng(3)
+    x = np.round(np.column_stack([rng.integers(1, 50, 2_000), rng.uniform(900, 1400, 2_000)]), 1)
+    for metric in ("euclid", "cityblock"):
+        want = labels_of(neighbours(x, 3.0, metric), 3)
+        assert labels(x, 3.0, 3, metric).tolist() == want.tolist() and len(set(want.tolist())) > 5
+    many = np.column_stack([rng.integers(1, 50, 40_000), rng.uniform(900, 2000, 40_000)])  # a matrix of all would take 25 GB
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    found = labels(np.concatenate([many, many]), 1.0, 4)
+    assert found[:40_000].tolist() == found[40_000:].tolist() and found.min() == -1
+    assert resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 400_000
+
+
 def test_dbscan_extremes():
     x = np.arange(10.0)[:, None]
     assert set(labels(x, 1e9, 3)) == {0}
