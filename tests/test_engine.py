@@ -252,6 +252,22 @@ def test_ranks(spark):
     assert {r.solution: r.r_k0 for r in ranking.rank_measures(df, ties="dense").collect()}[3] == 2
 
 
+def test_measures_are_rounded_as_in_sql(spark, tmp_path):
+    import duckdb
+
+    from switchscan.sources import fixtures as fx
+
+    cents = [6] * 31 + [15]  # 201 / 32 / 100 lies between two values of six places
+    lines = ", ".join(f"(7, 3.0, CAST({c / 100} AS DOUBLE), CAST({c / 100} AS DOUBLE), 'R')" for c in cents)
+    con = duckdb.connect()
+    con.execute(f"CREATE TABLE lineitem AS SELECT * FROM (VALUES {lines}) t(l_suppkey, l_quantity, l_tax, l_discount, l_returnflag)")
+    con.execute("CREATE TABLE supplier AS SELECT 7 AS s_suppkey, 1.5 AS s_acctbal")
+    for t in ("lineitem", "supplier"):
+        con.execute(f"COPY {t} TO '{tmp_path}/{t}.parquet'")
+    want = con.execute(f"SELECT k1, k3, k4 FROM ({fx.CONTEST})").fetchall()
+    assert [tuple(r) for r in fx.contest(spark, str(tmp_path)).select("k1", "k3", "k4").collect()] == want == [(0.062812, 0.062812, 1.0)]
+
+
 def test_run_solution_checks_answers(spark, wave):
     ref = batch.detect(extract_features(wave), CFG)
     assert contest.run_solution(lambda df: batch.detect(extract_features(df), CFG), wave, ref)["valid"]
