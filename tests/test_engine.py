@@ -252,6 +252,26 @@ def test_ranks(spark):
     assert {r.solution: r.r_k0 for r in ranking.rank_measures(df, ties="dense").collect()}[3] == 2
 
 
+def test_pulls_several_batches_a_trigger(tmp_path):
+    import json
+
+    from switchscan.sources.meter import _Puller
+
+    lines = [json.dumps({"meter_id": 0, "payload": [{"i": 2 * k + j, "v": 1.0, "c": 2.0} for j in range(2)]}) for k in range(10)]
+    (tmp_path / "b").write_text("\n".join(lines))
+    for most, pulls in ((1, 10), (4, 3), (64, 1)):
+        puller = _Puller({"path": str(tmp_path / "b"), "rows": "2", "batchespertrigger": str(most)})
+        at, ids, n = puller.initialOffset(), [], 0
+        while True:
+            rows, end = puller.read(at)
+            rows = list(rows)
+            if not rows:
+                break
+            assert rows == list(puller.readBetweenOffsets(at, end))
+            ids, at, n = ids + [r[1] for r in rows], end, n + 1
+        assert ids == list(range(20)) and n == pulls
+
+
 def test_measures_are_rounded_as_in_sql(spark, tmp_path):
     import duckdb
 
