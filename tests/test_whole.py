@@ -97,6 +97,6 @@ def test_late_samples_with_w2_up_to_its_bound(spark, small):
 
 
 def test_w2_is_emptied_beyond_the_bound(spark):
-    begins = [r.w2_s for r in WORKLOADS["q1_cap"][0](spark, "").orderBy("s").collect()]
+    begins = [r.w2_s for r in WORKLOADS["q1_cap"][0](spark, "/root/testdata/sf0.01").orderBy("s").collect()]
     assert begins[:203] == [0] * 100 + [101] * 101 + [202] * 2
-    assert len(begins) == 250
+    assert len(begins) == 500
