@@ -252,6 +252,35 @@ def test_ranks(spark):
     assert {r.solution: r.r_k0 for r in ranking.rank_measures(df, ties="dense").collect()}[3] == 2
 
 
+def test_levels_of_blocks_by_brute_force(spark):
+    from switchscan.sources import fixtures as fx
+
+    sched = fx.schedule(spark, "/root/testdata/sf0.01", 70, meters=2).cache()
+    flips, names = [tuple(r) for r in sched.select("meter_id", "w0", "appliance").collect()], [a for a, _, _ in fx.APPLIANCES]
+    want = []
+    for m in (0, 1):
+        mine = [f for f in flips if f[0] == m]
+        for w in range(len(mine) * fx.GAP + fx.GAP):
+            want.append((m, w, *[sum(1 for _, w0, a in mine if a == name and w0 <= w) % 2 * amp for name, amp, _ in fx.APPLIANCES]))
+    got = fx._levels(spark, sched).select("meter_id", "w", *names)
+    assert len(want) > 2 * fx.BLOCK and sorted(map(tuple, got.collect())) == want
+
+
+def test_generated_samples_are_not_broadcast(spark):
+    import re
+
+    from switchscan.operators.disorder import classify_absent
+    from switchscan.operators.features import impute_phase
+
+    ids = spark.range(2).select(F.lit(0).alias("meter_id"), F.explode(F.expr("sequence(id * 70000, id * 70000 + 69000)")).alias("i"))
+    arrivals = ids.select("meter_id", "i", F.lit(1.0).alias("v"), F.lit(2.0).alias("c"), F.col("i").alias("pos"))
+    for out in (classify_absent(arrivals), impute_phase(arrivals, 1000)):
+        plan = out._jdf.queryExecution().executedPlan().toString()
+        assert "SortMergeJoin" in plan and not re.search("BroadcastHashJoin.*LeftOuter", plan)
+    found = {tuple(r) for r in classify_absent(arrivals).groupBy("class").count().collect()}
+    assert found == {("on_time", 138_002), ("missing", 999)}
+
+
 def test_pulls_several_batches_a_trigger(tmp_path):
     import json
 
