@@ -1,6 +1,7 @@
 """DataFrame forms: features, equivalence of the ways to detect, policies, scores, ranks, plans."""
 
 import math
+import time
 
 import numpy as np
 import pytest
@@ -459,3 +460,28 @@ def test_queries_can_be_listed_without_a_session():
     code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert set(o) <= set(q); print(len(q))"
     done = subprocess.run([sys.executable, "-c", code], cwd=Path(__file__).parents[1], capture_output=True, text=True)
     assert done.returncode == 0 and int(done.stdout.split()[-1]) > 100, done.stderr[-500:]
+
+
+ARRIVAL = "meter_id int, i long, v double, c double, pos long"
+
+
+def test_repeats_fill_a_window_as_they_do_live(spark):
+    """A window is full at its 10th arrival, also where an id came twice, and where two windows arrive by turns."""
+    ids = [0, 1, 2, 3, 3, 4, 12, 5, 13, 6, 14, 7, 8, 9, 10, 11, 15, 16, 17, 18, 19, 20]
+    df = spark.createDataFrame([(0, i, 1.0, 2.0, pos) for pos, i in enumerate(ids)], ARRIVAL)
+    for policy in (WaitK(20), WaitFraction(0.8, 20), WaitQuantile(0.99, 10, 2)):
+        meter = LiveMeter(policy, CFG, FeatureConfig(by="id", size=10))
+        want, at = [], {}
+        for pos, i in enumerate(ids):
+            for w, *_, front in meter.push(np.array([i]), np.ones(1), np.ones(1), np.array([pos])):
+                at[w] = (pos, front)
+        at |= {w: (len(ids) - 1, front) for w, *_, front in meter.finish()}
+        want = [(w, *at[w]) for w in sorted(at)]
+        assert [tuple(r) for r in disorder.emit_positions(df, policy, 10).select("w", "emit_pos", "frontier").orderBy("w").collect()] == want
+
+
+def test_answers_of_many_windows_take_no_square_of_time(spark):
+    df = spark.createDataFrame([(0, 0, 1.0, 1.0, 0), (0, 400_000_999, 1.0, 1.0, 1)], ARRIVAL)
+    began = time.monotonic()
+    row = disorder.emit_positions(df, WaitK(5)).agg(F.count("*"), F.min("emit_pos"), F.sum("emit_pos")).first()
+    assert tuple(row) == (400_001, 1, 400_001) and time.monotonic() - began < 60
