@@ -100,3 +100,13 @@ def test_w2_is_emptied_beyond_the_bound(spark):
     begins = [r.w2_s for r in WORKLOADS["q1_cap"][0](spark, "/root/testdata/sf0.01").orderBy("s").collect()]
     assert begins[:203] == [0] * 100 + [101] * 101 + [202] * 2
     assert len(begins) == 500
+
+
+def test_streams_are_cut_by_size(spark, small, monkeypatch):
+    """A micro-batch holds a bounded number of samples, however long the stream."""
+    from switchscan.plans import workloads
+
+    base, rows = small
+    monkeypatch.setattr(workloads, "BATCH", 100_000)
+    want, _ = brute(rows, DetectorConfig())
+    assert [(r.s, r.d, r.event_s) for r in WORKLOADS["q1_stream"][0](spark, base).orderBy("s").collect()] == want
