@@ -440,6 +440,22 @@ def test_frequent_segment_does_not_make_pairs(spark, monkeypatch):
     assert all(b[0] <= 2.1 * a[0] and b[1] <= 2 * a[1] + 50 for a, b in zip(made, made[1:])), made
 
 
+def test_characters_are_counted_of_lines_that_met(spark, monkeypatch):
+    """Counting takes longer than a line's keys, so the tables that keys are made for have none; and a line of blanks is none."""
+    plans = {}
+    keep = lines.materialize
+
+    def watched(df, name):
+        plans[name] = df._jdf.queryExecution().optimizedPlan().toString()
+        return keep(df, name)
+
+    monkeypatch.setattr(lines, "materialize", watched)
+    rows = [(0, "one line of some words\n \t\r \n"), (1, "one line of sume words\n\u00a0"), (2, "\t \r"), (3, "two words and a line")]
+    got = {r.doc_id: (r.n_lines, r.n_near) for r in lines.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {0: (1, 0), 1: (2, 1), 2: (0, 0), 3: (1, 0)}
+    assert "replace(" in plans["line-texts"] and not any("replace(" in plans[name] for name in ("line-heavy", "line-met", "line-needed"))
+
+
 PLAIN = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
