@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from switchscan.config import DetectorConfig, FeatureConfig, ScoreConfig, WaitFraction, WaitK, WaitQuantile
 from switchscan.operators import batch, contest, disorder, ranking, scoring
-from switchscan.operators.features import extract_features, merge_partials, partial_sums, restrict, with_powers
+from switchscan.operators.features import assign_w1, extract_features, merge_partials, partial_sums, restrict, with_powers
 from switchscan.operators.joins import asof_join, band_join
 from switchscan.streaming.live import LiveMeter
 
@@ -485,3 +485,22 @@ def test_answers_of_many_windows_take_no_square_of_time(spark):
     began = time.monotonic()
     row = disorder.emit_positions(df, WaitK(5)).agg(F.count("*"), F.min("emit_pos"), F.sum("emit_pos")).first()
     assert tuple(row) == (400_001, 1, 400_001) and time.monotonic() - began < 60
+
+
+@pytest.mark.parametrize("repeated", [False, True])
+def test_numbered_windows_without_a_sort_of_the_meter(spark, repeated):
+    """Positions in id order, with gaps, negative, repeated and missing ids, and a null meter; samples without repeats are neither sorted nor numbered one by one."""
+    rows = [(m, (7919 * k) % 2503 * 3 - 2000, float(k), 1.0) for m in (None, 0, 1) for k in range(1500)]
+    rows += [(0, 4, 1.0, 1.0)] * 30 + [(0, None, 2.0, 1.0)] * 3 if repeated else []
+    df = spark.createDataFrame(rows, "meter_id int, i long, v double, c double").repartition(3)
+    for size in (1, 64, 1000):
+        out = extract_features(df, FeatureConfig(by="numbered", size=size, tail="emit"))
+        want = {}
+        for m in (None, 0, 1):
+            for at, r in enumerate(sorted((r for r in rows if r[0] == m), key=lambda r: (r[1] is not None, r[1]))):
+                n, held = want.get((m, at // size), (0, 0.0))
+                want[m, at // size] = n + 1, held + (-1 if r[1] is None else r[1])
+        assert {(r.meter_id, r.w): r.n for r in out.select("meter_id", "w", "n").collect()} == {k: n for k, (n, _) in want.items()}
+        ids = assign_w1(df, FeatureConfig(by="numbered", size=size)).groupBy("meter_id", "w").agg(F.sum(F.coalesce("i", F.lit(-1))).alias("ids"))
+        assert {(r.meter_id, r.w): r.ids for r in ids.collect()} == {k: held for k, (_, held) in want.items()}
+        assert repeated or "row_number" not in out._jdf.queryExecution().optimizedPlan().toString()
