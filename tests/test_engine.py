@@ -504,3 +504,21 @@ def test_numbered_windows_without_a_sort_of_the_meter(spark, repeated):
         ids = assign_w1(df, FeatureConfig(by="numbered", size=size)).groupBy("meter_id", "w").agg(F.sum(F.coalesce("i", F.lit(-1))).alias("ids"))
         assert {(r.meter_id, r.w): r.ids for r in ids.collect()} == {k: held for k, (_, held) in want.items()}
         assert repeated or "row_number" not in out._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_layout_moves_windows_alone(spark, tmp_path, monkeypatch):
+    """Samples are made by the tasks that write them: one exchange, of windows, and no sort of samples; a file's ids ascend."""
+    from switchscan.sources import fixtures as fx
+    from switchscan.sources import meter
+
+    before = spark.conf.get(meter.WRITERS)
+    level = fx.windows(spark, SF, toggles=4, meters=2)
+    path, made = str(tmp_path / "layout"), []
+    meter.write_layout(level, path, 50_000, samples=lambda w: made.append(w) or fx.samples_of(w))
+    assert "i" not in made[0].columns and spark.conf.get(meter.WRITERS) == before
+    files = meter.read_meter(spark, path).groupBy("meter_id", F.input_file_name().alias("file")).agg(F.count("*").alias("n"), (F.max("i") - F.min("i")).alias("reach"), F.collect_list("i").alias("ids"))
+    got = files.collect()
+    assert len(got) >= 2 and all(r.ids == sorted(r.ids) for r in got)
+    whole = fx.samples_of(level)
+    cols = ["meter_id", "i", "v", "c"]
+    assert meter.read_meter(spark, path).select(cols).exceptAll(whole.select(cols)).count() == 0 and sum(r.n for r in got) == whole.count()
