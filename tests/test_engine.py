@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from switchscan.config import DetectorConfig, FeatureConfig, ScoreConfig, WaitFraction, WaitK, WaitQuantile
-from switchscan.operators import batch, contest, disorder, ranking, scoring
+from switchscan.operators import batch, contest, disorder, ranking, relational, scoring
 from switchscan.operators.features import assign_w1, extract_features, merge_partials, partial_sums, restrict, with_powers
 from switchscan.operators.joins import asof_join, band_join
 from switchscan.streaming.live import LiveMeter
@@ -522,3 +522,28 @@ def test_layout_moves_windows_alone(spark, tmp_path, monkeypatch):
     whole = fx.samples_of(level)
     cols = ["meter_id", "i", "v", "c"]
     assert meter.read_meter(spark, path).select(cols).exceptAll(whole.select(cols)).count() == 0 and sum(r.n for r in got) == whole.count()
+
+
+@pytest.mark.parametrize("change", [{}, {"backward": False, "after_event": "clear", "event_pos": "midpoint"}, {"metric": "cityblock", "min_pts": 2, "max_w2": 25}])
+def test_relational_form_writes_no_pairs_of_windows(spark, monkeypatch, change):
+    cfg = DetectorConfig(**{"max_w2": 12} | change)
+    rng = np.random.default_rng(7)
+    points, level = [], np.zeros(2)
+    for meter in range(2):
+        w = 0
+        for _ in range(150):
+            if rng.random() < 0.12:
+                level = rng.integers(-3, 4, 2) * rng.choice([4.0, 8.0])
+            w += 1 if rng.random() < 0.9 else int(rng.integers(2, 90))
+            x = (level + rng.normal(0, 1.3, 2)) * cfg.scale
+            points.append((meter, w, float(x[0]), float(x[1])))
+    features = spark.createDataFrame(points, "meter_id int, w long, p double, q double")
+    written, write = [], relational.materialize
+    monkeypatch.setattr(relational, "materialize", lambda df, name: written.append(write(df, name)) or written[-1])
+    monkeypatch.setattr(relational, "BLOCK", 30, raising=False)  # smaller blocks and chunks than meters
+    out = rows(relational.detect_relational(features, cfg), "meter_id", "s")
+    assert out == rows(batch.detect(features, cfg), "meter_id", "s")
+    assert sum(d for _, _, d, _ in out) > 10
+    # windows twice, and segments with an event; not all pairs of windows in all segments, hundreds of rows a window
+    counts = [df.count() for df in written]
+    assert sum(counts) <= (cfg.max_w2 + 3) * len(points), counts
