@@ -547,3 +547,40 @@ def test_relational_form_writes_no_pairs_of_windows(spark, monkeypatch, change):
     # windows twice, and segments with an event; not all pairs of windows in all segments, hundreds of rows a window
     counts = [df.count() for df in written]
     assert sum(counts) <= (cfg.max_w2 + 3) * len(points), counts
+
+
+def test_lateness_is_told_from_stretches(spark):
+    """Stretches, classes and quantile waits of two meters in any order of rows, with ids lost, late and sent twice, against each arrival by itself."""
+    rng, arrivals = np.random.default_rng(8), []
+    for m in (0, 1):
+        ids = [i for i in range(-500, 3000) if not 700 <= i < 900 and rng.random() > 0.05]
+        ids = sorted(ids + ids[40:60], key=lambda i: i + (int(rng.integers(0, 400)) if i // 50 % 4 == 0 else 0))
+        arrivals += [(m, i, 1.0, 1.0, pos) for pos, i in enumerate(ids)]
+    apart = [arrivals[k] for k in rng.permutation(len(arrivals))]
+    before, counts, want = {}, {}, []
+    for m, i, _, _, pos in arrivals:
+        top = max(before.get(m, i), i)
+        before[m] = top
+        counts.setdefault((m, pos // 10), []).append(min((top - i + 9) // 10, 4))
+        want.append((m, i, "late" if top > i else "on_time"))
+    for m in (0, 1):
+        have = {i for k, i, *_ in arrivals if k == m}
+        want += [(m, i, "missing" if max(have) > i + 100 else "undecided") for i in range(min(have), max(have)) if i not in have]
+    for rows_ in (arrivals, apart):
+        df = spark.createDataFrame(rows_, ARRIVAL).repartition(3) if rows_ is apart else spark.createDataFrame(rows_, ARRIVAL).coalesce(1)
+        assert sorted(map(tuple, disorder.classify_absent(df, 100).collect())) == sorted(want)
+    runs = disorder.stretches(spark.createDataFrame(arrivals, ARRIVAL).coalesce(1), 10)
+    assert runs.agg(F.sum("n")).first()[0] == len(arrivals) > 2 * runs.count()
+    # waits of each step, by the definition
+    turns = {}
+    for (m, step), _ in sorted(counts.items()):
+        told = [x for s in sorted(s for k, s in counts if k == m and s < step)[-3:] for x in counts[m, s]]
+        turns[m, step] = sum(sum(x <= b for x in told) < 0.9 * len(told) for b in range(5))
+    got = disorder._quantile_turns(df, disorder._windows(df, 10, 0), WaitQuantile(0.9, 30, 4), 10)
+    assert len(set(turns.values())) > 2
+    tops = {}
+    for m, i, _, _, pos in arrivals:
+        tops[m] = max(tops.get(m, i), i)
+        counts[m, pos // 10, "top"] = counts.get((m, pos // 10, "top"), tops[m])
+    begins = {(m, int(counts[m, s, "top"] / 10) - wait, s * 10) for (m, s), wait in turns.items()}
+    assert begins <= {tuple(r) for r in got.select("meter_id", "w", "at").collect()}
