@@ -584,3 +584,30 @@ def test_lateness_is_told_from_stretches(spark):
         counts[m, pos // 10, "top"] = counts.get((m, pos // 10, "top"), tops[m])
     begins = {(m, int(counts[m, s, "top"] / 10) - wait, s * 10) for (m, s), wait in turns.items()}
     assert begins <= {tuple(r) for r in got.select("meter_id", "w", "at").collect()}
+
+
+@pytest.mark.parametrize("twice", [False, True])
+def test_phases_are_filled_without_sorting_what_is_there(spark, monkeypatch, twice):
+    """Lost samples, windows and cells, phases that no earlier window has, two meters; only samples sent twice or without a value are sorted."""
+    from switchscan.operators import features
+
+    rng, sorted_ = np.random.default_rng(3), []
+    whole = features._imputed_in_order
+    monkeypatch.setattr(features, "_imputed_in_order", lambda *a: sorted_.append(1) or whole(*a))
+    rows_ = [(m, i, float(i * 7 % 1009), float(i + m)) for m in (0, 1) for i in range(300 * m, 2640) if not 500 <= i < 700 and i % 120 not in (7, 60 + i // 240) and rng.random() > 0.1]
+    rows_ += [(0, 37, None, 1.0), (1, 400, 5.0, None)] if twice else []
+    rows_ = [r for k, r in enumerate(rows_) if r[:2] not in ((0, 37), (1, 400)) or k >= len(rows_) - 2] if twice else rows_
+    df = spark.createDataFrame(rows_, "meter_id int, i long, v double, c double").repartition(3)
+    want, have = [], {(m, i): (v, c) for m, i, v, c in rows_}
+    for m in (0, 1):
+        ids = [i for k, i in have if k == m]
+        for phase in range(120):
+            v = c = None
+            for w in range(min(ids) // 120, max(ids) // 120 + 1):
+                x, y = have.get((m, w * 120 + phase), (None, None))
+                v, c = v if x is None else x, c if y is None else y
+                want += [] if v is None else [(m, w * 120 + phase, v, c)]
+    got = features.impute_phase(df, 120).collect()
+    key = lambda r: r[:2]
+    assert sorted((tuple(r) for r in got), key=key) == sorted(want, key=key)
+    assert len(want) > len(rows_) + 500 and bool(sorted_) == twice
