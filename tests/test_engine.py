@@ -611,3 +611,17 @@ def test_phases_are_filled_without_sorting_what_is_there(spark, monkeypatch, twi
     key = lambda r: r[:2]
     assert sorted((tuple(r) for r in got), key=key) == sorted(want, key=key)
     assert len(want) > len(rows_) + 500 and bool(sorted_) == twice
+
+
+def test_a_stream_of_windows_moves_no_samples(spark, monkeypatch):
+    """The files of a stream in order hold what they did; windows are moved, samples are made where they are written."""
+    from switchscan.plans import workloads
+    from switchscan.sources import fixtures as fx
+
+    levels, moved = fx.windows(spark, "/root/testdata/sf0.001", 10), []
+    monkeypatch.setattr(workloads, "BATCH", 50_000)
+    want = rows(batch.detect(extract_features(fx.samples_of(levels)), CFG), "s")
+    made = lambda w: moved.append(w._jdf.queryExecution().optimizedPlan().toString()) or fx.samples_of(w, "piece").withColumn("pos", F.col("i"))
+    out = workloads.streamed(spark, levels, WaitK(0), CFG, samples=made)
+    assert rows(out, "s") == want and len(want) == 264
+    assert len(moved) == 1 and "piece" in moved[0]
